@@ -19,6 +19,9 @@ _BASE_INV = U64(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
 
 SEPARATOR = np.zeros(256, bool)
 SEPARATOR[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True
+#: For features: letters, digits and all non-ASCII bytes make words, the rest separates.
+PUNCTUATED = np.ones(256, bool)
+PUNCTUATED[[*range(48, 58), *range(65, 91), *range(97, 123), *range(128, 256)]] = False
 LOWER = np.arange(256, dtype=np.uint8)
 LOWER[65:91] += 32
 
@@ -85,7 +88,7 @@ class Words:
         return np.diff(self.first)
 
 
-def split_words(raw: np.ndarray, offs: np.ndarray, i: int, j: int, lower: bool = True) -> Words:
+def split_words(raw: np.ndarray, offs: np.ndarray, i: int, j: int, lower: bool = True, separators: np.ndarray = SEPARATOR) -> Words:
     lo, hi = int(offs[i]), int(offs[j])
     data = raw[lo:hi]
     if lower:
@@ -94,7 +97,7 @@ def split_words(raw: np.ndarray, offs: np.ndarray, i: int, j: int, lower: bool =
     if not len(data):
         none = np.zeros(0, np.int64)
         return Words(data, none, none, none, np.zeros(rows + 1, np.int64))
-    inside = ~SEPARATOR[data]
+    inside = ~separators[data]
     edge = np.zeros(len(data) + 1, bool)
     bounds = (offs[i : j + 1] - lo).astype(np.int64)
     edge[bounds] = True
@@ -131,3 +134,14 @@ def gram_hashes(hashes: np.ndarray, row: np.ndarray, k: int) -> tuple[np.ndarray
         mixed = mixed * U64(0x2545F4914F6CDD1D) + hashes[d : d + n]
     keep = row[:n] == row[k - 1 : k - 1 + n]
     return mix(mixed[keep] + U64(k)), row[:n][keep]
+
+
+def distinct_per_row(hashes: np.ndarray, row: np.ndarray, rows: int) -> np.ndarray:
+    """How many distinct hashes each row has."""
+    if not len(hashes):
+        return np.zeros(rows, np.int64)
+    order = np.lexsort((hashes, row))
+    h, r = hashes[order], row[order]
+    fresh = np.ones(len(h), bool)
+    fresh[1:] = (h[1:] != h[:-1]) | (r[1:] != r[:-1])
+    return np.bincount(r[fresh], minlength=rows)
