@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from snaplane.llm.training import fold
 from snaplane.session import ship_package
 
 SHARDS = 8
@@ -38,6 +39,27 @@ def op1_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media_features(store_media(table(spark, sf_dir, "documents")))
 
 
+def op2_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Groups of documents linked by Jaccard similarity of word 3-grams of 0.9 or more."""
+    from snaplane.llm.ngram_join import ngram_components
+
+    return ngram_components(spark, table(spark, sf_dir, "documents"), 3, 90, 100)
+
+
+def _judged(scored: DataFrame, folds: int, held: int, threshold: float) -> DataFrame:
+    held_out = fold(F.col("doc_id"), folds) == held
+    return scored.select("doc_id", held_out.alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
+
+
+def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Quality of every document by pairwise ranking."""
+    from snaplane.llm.quality import THRESHOLD, fit_quality, score_quality
+
+    docs = table(spark, sf_dir, "documents")
+    model = fit_quality(docs, table(spark, sf_dir, "labels"), fold(F.col("doc_id"), 5) != 0)
+    return _judged(score_quality(docs, model), 5, 0, THRESHOLD)
+
+
 def op4_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Token ids of whole texts by the merge automaton, and the texts decoded from them."""
     from snaplane.llm.bpe import encode_digests
@@ -45,6 +67,25 @@ def op4_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return encode_digests(table(spark, sf_dir, "documents"), vocabulary())
 
 
+def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Toxicity of every document by FTRL-proximal logistic regression."""
+    from snaplane.llm.toxicity import THRESHOLD, fit_toxicity, score_toxicity
+
+    docs = table(spark, sf_dir, "documents")
+    model = fit_toxicity(docs, table(spark, sf_dir, "labels"), fold(F.col("doc_id"), 4) != 2)
+    return _judged(score_toxicity(docs, model), 4, 2, THRESHOLD)
+
+
+def op7_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Language of every document by string kernels."""
+    from snaplane.llm.langid import fit_languages, predict_languages
+
+    docs = table(spark, sf_dir, "documents")
+    model = fit_languages(docs, fold(F.col("doc_id"), 5) != 0)
+    found = predict_languages(docs, model)
+    return found.select("doc_id", (fold(F.col("doc_id"), 5) == 0).alias("held_out"), "lang_pred", "score")
+
+
 def op8_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Karmarkar-Karp shards of near equal bytes; equal texts stay together."""
     from snaplane.llm.sharding import shard_documents
@@ -61,7 +102,7 @@ def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixed.select("doc_id", "size", "source_size", "target", "taken", "copies", F.transform("placements", lambda p: p["shard"]).alias("shards"))
 
 
-_ALL = (op1_media, op4_bpe, op8_sharding, op9_mixing)
+_ALL = (op1_media, op2_ngram_join, op3_quality, op4_bpe, op6_toxicity, op7_language, op8_sharding, op9_mixing)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
