@@ -8,8 +8,9 @@ flat tables: per token its two parts and the time of its gadget, per (u, v) the
 which arc v left u's state. An arc exists if no forbidden arc fell in the time its two ends
 were the live ones; that is read off the tables and remembered.
 
-Encoding walks a pre-split word's bytes once: each position has exactly one accepting path,
-so a byte trie proposes arcs and the table admits them. Decoding emits the labels of arcs.
+Encoding walks a pre-split word's bytes once: each position ends exactly one accepted path,
+so byte transitions propose the tokens that end there, longest first, and the table admits
+one. Decoding emits the labels of arcs.
 
 Rules for special input: null texts encode as empty texts, to no token; text equal to an
 added token's content is that token, as the tokenizers library does; very long words cost
@@ -31,9 +32,10 @@ from pyspark.sql import DataFrame
 
 # Fixed pattern of the byte-level pre-tokenizer; white space as Unicode defines it.
 PRE_SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\p{White_Space}\p{L}\p{N}]+|\p{White_Space}+(?!\P{White_Space})|\p{White_Space}+"
-CACHE_WORDS = 120_000
+CACHE_WORDS = 100_000
 CACHED_WORD_CHARS = 64
 NEVER = 1 << 30
+REMEMBERED = 400_000
 
 
 def byte_alphabet() -> dict[str, int]:
@@ -56,10 +58,9 @@ class MergeAutomaton:
         for time, (u, v, merged) in enumerate(merges):
             self._gadget(time, u, v, merged)
         self._spines()
-        self.trie: dict[int, int] = {}
-        self.final: dict[int, int] = {}
-        self._build_trie()
+        self.goto: dict[int, int] = {}
         self.arcs: dict[int, bool] = {}
+        self._build_reader()
 
     def _gadget(self, time: int, u: int, v: int, merged: int) -> None:
         """State of u loses arc v; the merged token's arc begins now, where u's arcs are."""
@@ -70,18 +71,53 @@ class MergeAutomaton:
     def _spines(self) -> None:
         self.left, self.right, self.born = self.left.tolist(), self.right.tolist(), self.born.tolist()
 
-    def _build_trie(self) -> None:
-        used = 1
-        reachable = [i for i, b in enumerate(self.labels) if b and (len(b) == 1 or self.born[i] >= 0)]
-        for token in reachable:
+    def _build_reader(self) -> None:
+        """Byte transitions whose state tells the longest token that ends here; shorter ones are chained."""
+        goto, end, depth_order = self.goto, {}, [0]
+        parent_key: list[int] = [0]
+        for token, label in enumerate(self.labels):
+            if not label or (len(label) > 1 and self.born[token] < 0):
+                continue
             node = 0
-            for byte in self.labels[token]:
-                step = self.trie.get(node << 8 | byte)
+            for byte in label:
+                key = node << 8 | byte
+                step = goto.get(key)
                 if step is None:
-                    step = self.trie[node << 8 | byte] = used
-                    used += 1
+                    step = goto[key] = len(parent_key)
+                    parent_key.append(key)
                 node = step
-            self.final.setdefault(node, token)
+            end.setdefault(node, token)
+        below: list[list[int]] = [[] for _ in parent_key]
+        for node in range(1, len(parent_key)):
+            below[parent_key[node] >> 8].append(node)
+        fail, longest = [0] * len(parent_key), [-1] * len(parent_key)
+        self.length = list(map(len, self.labels))
+        self.shorter = [-1] * len(self.labels)
+        for node in depth_order:
+            depth_order.extend(below[node])
+            if not node:
+                continue
+            up, byte = parent_key[node] >> 8, parent_key[node] & 255
+            back = fail[up]
+            while up and back and (back << 8 | byte) not in goto:
+                back = fail[back]
+            fail[node] = goto.get(back << 8 | byte, 0) if up else 0
+            token = end.get(node)
+            if token is None:
+                longest[node] = longest[fail[node]]
+            else:
+                longest[node] = token
+                self.shorter[token] = longest[fail[node]]
+        self.fail, self.longest, self.own = fail, longest, len(goto)
+
+    def _step(self, state: int, byte: int) -> int:
+        back = state
+        while back and (back << 8 | byte) not in self.goto:
+            back = self.fail[back]
+        found = self.goto.get(back << 8 | byte, 0)
+        if len(self.goto) < self.own + REMEMBERED:
+            self.goto[state << 8 | byte] = found
+        return found
 
     def has_arc(self, a: int, b: int) -> bool:
         """Whether token b may follow token a.
@@ -93,7 +129,7 @@ class MergeAutomaton:
         known = self.arcs.get(key)
         if known is None:
             known = self._compatible(a, b)
-            if len(self.arcs) > 400_000:
+            if len(self.arcs) > REMEMBERED:
                 self.arcs.clear()
             self.arcs[key] = known
         return known
@@ -119,28 +155,30 @@ class MergeAutomaton:
         return b
 
     def encode(self, word: bytes) -> list[int]:
-        """The one accepted path for a word."""
-        n = len(word)
-        last, back = [-1] * (n + 1), [0] * (n + 1)
-        trie, final, has_arc = self.trie, self.final, self.has_arc
-        for i in range(n):
-            here = last[i]
-            if i and here < 0:
-                raise ValueError("position without a path")
-            node, j = 0, i
-            while j < n:
-                step = trie.get(node << 8 | word[j])
-                if step is None:
+        """The one accepted path for a word: every position has exactly one token that ends it."""
+        last = [-1] * (len(word) + 1)
+        goto, arcs, longest, length, shorter = self.goto.get, self.arcs.get, self.longest, self.length, self.shorter
+        state = j = 0
+        for byte in word:
+            j += 1
+            step = goto(state << 8 | byte)
+            state = self._step(state, byte) if step is None else step
+            token = longest[state]
+            while token >= 0:
+                i = j - length[token]
+                if not i:
                     break
-                node = step
-                j += 1
-                token = final.get(node)
-                if token is not None and last[j] < 0 and (not i or has_arc(here, token)):
-                    last[j], back[j] = token, i
-        out, at = [], n
+                known = arcs(last[i] << 20 | token)
+                if known or (known is None and self.has_arc(last[i], token)):
+                    break
+                token = shorter[token]
+            if token < 0:
+                raise ValueError("a byte without a token")
+            last[j] = token
+        out, at = [], len(word)
         while at:
             out.append(last[at])
-            at = back[at]
+            at -= length[last[at]]
         return out[::-1]
 
 
@@ -163,12 +201,16 @@ class ByteLevelTokenizer:
             self.emit[i] = content.encode()
         self.pre_split = regex.compile(PRE_SPLIT)
         self.split_added = regex.compile("(" + "|".join(map(regex.escape, sorted(self.added, key=len, reverse=True))) + ")") if self.added else None
+        self.decimal = list(map(str, range(size)))
         self.words: dict[str, tuple[int, ...]] = {}
+        self.older: dict[str, tuple[int, ...]] = {}
 
     def word(self, word: str) -> tuple[int, ...]:
-        ids = tuple(self.automaton.encode(word.encode()))
+        """Ids of a word; of the remembered words, those unused for a generation are forgotten."""
+        ids = self.older.get(word) or tuple(self.automaton.encode(word.encode()))
         if len(word) <= CACHED_WORD_CHARS:
             if len(self.words) >= CACHE_WORDS:
+                self.older = self.words.copy()
                 self.words.clear()
             self.words[word] = ids
         return ids
@@ -239,7 +281,7 @@ def encode_digests(docs: DataFrame, path: str) -> DataFrame:
             for text in batch.column(1).to_pylist():
                 ids = tokenizer.encode(text or "")
                 counts.append(len(ids))
-                digests.append(hashlib.sha256(",".join(map(str, ids)).encode()).hexdigest())
+                digests.append(hashlib.sha256(",".join(map(tokenizer.decimal.__getitem__, ids)).encode()).hexdigest())
                 decoded.append(hashlib.sha256(tokenizer.decode(ids).encode()).hexdigest())
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(counts, pa.int64()), pa.array(digests, pa.string()), pa.array(decoded, pa.string())], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
