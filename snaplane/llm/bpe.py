@@ -271,18 +271,26 @@ def decode_documents(encoded: DataFrame, path: str) -> DataFrame:
 DIGEST = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
 
 
-def encode_digests(docs: DataFrame, path: str) -> DataFrame:
-    """Encode, decode and digest in one pass over the texts."""
+def encode_digests(docs: DataFrame, path: str, with_ids: bool = False) -> DataFrame:
+    """Encode, decode and digest in one pass over the texts; ``with_ids`` adds the ids themselves."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tokenizer = load_tokenizer(path)
         for batch in batches:
-            counts, digests, decoded = [], [], []
-            for text in batch.column(1).to_pylist():
-                ids = tokenizer.encode(text or "")
-                counts.append(len(ids))
-                digests.append(hashlib.sha256(",".join(map(tokenizer.decimal.__getitem__, ids)).encode()).hexdigest())
-                decoded.append(hashlib.sha256(tokenizer.decode(ids).encode()).hexdigest())
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(counts, pa.int64()), pa.array(digests, pa.string()), pa.array(decoded, pa.string())], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
-
-    return docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"].cast("string").alias("text")).mapInArrow(run, DIGEST)
+            for at in range(0, batch.num_rows, 256):
+                part = batch.slice(at, 256)
+                counts, digests, decoded, every = [], [], [], []
+                for text in part.column(1).to_pylist():
+                    ids = tokenizer.encode(text or "")
+                    counts.append(len(ids))
+                    digests.append(hashlib.sha256(",".join(map(tokenizer.decimal.__getitem__, ids)).encode()).hexdigest())
+                    decoded.append(hashlib.sha256(tokenizer.decode(ids).encode()).hexdigest())
+                    if with_ids:
+                        every.append(np.asarray(ids, np.int32))
+                columns = {"doc_id": part.column(0), "n_tokens": pa.array(counts, pa.int64()), "ids_sha256": pa.array(digests, pa.string()), "decoded_sha256": pa.array(decoded, pa.string())}
+                if with_ids:
+                    offsets = np.concatenate([[0], np.cumsum(counts)]).astype(np.int32)
+                    columns["ids"] = pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(every)))
+                yield pa.RecordBatch.from_arrays(list(columns.values()), names=list(columns))
+
+    return docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"].cast("string").alias("text")).mapInArrow(run, DIGEST + (", ids array<int>" if with_ids else ""))

@@ -194,8 +194,11 @@ def mix_sources(spark: SparkSession, docs: DataFrame, shards: int = 8, seed: int
 def expand_mix(docs: DataFrame, mixed: DataFrame, seed: int = 17) -> DataFrame:
     """The mixed rows themselves: each document once per placement, in columns of ``docs``.
 
-    A document id must be unique for this step. Rows are shuffled within their shard's tasks.
+    Rows with one id share its placements; rows without an id appear once each. Rows are
+    shuffled within their shard's tasks.
     """
-    spread = mixed.select(F.col("doc_id").alias("__id"), F.explode("placements").alias("__p"))
+    placed = mixed.where("doc_id is not null").groupBy("doc_id").agg(F.max("placements").alias("placements"))
+    spread = placed.select(F.col("doc_id").alias("__id"), F.explode("placements").alias("__p"))
     joined = docs.join(spread, docs["doc_id"] == F.col("__id"))
-    return joined.sortWithinPartitions(F.xxhash64(F.lit(seed), F.col("__p.shard"), F.col("__p.pass"), F.col("__id"))).select(*[docs[c] for c in docs.columns])
+    shuffled = joined.sortWithinPartitions(F.xxhash64(F.lit(seed), F.col("__p.shard"), F.col("__p.pass"), F.col("__id"))).select(*[docs[c] for c in docs.columns])
+    return shuffled.unionByName(docs.where(docs["doc_id"].isNull()))

@@ -335,3 +335,15 @@ def _verify(spark: SparkSession, texts: DataFrame, pairs: DataFrame, k: int, thr
     left = pairs.join(needed.select(F.col("id").alias("a"), F.col("grams").alias("grams_a")), "a")
     both = left.join(needed.select(F.col("id").alias("b"), F.col("grams").alias("grams_b")), "b")
     return both.select("a", "b", "grams_a", "grams_b").mapInArrow(_link_batches(threshold), "a long, b long")
+
+
+def one_of_each_group(spark: SparkSession, docs: DataFrame, k: int = 5, num: int = 80, den: int = 100) -> DataFrame:
+    """The rows of ``docs``, all columns, with the smallest doc_id of each group of near copies.
+
+    Repeated ids leave one row. Rows without an id are in no group and stay.
+    """
+    groups = ngram_components(spark, docs, k, num, den)
+    kept = groups.where(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias("__kept")).distinct()
+    named = docs.where(docs["doc_id"].isNotNull())
+    stay = named.join(kept, named["doc_id"] == F.col("__kept"), "left_semi").dropDuplicates(["doc_id"])
+    return stay.unionByName(docs.where(docs["doc_id"].isNull()))

@@ -18,6 +18,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 
 from snaplane.llm import textvec as tv
@@ -162,3 +163,16 @@ def score_batches(model: BradleyTerry):
 def score_quality(docs: DataFrame, model: BradleyTerry) -> DataFrame:
     """(doc_id, score) of every whole text."""
     return docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"].cast("string").alias("text")).mapInArrow(score_batches(model), "doc_id long, score double")
+
+
+def drop_poor(docs: DataFrame, model: BradleyTerry, threshold: float = THRESHOLD) -> DataFrame:
+    """The rows of ``docs``, all columns, whose text scores at or above ``threshold``."""
+    score = score_batches(model)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            text = batch.column("text").cast(pa.string())
+            judged = next(score(iter([pa.RecordBatch.from_arrays([pa.nulls(batch.num_rows, pa.int64()), text], names=["doc_id", "text"])])))
+            yield batch.filter(pc.greater_equal(judged.column("score"), threshold))
+
+    return docs.mapInArrow(run, docs.schema)

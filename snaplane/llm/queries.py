@@ -67,6 +67,13 @@ def op4_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return encode_digests(table(spark, sf_dir, "documents"), vocabulary())
 
 
+def op5_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The 20 nearest vectors of every twentieth, by graphs per shard."""
+    from snaplane.llm.hnsw import nearest
+
+    return nearest(spark, table(spark, sf_dir, "embeddings"), F.col("vec_id") % 20 == 0, 20)
+
+
 def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Toxicity of every document by FTRL-proximal logistic regression."""
     from snaplane.llm.toxicity import THRESHOLD, fit_toxicity, score_toxicity
@@ -102,7 +109,14 @@ def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixed.select("doc_id", "size", "source_size", "target", "taken", "copies", F.transform("placements", lambda p: p["shard"]).alias("shards"))
 
 
-_ALL = (op1_media, op2_ngram_join, op3_quality, op4_bpe, op6_toxicity, op7_language, op8_sharding, op9_mixing)
+def op10_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Log probability of every text under the maximum-entropy model, beside smoothed unigrams."""
+    from snaplane.llm.maxent import score_documents
+
+    return score_documents(spark, table(spark, sf_dir, "documents"), fold(F.col("doc_id"), 10) != 0)
+
+
+_ALL = (op1_media, op2_ngram_join, op3_quality, op4_bpe, op5_neighbours, op6_toxicity, op7_language, op8_sharding, op9_mixing, op10_lm_scoring)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
