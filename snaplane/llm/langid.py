@@ -13,6 +13,8 @@ languages are never learned; only doc_id and text are looked at when predicting.
 
 from __future__ import annotations
 
+import zlib
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -21,7 +23,6 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from snaplane.llm import textvec as tv
 
@@ -30,6 +31,8 @@ ORDERS = (1, 2, 3, 4)
 ROWS_PER_LANGUAGE = 600
 LANDMARKS = 256
 RIDGE = 1e-3
+SLICE = 512
+OVERDRAW = 1.3
 
 
 def presences(raw: np.ndarray, offs: np.ndarray, i: int, j: int, bits: int = BITS) -> np.ndarray:
@@ -91,30 +94,39 @@ def train_kernel(seen: np.ndarray, langs: list[str], landmarks: int = LANDMARKS,
 def _presence_batches(bits: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            raw, offs = tv.text_buffers(pc.utf8_lower(batch.column("text")))
-            out = []
-            for i, j in _small_chunks(offs):
-                out += [r.tobytes() for r in np.packbits(presences(raw, offs, i, j, bits), axis=1)]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("lang"), pa.array(out, pa.binary())], names=["doc_id", "lang", "f"])
+            for at in range(0, batch.num_rows, SLICE):
+                part = batch.slice(at, SLICE)
+                raw, offs = tv.text_buffers(pc.utf8_lower(part.column("text")))
+                out = []
+                for i, j in _small_chunks(offs):
+                    out += [r.tobytes() for r in np.packbits(presences(raw, offs, i, j, bits), axis=1)]
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("lang"), pa.array(out, pa.binary())], names=["doc_id", "lang", "f"])
 
     return run
 
 
-def _small_chunks(offs: np.ndarray, rows: int = 128):
-    for i, j in tv.row_chunks(offs, 1 << 19):
+def _small_chunks(offs: np.ndarray, rows: int = 64):
+    for i, j in tv.row_chunks(offs, 1 << 17):
         for at in range(i, j, rows):
             yield at, min(j, at + rows)
 
 
 def fit_languages(docs: DataFrame, keep: Column, rows_per_language: int = ROWS_PER_LANGUAGE, bits: int = BITS, **options) -> StringKernelModel:
-    """Learn from at most ``rows_per_language`` documents of each language, the first by hash of the id."""
+    """Learn from at most ``rows_per_language`` documents of each language, drawn by hash of the id."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang"))
     rows = rows.where(F.col("lang").isNotNull() & F.col("doc_id").isNotNull() & F.col("text").rlike(r"\p{L}") & keep)
-    order = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id", F.lit(31)), "doc_id")
-    wanted = rows.select("doc_id", "lang").withColumn("nth", F.row_number().over(order)).where(F.col("nth") <= rows_per_language).select("doc_id").distinct()
-    picked = rows.join(F.broadcast(wanted), "doc_id", "left_semi")
-    found = picked.mapInArrow(_presence_batches(bits), "doc_id long, lang string, f binary").collect()
-    found.sort(key=lambda r: (r["doc_id"], r["lang"], r["f"]))
+    sizes = rows.groupBy("lang").agg(F.count(F.lit(1)).alias("size"))  # one row per language
+    share = F.pmod(F.xxhash64("doc_id", F.lit(31)), F.lit(1 << 30)) / float(1 << 30)
+    picked = rows.join(F.broadcast(sizes), "lang").where(share * F.col("size") < OVERDRAW * rows_per_language)
+    found = picked.select("doc_id", "text", "lang").mapInArrow(_presence_batches(bits), "doc_id long, lang string, f binary").collect()
+    found.sort(key=lambda r: (zlib.crc32(str(r["doc_id"]).encode()), r["doc_id"], r["lang"], r["f"]))
+    taken: Counter = Counter()
+    kept = []
+    for r in found:
+        taken[r["lang"]] += 1
+        if taken[r["lang"]] <= rows_per_language:
+            kept.append(r)
+    found = kept
     seen = np.array([np.unpackbits(np.frombuffer(r["f"], np.uint8)) for r in found], bool).reshape(len(found), 1 << bits)
     return train_kernel(seen, [r["lang"] for r in found], bits=bits, **options)
 
@@ -135,17 +147,20 @@ def has_letter(column: pa.Array, raw: np.ndarray, offs: np.ndarray) -> np.ndarra
 def predict_batches(model: StringKernelModel):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            lower = pc.utf8_lower(batch.column("text"))
-            raw, offs = tv.text_buffers(lower)
-            best, score = np.zeros(batch.num_rows, np.int64), np.zeros(batch.num_rows)
-            if model.languages:
-                for i, j in _small_chunks(offs):
-                    f = _unit(presences(raw, offs, i, j, model.bits)) @ model.folded
-                    e = np.exp(3.0 * (f - f.max(1, keepdims=True)))
-                    best[i:j], score[i:j] = f.argmax(1), (e / e.sum(1, keepdims=True)).max(1)
-            ok = has_letter(lower, raw, offs) & bool(model.languages) if batch.num_rows else np.zeros(0, bool)
-            names = [model.languages[b] if o else "und" for b, o in zip(best, ok, strict=True)]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(names, pa.string()), pa.array(np.where(ok, score, 0.0))], names=["doc_id", "lang_pred", "score"])
+            for at in range(0, batch.num_rows, SLICE):
+                part = batch.slice(at, SLICE)
+                lower = pc.utf8_lower(part.column("text"))
+                raw, offs = tv.text_buffers(lower)
+                best, score = np.zeros(part.num_rows, np.int64), np.zeros(part.num_rows)
+                if model.languages:
+                    for i, j in _small_chunks(offs):
+                        seen = presences(raw, offs, i, j, model.bits)
+                        f = (seen.astype(np.float32) @ model.folded) / np.sqrt(np.maximum(seen.sum(1, keepdims=True), 1))
+                        e = np.exp(3.0 * (f - f.max(1, keepdims=True)))
+                        best[i:j], score[i:j] = f.argmax(1), (e / e.sum(1, keepdims=True)).max(1)
+                ok = has_letter(lower, raw, offs) & bool(model.languages)
+                names = [model.languages[b] if o else "und" for b, o in zip(best, ok, strict=True)]
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(names, pa.string()), pa.array(np.where(ok, score, 0.0))], names=["doc_id", "lang_pred", "score"])
 
     return run
 
