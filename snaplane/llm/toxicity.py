@@ -23,7 +23,7 @@ from snaplane.llm import textvec as tv
 from snaplane.llm.training import labelled_sample
 
 BITS = 20
-TRAIN_ROWS = 6000
+TRAIN_ROWS = 5000
 THRESHOLD = 0.3
 STEMS = (4, 5, 6, 7)
 
@@ -109,7 +109,7 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, keep: Column, bits: int = B
     """Train on at most ``bound`` labelled documents that satisfy ``keep``."""
     rows = labelled_sample(docs, labels, "toxic", keep, bound).mapInArrow(_feature_batches(bits), "doc_id long, y int, f binary").collect()
     rows.sort(key=lambda r: r["doc_id"])
-    return train_ftrl([np.frombuffer(r["f"], np.int32).astype(np.int64) for r in rows], np.array([r["y"] for r in rows], float), bits, **options)
+    return train_ftrl([np.frombuffer(r["f"], np.int32) for r in rows], np.array([r["y"] for r in rows], float), bits, **options)
 
 
 def score_batches(model: FtrlModel):
