@@ -13,41 +13,41 @@ from snaplane.llm.bpe import encode_digests
 from snaplane.llm.mixing import expand_mix, mix_sources
 from snaplane.llm.ngram_join import one_of_each_group
 from snaplane.llm.quality import drop_poor, fit_quality
-from snaplane.llm.queries import SHARDS, table, vocabulary
+from snaplane.llm.queries import SHARDS, prepare, table, vocabulary
 from snaplane.llm.toxicity import drop_toxic, fit_toxicity
 from snaplane.llm.training import fold
-from snaplane.session import Scratch, ship_package
+from snaplane.session import Scratch
 
 
 def reject_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the toxicity model scores 0.3 or more go."""
-    ship_package(spark)
+    prepare(spark)
     model = fit_toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"), fold(F.col("doc_id"), 4) != 2)
     return drop_toxic(docs, model)
 
 
 def reject_poor(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the ranking scores under 0.3 go."""
-    ship_package(spark)
+    prepare(spark)
     model = fit_quality(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"), fold(F.col("doc_id"), 5) != 0)
     return drop_poor(docs, model)
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group linked by five-word Jaccard similarity of 0.8 or more stays."""
-    ship_package(spark)
+    prepare(spark)
     return one_of_each_group(spark, docs, 5, 80, 100)
 
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents as often as the source mix takes them."""
-    ship_package(spark)
+    prepare(spark)
     return expand_mix(docs, mix_sources(spark, docs, SHARDS))
 
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Token ids of every text with digests of ids and decoded text."""
-    ship_package(spark)
+    prepare(spark)
     return encode_digests(docs, vocabulary(), with_ids=True)
 
 
