@@ -30,8 +30,8 @@ from snaplane.session import Scratch
 LINKS = 16
 BASE_LINKS = 32
 CANDIDATES = 64
-BEAM = 128
-SHARD_NODES = 4096
+BEAM = 96
+SHARD_NODES = 16384
 QUERIES_PER_TASK = 8192
 
 
