@@ -18,14 +18,16 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 BATCH_ROWS = 1000
+BATCH_BYTES = 4 << 20
 
 
 def prepare(spark: SparkSession) -> None:
-    """Ship the package, and keep Arrow batches small where the session has the default, since texts can be long."""
+    """Ship the package, and keep Arrow batches small where the session has the defaults, since texts can be long."""
     ship_package(spark)
-    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    if int(spark.conf.get(name)) > BATCH_ROWS:
-        spark.conf.set(name, str(BATCH_ROWS))
+    rows, size = "spark.sql.execution.arrow.maxRecordsPerBatch", "spark.sql.execution.arrow.maxBytesPerBatch"
+    if int(spark.conf.get(rows)) > BATCH_ROWS:
+        spark.conf.set(rows, str(BATCH_ROWS))
+    spark.conf.set(size, str(BATCH_BYTES))
 
 
 def _prepared(query: Callable[[SparkSession, str], DataFrame]) -> Callable[[SparkSession, str], DataFrame]:
@@ -124,7 +126,8 @@ def op10_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Log probability of every text under the maximum-entropy model, beside smoothed unigrams."""
     from snaplane.llm.maxent import score_documents
 
-    return score_documents(spark, table(spark, sf_dir, "documents"), fold(F.col("doc_id"), 10) != 0)
+    scored = score_documents(spark, table(spark, sf_dir, "documents"), fold(F.col("doc_id"), 10) != 0)
+    return scored.withColumn("held_out", fold(F.col("doc_id"), 10) == 0)
 
 
 _ALL = (op1_media, op2_ngram_join, op3_quality, op4_bpe, op5_neighbours, op6_toxicity, op7_language, op8_sharding, op9_mixing, op10_lm_scoring)
