@@ -23,6 +23,7 @@ import functools
 import hashlib
 import json
 from collections.abc import Iterator
+from itertools import chain
 from pathlib import Path
 
 import numpy as np
@@ -32,7 +33,7 @@ from pyspark.sql import DataFrame
 
 # Fixed pattern of the byte-level pre-tokenizer; white space as Unicode defines it.
 PRE_SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\p{White_Space}\p{L}\p{N}]+|\p{White_Space}+(?!\P{White_Space})|\p{White_Space}+"
-CACHE_WORDS = 100_000
+CACHE_WORDS = 250_000
 CACHED_WORD_CHARS = 64
 NEVER = 1 << 30
 REMEMBERED = 400_000
@@ -182,6 +183,23 @@ class MergeAutomaton:
         return out[::-1]
 
 
+class WordCache(dict):
+    """Ids by word. A full generation is set aside and words unused for one more are forgotten."""
+
+    def __init__(self, automaton: MergeAutomaton):
+        super().__init__()
+        self.automaton, self.older = automaton, {}
+
+    def __missing__(self, word: str) -> tuple[int, ...]:
+        ids = self.older.get(word) or tuple(self.automaton.encode(word.encode()))
+        if len(word) <= CACHED_WORD_CHARS:
+            if len(self) >= CACHE_WORDS:
+                self.older = dict(self)
+                self.clear()
+            self[word] = ids
+        return ids
+
+
 class ByteLevelTokenizer:
     def __init__(self, path: str):
         spec = json.loads(Path(path).read_text(encoding="utf-8"))
@@ -202,29 +220,17 @@ class ByteLevelTokenizer:
         self.pre_split = regex.compile(PRE_SPLIT)
         self.split_added = regex.compile("(" + "|".join(map(regex.escape, sorted(self.added, key=len, reverse=True))) + ")") if self.added else None
         self.decimal = list(map(str, range(size)))
-        self.words: dict[str, tuple[int, ...]] = {}
-        self.older: dict[str, tuple[int, ...]] = {}
-
-    def word(self, word: str) -> tuple[int, ...]:
-        """Ids of a word; of the remembered words, those unused for a generation are forgotten."""
-        ids = self.older.get(word) or tuple(self.automaton.encode(word.encode()))
-        if len(word) <= CACHED_WORD_CHARS:
-            if len(self.words) >= CACHE_WORDS:
-                self.older = self.words.copy()
-                self.words.clear()
-            self.words[word] = ids
-        return ids
+        self.words = WordCache(self.automaton)
 
     def encode(self, text: str) -> list[int]:
+        if not self.split_added or not any(a in text for a in self.added):
+            return list(chain.from_iterable(map(self.words.__getitem__, self.pre_split.findall(text))))
         out: list[int] = []
-        pieces = self.split_added.split(text) if self.split_added and any(a in text for a in self.added) else [text]
-        known = self.words.get
-        for piece in pieces:
+        for piece in self.split_added.split(text):
             if piece in self.added:
                 out.append(self.added[piece])
-                continue
-            for w in self.pre_split.findall(piece):
-                out.extend(known(w) or self.word(w))
+            else:
+                out.extend(chain.from_iterable(map(self.words.__getitem__, self.pre_split.findall(piece))))
         return out
 
     def decode(self, ids: list[int]) -> str:
