@@ -39,6 +39,7 @@ COUNT_BITS = 40
 COMMON = 24
 MAX_COMMON = 1 << 20
 BLOOM_WORDS = 1 << 18
+COUNT_FLUSH = 1_000_000
 
 
 @dataclass(frozen=True)
@@ -133,7 +134,7 @@ def _count_batches(k: int, parts_log2: int):
                 grams, _ = shingle_rows(raw, offs, i, j, k)
                 held.append(grams >> shift)
                 size += len(grams)
-                if size > 4_000_000:
+                if size > COUNT_FLUSH:
                     yield flush(held)
                     held, size = [], 0
         if size:
@@ -155,7 +156,7 @@ def _common_of_part(parts_log2: int):
             for packed, n in zip(batch.column("keys"), batch.column("counts"), strict=True):
                 held_k.append(unpack_ascending(packed.as_py()))
                 held_c.append(np.frombuffer(n.as_py(), "<u4").astype(np.int64))
-                if sum(map(len, held_k)) > 4_000_000:
+                if sum(map(len, held_k)) > COUNT_FLUSH:
                     (keys, counts), held_k, held_c = merge(), [], []
         keys, counts = merge()
         live = counts > COMMON
@@ -183,12 +184,13 @@ def common_grams(docs: DataFrame, k: int, work: Scratch, parts_log2: int) -> tup
     return token[order], df[order]
 
 
-def _prefix_batches(k: int, threshold: Threshold, token: np.ndarray, df: np.ndarray):
+def _prefix_batches(k: int, threshold: Threshold, token: np.ndarray, df: np.ndarray, bloom: np.ndarray):
     """Entries of the product: for each document the first n-grams in the common order."""
     shift = np.uint64(64 - COUNT_BITS)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
+            batch = batch.filter(_in_bloom(bloom, batch.column("doc_id")))
             raw, offs = tv.text_buffers(batch.column("text"))
             ids = batch.column("doc_id")
             for i, j in tv.row_chunks(offs):
@@ -231,16 +233,17 @@ def bloom_of(ids: DataFrame) -> np.ndarray:
     return words
 
 
+def _in_bloom(bloom: np.ndarray, ids: pa.Array) -> pa.Array:
+    a, b = _bloom_slots(ids.to_numpy())
+    one, low = np.uint64(1), np.uint64(63)
+    hit = (bloom[a >> np.uint64(6)] >> (a & low)) & (bloom[b >> np.uint64(6)] >> (b & low)) & one
+    return pa.array(hit.astype(bool))
+
+
 def _needed_sets(k: int, bloom: np.ndarray):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            batch = batch.filter(batch.column("doc_id").is_valid())
-            if not batch.num_rows:
-                continue
-            a, b = _bloom_slots(batch.column("doc_id").to_numpy())
-            one = np.uint64(1)
-            hit = ((bloom[a >> np.uint64(6)] >> (a & np.uint64(63))) & (bloom[b >> np.uint64(6)] >> (b & np.uint64(63))) & one).astype(bool)
-            batch = batch.filter(pa.array(hit))
+            batch = batch.filter(_in_bloom(bloom, batch.column("doc_id")))
             raw, offs = tv.text_buffers(batch.column("text"))
             ids = batch.column("doc_id")
             for i, j in tv.row_chunks(offs):
@@ -284,27 +287,24 @@ def ngram_components(spark: SparkSession, docs: DataFrame, k: int = 3, num: int
     parts = max(4, min(12, (int(spark.conf.get("spark.sql.shuffle.partitions")) * 2 - 1).bit_length()))
     token, df = common_grams(texts, k, work, parts)
 
-    entries = texts.where(F.col("doc_id").isNotNull()).mapInArrow(_prefix_batches(k, threshold, token, df), "token long, doc_id long, n int, pos int, common boolean")
+    named = texts.where(F.col("doc_id").isNotNull())
+    # The bitmap keeps most copies of a set out; a copy that slips in only links with its own set again.
+    chosen = bloom_of(classes.select("rep"))
+    entries = named.mapInArrow(_prefix_batches(k, threshold, token, df, chosen), "token long, doc_id long, n int, pos int, common boolean")
     entries = work.save(entries, "entries")
     rare = entries.where("not common")
     every = Window.partitionBy("token")
     central = F.struct("pos", F.col("doc_id").alias("id"), F.col("n").alias("size"))
-    rare = rare.withColumn("mates", F.count(F.lit(1)).over(every)).where("mates > 1").withColumn("pivot", F.min(central).over(every)).drop("mates", "common")
-    rare = work.save(rare, "rare")
-    common = entries.where("common").drop("common")
-    # One row for each set: rows of equal documents go, which the classes know.
-    reps = classes.select(F.col("rep").alias("doc_id"))
-    rare = rare.join(reps, "doc_id", "left_semi").dropDuplicates(["token", "doc_id"])
-    common = common.join(reps, "doc_id", "left_semi").dropDuplicates(["token", "doc_id"])
-    pivots = common.groupBy("token").agg(F.min(central).alias("pivot"), F.count(F.lit(1)).alias("mates")).where("mates > 1").drop("mates")
-    rare_pivots = rare.groupBy("token").agg(F.min(central).alias("pivot"), F.count(F.lit(1)).alias("mates")).where("mates > 1").drop("mates")
-    blocks = rare.drop("pivot").join(rare_pivots, "token").unionByName(common.join(pivots, "token"))
-    blocks = work.save(blocks.select("token", "doc_id", "n", "pos", F.col("pivot.id").alias("p"), F.col("pivot.size").alias("p_n"), F.col("pivot.pos").alias("p_pos")), "blocks")
-    work.free("rare", "entries")
+    rare = rare.withColumn("mates", F.count(F.lit(1)).over(every)).withColumn("pivot", F.min(central).over(every)).where("mates > 1")
+    common = entries.where("common")
+    pivots = common.groupBy("token").agg(F.min(central).alias("pivot"), F.count(F.lit(1)).alias("mates")).where("mates > 1")
+    fields = ("token", "doc_id", "n", "pos", F.col("pivot.id").alias("p"), F.col("pivot.size").alias("p_n"), F.col("pivot.pos").alias("p_pos"))
+    blocks = work.save(rare.select(*fields).unionByName(common.join(pivots, "token").select(*fields)), "blocks")
+    work.free("entries")
 
     first = blocks.where((F.col("doc_id") != F.col("p")) & _allowed(threshold, "n", "pos", "p_n", "p_pos")).select(F.col("doc_id").alias("a"), F.col("p").alias("b")).distinct()
     first = work.save(first, "pairs-1")
-    links = work.save(_verify(spark, texts, first, k, threshold, work, "1"), "links-1")
+    links = work.save(_verify(named, first, k, threshold), "links-1")
     roots = work.save(connected_components(links, work, "cc1"), "roots-1")
 
     known = blocks.join(roots.withColumnRenamed("id", "doc_id"), "doc_id", "left").withColumn("root", F.coalesce("root", "doc_id")).drop("p", "p_n", "p_pos")
@@ -317,7 +317,7 @@ def ngram_components(spark: SparkSession, docs: DataFrame, k: int = 3, num: int
     second = work.save(second.join(tested, ["a", "b"], "left_anti"), "pairs-2")
     work.free("blocks", "open")
     if second.take(1):
-        more = work.save(_verify(spark, texts, second, k, threshold, work, "2"), "links-2")
+        more = work.save(_verify(named, second, k, threshold), "links-2")
         if more.take(1):
             roots = work.save(connected_components(links.unionByName(more), work, "cc2"), "roots-2")
     named = work.save(classes.join(roots, classes["rep"] == roots["id"], "left").select("fp", F.coalesce("root", "rep").alias("component_id")), "named")
@@ -326,14 +326,11 @@ def ngram_components(spark: SparkSession, docs: DataFrame, k: int = 3, num: int
     return found.select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
 
 
-def _verify(spark: SparkSession, texts: DataFrame, pairs: DataFrame, k: int, threshold: Threshold, work: Scratch, label: str) -> DataFrame:
+def _verify(texts: DataFrame, pairs: DataFrame, k: int, threshold: Threshold) -> DataFrame:
     """The pairs whose whole sets meet the threshold."""
-    ids = pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct()
-    ids = work.save(ids, f"ids-{label}")
-    found = texts.mapInArrow(_needed_sets(k, bloom_of(ids)), "id long, grams binary")
-    needed = work.save(found.join(ids, "id", "left_semi").dropDuplicates(["id"]), f"needed-{label}")
-    left = pairs.join(needed.select(F.col("id").alias("a"), F.col("grams").alias("grams_a")), "a")
-    both = left.join(needed.select(F.col("id").alias("b"), F.col("grams").alias("grams_b")), "b")
+    sets = texts.mapInArrow(_needed_sets(k, bloom_of(pairs.select(F.explode(F.array("a", "b")).alias("id")))), "id long, grams binary")
+    left = pairs.join(sets.select(F.col("id").alias("a"), F.col("grams").alias("grams_a")), "a")
+    both = left.join(sets.select(F.col("id").alias("b"), F.col("grams").alias("grams_b")), "b")
     return both.select("a", "b", "grams_a", "grams_b").mapInArrow(_link_batches(threshold), "a long, b long")
 
 
