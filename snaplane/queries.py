@@ -11,7 +11,7 @@ from snaplane import oracles as sql
 from snaplane.baselines import generic_sql, parallel, positional, scatter_gather, sequential
 from snaplane.functions import lanes, sqlfuncs
 from snaplane.measures import access, profile, similarity
-from snaplane.operators import bfs, closeness, components, degrees, dfs, neighbor_sum, onehop, pagerank, scc, trends, triangles
+from snaplane.operators import bfs, closeness, components, degrees, dfs, neighbor_sum, onehop, pagerank, paths, relational, scc, trends, triangles
 from snaplane.plans.lanegraph import Lineup
 from snaplane.plans.results import over_cohorts, to_packed
 from snaplane.plans.snapshots import plan_snapshots
@@ -716,6 +716,115 @@ def weak_edges(spark, sf_dir):
     return trends.weak_edges(triangles.undirected(g).select("a", "b"), triangles.closed(g))
 
 
+# Paths
+
+_FIRST = "first AS (SELECT src AS s FROM e GROUP BY src ORDER BY md5('bfs|' || src), src LIMIT 1)"
+_WEIGHTED = ", ".join(
+    ["w AS MATERIALIZED (SELECT snap, src, dst, CAST((src * 7 + dst * 3) % 10 + 1 AS DOUBLE) AS w FROM se)", "r0 AS MATERIALIZED (SELECT sv.snap, sv.v, 0.0::DOUBLE AS dist FROM sv, first WHERE sv.v = first.s)"]
+    + [f"r{k} AS MATERIALIZED (SELECT snap, v, min(dist) AS dist FROM (SELECT * FROM r{k - 1} UNION ALL SELECT r.snap, w.dst, r.dist + w.w FROM r{k - 1} r JOIN w ON w.snap = r.snap AND w.src = r.v) GROUP BY 1, 2)" for k in range(1, 26)]
+)
+
+
+@query(with_(SUCC45, sql.timed(N), _FIRST, _WEIGHTED) + "SELECT snap, v, dist FROM r25")
+def shortest_paths(spark, sf_dir):
+    """Least path weights from one vertex, all lanes at once."""
+    lineup = buyers(spark, sf_dir, N, 45)
+    weights = lineup.edges.select("src", "dst", ((F.col("src") * 7 + F.col("dst") * 3) % 10 + 1).cast("double").alias("w"))
+    first = bfs.pick_sources(lineup, 1).first()["source"]
+    return paths.sssp(lineup, first, weights)
+
+
+def _betweenness_sql(levels: int) -> str:
+    steps = ["l0 AS MATERIALIZED (SELECT sv.snap, source, v, 1.0::DOUBLE AS s FROM src JOIN sv ON sv.v = source)", "a0 AS MATERIALIZED (SELECT snap, source, v FROM l0)"]
+    for k in range(1, levels + 1):
+        steps.append(f"l{k} AS MATERIALIZED (SELECT l.snap, l.source, se.dst AS v, sum(l.s) AS s FROM l{k - 1} l JOIN se ON se.snap = l.snap AND se.src = l.v WHERE NOT EXISTS (SELECT 1 FROM a{k - 1} a WHERE a.snap = l.snap AND a.source = l.source AND a.v = se.dst) GROUP BY 1, 2, 3)")
+        steps.append(f"a{k} AS MATERIALIZED (SELECT * FROM a{k - 1} UNION SELECT snap, source, v FROM l{k})")
+    steps.append(f"d{levels} AS MATERIALIZED (SELECT snap, source, v, s, 0.0::DOUBLE AS d FROM l{levels})")
+    for k in range(levels - 1, 0, -1):
+        steps.append(f"d{k} AS MATERIALIZED (SELECT l.snap, l.source, l.v, l.s, coalesce(l.s * (SELECT sum((1 + n.d) / n.s) FROM se JOIN d{k + 1} n ON n.snap = se.snap AND n.v = se.dst WHERE se.snap = l.snap AND se.src = l.v AND n.source = l.source), 0) AS d FROM l{k} l)")
+    every = " UNION ALL ".join(f"SELECT snap, v, d FROM d{k}" for k in range(1, levels + 1))
+    return f"{', '.join(steps)}, every AS ({every})"
+
+
+@query(with_(HAND, sql.timed(N), sql.sources(10), _betweenness_sql(6)) + "SELECT sv.snap, sv.v, round(coalesce(sum(d), 0), 8) AS betweenness FROM sv LEFT JOIN every ON every.snap = sv.snap AND every.v = sv.v GROUP BY 1, 2")
+def betweenness_sampled(spark, sf_dir):
+    """Shortest-path dependencies from ten sources."""
+    lineup = purchases(spark, sf_dir)
+    found = paths.betweenness(lineup, bfs.pick_sources(lineup, 10))
+    return found.select("snap", "v", F.round("betweenness", 8).alias("betweenness"))
+
+
+@query(
+    with_(SUCC48, sql.timed(N), "src AS (SELECT src AS v FROM e GROUP BY src ORDER BY md5('bfs|' || src), src LIMIT 5)", sql.pagerank(0), "st AS (SELECT snap, count(*) AS k FROM src JOIN sv USING (v) GROUP BY 1)")
+    + ", y0 AS (SELECT sv.snap, sv.v, d, CASE WHEN sv.v IN (SELECT v FROM src) THEN 1.0::DOUBLE / k ELSE 0 END AS b, CASE WHEN sv.v IN (SELECT v FROM src) THEN 1.0::DOUBLE / k ELSE 0 END AS rank FROM sv JOIN st USING (snap) LEFT JOIN deg USING (snap, v)), "
+    + ", ".join(f"y{r} AS MATERIALIZED (SELECT y.snap, y.v, y.d, y.b, 0.15::DOUBLE * y.b + 0.85::DOUBLE * coalesce(g.s, 0) AS rank FROM y{r - 1} y LEFT JOIN (SELECT se.snap, se.dst, sum(z.rank / z.d) AS s FROM se JOIN y{r - 1} z ON z.snap = se.snap AND z.v = se.src GROUP BY 1, 2) g ON g.snap = y.snap AND g.dst = y.v)" for r in range(1, 6))
+    + " SELECT snap, v, round(rank, 12) AS rank FROM y5"
+)
+def pagerank_personalised(spark, sf_dir):
+    """PageRank that returns to five chosen vertices."""
+    lineup = buyers(spark, sf_dir, N, 48)
+    start = bfs.pick_sources(lineup, 5).select(F.col("source").alias("v"))
+    return pagerank.run(lineup, 5, start=start).withColumn("rank", F.round("rank", 12))
+
+
+# Relational operators
+
+
+@query(
+    "WITH s AS (SELECT o_custkey AS c, l_partkey AS p, o_orderdate AS lo, l_shipdate AS hi FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_shipdate > o_orderdate AND l_quantity >= 49), w AS (SELECT CAST(range AS INTEGER) AS win, TIMESTAMP '1993-01-01' + INTERVAL (range * 100) DAY AS lo, TIMESTAMP '1993-01-31' + INTERVAL (range * 100) DAY AS hi FROM range(12)) SELECT win, c, p, count(*) AS spans FROM s JOIN w ON s.lo < w.hi AND w.lo < s.hi GROUP BY 1, 2, 3"
+)
+def spans_overlapping(spark, sf_dir):
+    """Life spans of open orders that overlap twelve windows of 30 days."""
+    rows = graphs._bought(spark, sf_dir, 49).where("l_shipdate > o_orderdate")
+    spans = rows.select(F.col("o_custkey").alias("c"), F.col("l_partkey").alias("p"), F.unix_micros(F.col("o_orderdate").cast("timestamp")).alias("lo"), F.unix_micros(F.col("l_shipdate").cast("timestamp")).alias("hi"))
+    begin = F.lit(micros_of("1993-01-01")) + F.col("id") * 100 * relational.DAY
+    windows = spark.range(12).select(F.col("id").cast("int").alias("win"), begin.alias("lo"), (begin + 30 * relational.DAY).alias("hi"))
+    met = relational.overlap_join(spans, windows)
+    return met.groupBy(F.col("r_win").alias("win"), "c", "p").agg(F.count(F.lit(1)).alias("spans"))
+
+
+@query(with_(sql.open_at(OPEN_TIMES)) + "SELECT 'symmetric' AS how, src, dst FROM (SELECT src, dst FROM se WHERE snap = 0 EXCEPT SELECT src, dst FROM se WHERE snap = 1) UNION ALL SELECT 'symmetric', src, dst FROM (SELECT src, dst FROM se WHERE snap = 1 EXCEPT SELECT src, dst FROM se WHERE snap = 0) UNION ALL SELECT 'intersect', src, dst FROM (SELECT src, dst FROM se WHERE snap = 1 INTERSECT SELECT src, dst FROM se WHERE snap = 2)")
+def snapshot_sets(spark, sf_dir):
+    """Set operations between snapshots."""
+    lineup = openings(spark, sf_dir)
+    one = relational.set_operation(lineup, 0, 1, "symmetric").select(F.lit("symmetric").alias("how"), "src", "dst")
+    return one.unionByName(relational.set_operation(lineup, 1, 2, "intersect").select(F.lit("intersect").alias("how"), "src", "dst"))
+
+
+@query(_DEG + "SELECT snap, v, degree FROM d")
+def pivot_round_trip(spark, sf_dir):
+    """Degrees turned to a column per snapshot and back."""
+    from snaplane.plans.results import to_wide
+
+    return relational.unpivot_lanes(to_wide(_degree(spark, sf_dir), 8, "degree"), 8, "degree")
+
+
+@query(with_(SUCC48, sql.timed(N)) + "SELECT v FROM sv WHERE snap = 3 EXCEPT SELECT src FROM se WHERE snap = 3")
+def dead_ends(spark, sf_dir):
+    """Vertices of the last snapshot without out-edges."""
+    return relational.without_out_edges(buyers(spark, sf_dir, N, 48), N - 1)
+
+
+@query(_DEG + f", {_DIMS} SELECT snap, r_name, n_name, CAST(sum(degree) AS BIGINT) AS total, CAST(grouping_id(snap, r_name, n_name) AS BIGINT) AS level FROM d JOIN dims USING (v) GROUP BY GROUPING SETS ((snap, r_name), (n_name), ())")
+def grouping_series(spark, sf_dir):
+    """Degrees by chosen sets of dimensions."""
+    joined = _degree(spark, sf_dir).join(_geography(spark, sf_dir), "v").select("snap", "r_name", "n_name", "degree")
+    return relational.grouping_sets(joined, "degree", ("snap", "r_name"), ("n_name",), ()).select("snap", "r_name", "n_name", "total", "level")
+
+
+@query(with_(SUCC48, "first AS (SELECT src AS s FROM e GROUP BY src ORDER BY md5('bfs|' || src), src LIMIT 1), r(v, hop) AS (SELECT s, 0 FROM first UNION SELECT e.dst, r.hop + 1 FROM r JOIN e ON e.src = r.v WHERE r.hop < 3)", recursive=True) + "SELECT v, min(hop) AS hop FROM r GROUP BY v")
+def recursive_reach(spark, sf_dir):
+    """Reach within three hops by a recursive query."""
+    lineup = buyers(spark, sf_dir, N, 48)
+    return relational.recursive_reach(lineup.edges.select("src", "dst"), bfs.pick_sources(lineup, 1).first()["source"], 3)
+
+
+@query(with_(SUCC48) + "SELECT src, dst FROM e WHERE CAST(('0x' || substr(md5('sample|' || src || '|' || dst), 1, 8)) AS BIGINT) < CAST(0.25 * 4294967296 AS BIGINT)")
+def hashed_sample(spark, sf_dir):
+    """A quarter of the edges by hash."""
+    return relational.hash_sample(graphs.succession(spark, sf_dir, 48).edges.select("src", "dst"), 0.25, "src", "dst")
+
+
 # Other graphs
 
 _KNN = """near AS (SELECT a.vec_id AS src, b.vec_id AS dst, row_number() OVER (PARTITION BY a.vec_id ORDER BY round(list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 12) DESC, b.vec_id) AS r FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id)"""
