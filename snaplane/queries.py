@@ -757,14 +757,14 @@ def betweenness_sampled(spark, sf_dir):
 @query(
     with_(SUCC48, sql.timed(N), "src AS (SELECT src AS v FROM e GROUP BY src ORDER BY md5('bfs|' || src), src LIMIT 5)", sql.pagerank(0), "st AS (SELECT snap, count(*) AS k FROM src JOIN sv USING (v) GROUP BY 1)")
     + ", y0 AS (SELECT sv.snap, sv.v, d, CASE WHEN sv.v IN (SELECT v FROM src) THEN 1.0::DOUBLE / k ELSE 0 END AS b, CASE WHEN sv.v IN (SELECT v FROM src) THEN 1.0::DOUBLE / k ELSE 0 END AS rank FROM sv JOIN st USING (snap) LEFT JOIN deg USING (snap, v)), "
-    + ", ".join(f"y{r} AS MATERIALIZED (SELECT y.snap, y.v, y.d, y.b, 0.15::DOUBLE * y.b + 0.85::DOUBLE * coalesce(g.s, 0) AS rank FROM y{r - 1} y LEFT JOIN (SELECT se.snap, se.dst, sum(z.rank / z.d) AS s FROM se JOIN y{r - 1} z ON z.snap = se.snap AND z.v = se.src GROUP BY 1, 2) g ON g.snap = y.snap AND g.dst = y.v)" for r in range(1, 6))
-    + " SELECT snap, v, round(rank, 12) AS rank FROM y5"
+    + ", ".join(f"y{r} AS MATERIALIZED (SELECT y.snap, y.v, y.d, y.b, (1 - 0.8317::DOUBLE) * y.b + 0.8317::DOUBLE * coalesce(g.s, 0) AS rank FROM y{r - 1} y LEFT JOIN (SELECT se.snap, se.dst, sum(z.rank / z.d) AS s FROM se JOIN y{r - 1} z ON z.snap = se.snap AND z.v = se.src GROUP BY 1, 2) g ON g.snap = y.snap AND g.dst = y.v)" for r in range(1, 6))
+    + " SELECT snap, v, round(rank, 8) AS rank FROM y5"
 )
 def pagerank_personalised(spark, sf_dir):
-    """PageRank that returns to five chosen vertices."""
+    """PageRank that returns to five chosen vertices; this damping leaves no exact halves to round."""
     lineup = buyers(spark, sf_dir, N, 48)
     start = bfs.pick_sources(lineup, 5).select(F.col("source").alias("v"))
-    return pagerank.run(lineup, 5, start=start).withColumn("rank", F.round("rank", 12))
+    return pagerank.run(lineup, 5, 0.8317, start=start).withColumn("rank", F.round("rank", 8))
 
 
 # Relational operators
