@@ -23,7 +23,7 @@ from snaplane.llm import textvec as tv
 from snaplane.llm.training import labelled_sample
 
 BITS = 20
-TRAIN_ROWS = 5000
+TRAIN_ROWS = 4000
 THRESHOLD = 0.3
 STEMS = (4, 5, 6, 7)
 

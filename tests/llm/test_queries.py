@@ -75,6 +75,15 @@ def test_op2(llm, small, docs, k, num, den):
     assert {i: (r["n_shingles"], r["component_id"]) for i, r in got.items()} == want
 
 
+def test_op2_equals_sql(llm, oracle_dir):
+    import duckdb
+
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW documents AS SELECT * FROM '{oracle_dir}/documents.parquet'")
+    want = sorted(con.execute(queries.oracle_sql()["op2_ngram_join"]).fetchall())
+    assert sorted((r["doc_id"], r["n_shingles"], r["component_id"]) for r in Q["op2_ngram_join"](llm, oracle_dir).collect()) == want
+
+
 def test_op2_large_groups_and_chains(llm):
     base = [f"w{i}" for i in range(60)]
     rows = []
