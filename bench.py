@@ -51,7 +51,7 @@ def main() -> None:
 
     drained = timed(lambda: neighbor_sum.run(buyers, prop, width=16))  # warm-up
     del drained
-    run("neighbor_sum_64", lambda: neighbor_sum.run(buyers, prop))
+    run("neighbor_sum_64", lambda: neighbor_sum.run(buyers, prop, width=16))
     run("pagerank_16", lambda: pagerank.run(q.buyers(spark, SF_DIR, 16), 20))
     run("pagerank5_64", lambda: pagerank.run(buyers, 5))
     run("pagerank5_16_parallel", lambda: parallel.pagerank(q.buyers(spark, SF_DIR, 16), 5))

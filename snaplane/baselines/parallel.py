@@ -20,7 +20,7 @@ def neighbor_sum(lineup: Lineup, prop: DataFrame) -> DataFrame:
     return vertices.join(sums, ["snap", "v"], "left").fillna(0.0, ["value"])
 
 
-def pagerank(lineup: Lineup, iters: int = 20, damping: float = 0.85, keep_every: int = 5) -> DataFrame:
+def pagerank(lineup: Lineup, iters: int = 20, damping: float = 0.85, keep_every: int = 1) -> DataFrame:
     work = Scratch(lineup.edges.sparkSession, "keyed-pagerank")
     edges, vertices = _parts(lineup, work)
     degree = edges.groupBy("snap", F.col("src").alias("v")).agg(F.count(F.lit(1)).alias("d"))

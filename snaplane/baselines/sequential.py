@@ -22,7 +22,7 @@ def neighbor_sum(edges: DataFrame, prop: DataFrame) -> DataFrame:
     return ends(edges).join(sums, "v", "left").fillna(0.0, ["value"])
 
 
-def pagerank(edges: DataFrame, iters: int = 20, damping: float = 0.85, keep_every: int = 5) -> DataFrame:
+def pagerank(edges: DataFrame, iters: int = 20, damping: float = 0.85, keep_every: int = 1) -> DataFrame:
     work = Scratch(edges.sparkSession, "single-pagerank")
     edges = work.save(edges, "edges")
     degree = edges.groupBy(F.col("src").alias("v")).agg(F.count(F.lit(1)).alias("d"))

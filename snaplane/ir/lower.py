@@ -12,7 +12,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from snaplane.ir import ast as A
-from snaplane.operators.pagerank import lane_counts
+from snaplane.operators.pagerank import COLUMN_LANES, lane_counts
 from snaplane.plans.lanegraph import LaneGraph, Lineup
 from snaplane.plans.results import to_long
 from snaplane.session import Scratch
@@ -47,7 +47,7 @@ class State:
 def run(program: tuple[A.LFunc, ...], lineup: Lineup, inputs: dict[str, DataFrame]) -> dict[str, DataFrame]:
     """Run ``main`` for all snapshots. ``inputs``: (v, value) per property. Returns written properties as (snap, v, value)."""
     out: dict[str, list[DataFrame]] = {}
-    for graph in lineup.each(64):
+    for graph in lineup.each(COLUMN_LANES):
         state = _start(graph, inputs)
         _stmt(next(f for f in program if f.name == "main").body, state)
         for name in sorted(state.props):
@@ -83,8 +83,7 @@ def _stmt(s: object, state: State) -> None:
         while _scalar(s.test, state):
             _stmt(s.body, state)
             state.writes += 1
-            if state.writes % 4 == 0:
-                state.frame = state.work.save(state.frame, f"round-{state.writes}")
+            state.frame = state.work.save(state.frame, f"round-{state.writes}")  # a frame read twice would be computed twice
     elif isinstance(s, A.LForEach) and isinstance(s.over, A.Vertices) and s.align == "element":
         _vertex_loop(s, state)
     else:

@@ -10,28 +10,39 @@ from snaplane.plans.results import over_cohorts, to_long
 from snaplane.session import Scratch
 
 
+COLUMN_LANES = 16
+
+
 def lane_counts(graph: LaneGraph) -> list[int]:
     """Alive vertices per lane: one row reaches the driver."""
     return list(graph.vertices.agg(*[F.count_if(graph.on(i)) for i in range(graph.width)]).first())
 
 
 def initial(graph: LaneGraph, counts: list[int], start: DataFrame | None, work: Scratch) -> DataFrame:
-    """(v, born|mask, d0.., x0.., b0..): out-degree, rank and teleport share of each lane."""
+    """(v, born|mask, d, b, x0..): lane arrays of out-degree and teleport share, and a rank column per lane.
+
+    What no aggregate touches stays packed, so that the lane columns of a stage fit generated code.
+    """
     w = range(graph.width)
-    degrees = graph.edges.groupBy(F.col("src").alias("v")).agg(*[F.count_if(graph.on(i)).alias(f"d{i}") for i in w])
-    state = graph.vertices.join(degrees, "v", "left")
+    counted = F.array(*[F.count_if(graph.on(i)) for i in w]).alias("d")
+    state = graph.vertices.join(graph.edges.groupBy(F.col("src").alias("v")).agg(counted), "v", "left")
     if start is None:
-        shares = {f"b{i}": F.when(graph.on(i), F.lit(1.0 / max(1, counts[i]))).otherwise(0.0) for i in w}
+        shares = [F.when(graph.on(i), F.lit(1.0 / max(1, counts[i]))).otherwise(0.0) for i in w]
     else:
         state = state.join(start.select("v", F.lit(True).alias("chosen")).distinct(), "v", "left")
         totals = state.agg(*[F.count_if(F.col("chosen") & graph.on(i)) for i in w]).first()
-        shares = {f"b{i}": F.when(F.col("chosen") & graph.on(i), F.lit(1.0 / max(1, totals[i]))).otherwise(0.0) for i in w}
-    key = graph.encoding
-    state = state.withColumns(shares)
-    return work.save(state.select("v", key, *[F.coalesce(f"d{i}", F.lit(0)).alias(f"d{i}") for i in w], *[F.col(f"b{i}").alias(f"x{i}") for i in w], *[f"b{i}" for i in w]), "state-0")
+        shares = [F.when(F.col("chosen") & graph.on(i), F.lit(1.0 / max(1, totals[i]))).otherwise(0.0) for i in w]
+    none = F.array_repeat(F.lit(0).cast("long"), graph.width)
+    state = state.select("v", graph.encoding, F.coalesce("d", none).alias("d"), F.array(*shares).alias("b"))
+    return work.save(state.select("*", *[F.col("b")[i].alias(f"x{i}") for i in w]), "state-0")
+
+
+def sent(state: DataFrame, lanes: list[int]) -> DataFrame:
+    """(src, c0..): what each vertex passes along every out-edge."""
+    return state.select(F.col("v").alias("src"), *[F.when(F.col("d")[i] > 0, F.col(f"x{i}") / F.col("d")[i]).otherwise(0.0).alias(f"c{i}") for i in lanes])
 
 
-def lanes(graph: LaneGraph, iters: int = 20, damping: float = 0.85, dangling: str = "drop", tol: float | None = None, start: DataFrame | None = None, keep_every: int = 5) -> tuple[DataFrame, list[int]]:
+def lanes(graph: LaneGraph, iters: int = 20, damping: float = 0.85, dangling: str = "drop", tol: float | None = None, start: DataFrame | None = None, keep_every: int = 1) -> tuple[DataFrame, list[int]]:
     """Final state and the number of rounds each lane took.
 
     With ``tol`` a lane leaves when its ranks change by less in sum; its column is then frozen.
@@ -46,10 +57,10 @@ def lanes(graph: LaneGraph, iters: int = 20, damping: float = 0.85, dangling: st
             break
         loose = [0.0] * graph.width
         if dangling == "spread":
-            loose = [x or 0.0 for x in state.agg(*[F.sum(F.when(F.col(f"d{i}") == 0, F.col(f"x{i}"))) for i in w]).first()]
-        parts = state.select(F.col("v").alias("src"), *[F.when(F.col(f"d{i}") > 0, F.col(f"x{i}") / F.col(f"d{i}")).otherwise(0.0).alias(f"c{i}") for i in sorted(live)])
+            loose = [x or 0.0 for x in state.agg(*[F.sum(F.when(F.col("d")[i] == 0, F.col(f"x{i}"))) for i in w]).first()]
+        parts = sent(state, sorted(live))
         pulled = graph.edges.join(parts, "src").groupBy(F.col("dst").alias("v")).agg(*[F.sum(F.when(graph.on(i), F.col(f"c{i}"))).alias(f"m{i}") for i in sorted(live)])
-        new = {f"x{i}": F.when(graph.on(i), F.col(f"b{i}") * (1 - damping + damping * loose[i]) + damping * F.coalesce(F.col(f"m{i}"), F.lit(0.0))).otherwise(0.0) for i in sorted(live)}
+        new = {f"x{i}": F.when(graph.on(i), F.col("b")[i] * (1 - damping + damping * loose[i]) + damping * F.coalesce(F.col(f"m{i}"), F.lit(0.0))).otherwise(0.0) for i in sorted(live)}
         joined = state.join(pulled, "v", "left")
         if tol is not None:
             joined = joined.withColumns({f"o{i}": F.col(f"x{i}") for i in sorted(live)})
@@ -71,6 +82,6 @@ def lanes(graph: LaneGraph, iters: int = 20, damping: float = 0.85, dangling: st
     return state, rounds
 
 
-def run(lineup: Lineup, iters: int = 20, damping: float = 0.85, dangling: str = "drop", tol: float | None = None, start: DataFrame | None = None, width: int = 64) -> DataFrame:
-    """(snap, v, rank)."""
+def run(lineup: Lineup, iters: int = 20, damping: float = 0.85, dangling: str = "drop", tol: float | None = None, start: DataFrame | None = None, width: int = COLUMN_LANES) -> DataFrame:
+    """(snap, v, rank). Sums of more lane columns than COLUMN_LANES outgrow what the JVM compiles, so cohorts are narrow."""
     return over_cohorts(lineup, lambda g: to_long(lanes(g, iters, damping, dangling, tol, start)[0], g, "x", "rank"), width)
