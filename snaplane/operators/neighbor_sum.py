@@ -32,7 +32,7 @@ def packed(graph: LaneGraph, prop: DataFrame, direction: str = "out") -> DataFra
     return alive.join(values, ["snap", "v"], "left").fillna(0.0, ["value"])
 
 
-def run(lineup: Lineup, prop: DataFrame, direction: str = "out", width: int = 64, layout: str = "wide") -> DataFrame:
+def run(lineup: Lineup, prop: DataFrame, direction: str = "out", width: int = 16, layout: str = "wide") -> DataFrame:
     """(snap, v, value). Alive vertices without owned edges have 0."""
     body = wide if layout == "wide" else packed
     return over_cohorts(lineup, lambda g: body(g, prop, direction), width)
