@@ -23,8 +23,8 @@ def timed(fn: Callable[[], DataFrame], repeat: int = 1) -> float:
 
 def speedup(runs: DataFrame, base: str = "sequential") -> DataFrame:
     """(workload, strategy, seconds) to (workload, strategy, speedup) over the base strategy."""
-    ref = runs.where(F.col("strategy") == base).select("workload", F.col("seconds").alias("base"))
-    return runs.join(ref, "workload").select("workload", "strategy", (F.col("base") / F.col("seconds")).alias("speedup"))
+    ref = runs.where(F.col("strategy") == base).select("workload", F.col("seconds").alias("__ref"))
+    return runs.join(ref, "workload").select("workload", "strategy", (F.col("__ref") / F.col("seconds")).alias("speedup"))
 
 
 def scaling_fit(runs: DataFrame) -> DataFrame:
