@@ -6,8 +6,8 @@ three bytes; events, ordered by frequency, form classes of equal size. The proba
 event is that of its class times that of its place in the class, both softmaxes over sums of
 hashed feature rows: the last event, two skips (second and third last), and the last two
 together. A word in a bucket has its smoothed share of the bucket's count. Training starts
-from event frequencies; every task follows Adagrad steps over its documents, at positions a
-hash picks at a fixed rate, and models are averaged by accumulated squared gradients.
+from event frequencies; every task follows Adagrad steps over all positions of its documents,
+and models are averaged by accumulated squared gradients.
 
 Words beyond the 2**18 commonest are looked up by a join, so no table that grows with the
 vocabulary is broadcast.
@@ -41,7 +41,8 @@ CLASS_ROWS = 3 * (EVENTS + 1) + PAIR_ROWS
 FEATURES = 4
 HOT_WORDS = 1 << 18
 CHUNK_ROWS = 512
-POSITION_RATE = 8
+BLOCK = 2048
+STEP_BLOCK = 1 << 13
 SMOOTHING = 0.1
 END_HASH = np.uint64(0x0E0F0E0F0E0F0E0F)
 
@@ -172,43 +173,88 @@ def place_rows(rows: np.ndarray, classes: np.ndarray) -> np.ndarray:
     return (tv.mix((rows * CLASSES + classes[:, None]).astype(np.uint64)) % np.uint64(WORD_ROWS)).astype(np.int64)
 
 
-def _log_softmax(table: np.ndarray, rows: np.ndarray, bias: np.ndarray) -> np.ndarray:
-    logits = table[rows[:, 0]]
+def _exp_logits(table: np.ndarray, rows: np.ndarray, bias: np.ndarray, target: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Exponentials of each row's logits up to a factor, their sums, and the target's log probability."""
+    logits = np.take(table, rows[:, 0], axis=0)
     for k in range(1, FEATURES):
-        logits += table[rows[:, k]]
+        logits += np.take(table, rows[:, k], axis=0)
     logits += bias
-    logits -= logits.max(1, keepdims=True)
-    logits -= np.log(np.exp(logits).sum(1, keepdims=True))
-    return logits
+    at = logits[np.arange(len(logits)), target]
+    with np.errstate(over="ignore"):
+        out = np.exp(logits)
+        sums = out.sum(1)
+    if not (sums.min() > 1e-30 and sums.max() < 1e30):  # too far out for single precision: shift by the largest
+        top = logits.max(1)
+        out = np.exp(logits - top[:, None])
+        sums, at = out.sum(1), at - top
+    return out, sums, at - np.log(sums)
 
 
 def log_probability(model: MaxEnt, events: np.ndarray, rows: np.ndarray) -> np.ndarray:
     """Natural log probability of each event in its context."""
-    classes, places = events // WIDTH, events % WIDTH
-    every = np.arange(len(events))
-    first = _log_softmax(model.classes, rows, model.class_bias)[every, classes]
-    second = _log_softmax(model.places, place_rows(rows, classes), model.place_bias[classes])[every, places]
-    return first.astype(np.float64) + second
+    out = np.empty(len(events))
+    for a in range(0, len(events), BLOCK):
+        e, r = events[a : a + BLOCK], rows[a : a + BLOCK]
+        classes = e // WIDTH
+        first = _exp_logits(model.classes, r, model.class_bias, classes)[2]
+        second = _exp_logits(model.places, place_rows(r, classes), model.place_bias[classes], e % WIDTH)[2]
+        out[a : a + BLOCK] = first.astype(np.float64) + second
+    return out
+
+
+def _run_sums(values: np.ndarray, start: np.ndarray) -> np.ndarray:
+    """Sums of runs of rows, added in pairs of pairs; overwrites ``values``."""
+    at = np.arange(len(values))
+    size = np.diff(np.append(start, len(values)))
+    rank = at - np.repeat(start, size)
+    left = np.repeat(size, size) - rank
+    step = 1
+    while True:
+        more = (left > step) & (rank % (2 * step) == 0)
+        at, rank, left = at[more], rank[more], left[more]
+        if not len(at):
+            return values[start]
+        values[at] += np.take(values, at + step, axis=0)
+        step *= 2
 
 
 def _step(table: np.ndarray, seen: np.ndarray, rows: np.ndarray, error: np.ndarray, rate: float) -> None:
-    flat = rows.T.ravel()
+    flat = rows.T.astype(np.uint16).ravel()  # both tables have at most 2**16 rows, and 16 bits sort by radix
     order = np.argsort(flat, kind="stable")
-    keys, start = np.unique(flat[order], return_index=True)
-    g = np.add.reduceat(error[order % len(error)], start, axis=0)
-    seen[keys] += g * g
-    table[keys] -= rate * g / np.sqrt(seen[keys] + 1e-6)
+    keys = flat[order]
+    order %= len(error)
+    start = np.flatnonzero(np.append(True, keys[1:] != keys[:-1]))
+    keys, ends = keys[start].astype(np.int64), np.append(start[1:], len(order))
+    i = 0
+    while i < len(keys):  # blocks of whole runs that stay in the cache
+        j = max(i + 1, int(np.searchsorted(ends, start[i] + STEP_BLOCK, "right")))
+        g = _run_sums(np.take(error, order[start[i] : ends[j - 1]], axis=0), start[i:j] - start[i])
+        k = keys[i:j]
+        total = np.take(seen, k, axis=0)
+        total += g * g
+        seen[k] = total
+        g *= np.float32(rate)
+        g /= np.sqrt(total + np.float32(1e-6))
+        table[k] -= g
+        i = j
+
+
+def _errors(table: np.ndarray, rows: np.ndarray, bias: np.ndarray, target: np.ndarray) -> np.ndarray:
+    out, sums, _ = _exp_logits(table, rows, bias, target)
+    out /= sums[:, None]
+    out[np.arange(len(out)), target] -= 1.0
+    return out
 
 
 def train_batch(model: MaxEnt, seen: tuple[np.ndarray, np.ndarray], events: np.ndarray, rows: np.ndarray, rate: float = 0.08) -> None:
     """One Adagrad step of both tables on a batch of positions."""
     classes, places = events // WIDTH, events % WIDTH
-    every = np.arange(len(events))
-    error = np.exp(_log_softmax(model.classes, rows, model.class_bias))
-    error[every, classes] -= 1.0
     wide = place_rows(rows, classes)
-    inner = np.exp(_log_softmax(model.places, wide, model.place_bias[classes]))
-    inner[every, places] -= 1.0
+    error, inner = (np.empty((len(events), WIDTH), np.float32) for _ in range(2))
+    for a in range(0, len(events), BLOCK):
+        at = slice(a, a + BLOCK)
+        error[at] = _errors(model.classes, rows[at], model.class_bias, classes[at])
+        inner[at] = _errors(model.places, wide[at], model.place_bias[classes[at]], places[at])
     _step(model.classes, seen[0], rows, error, rate)
     _step(model.places, seen[1], wide, inner, rate)
 
@@ -256,7 +302,7 @@ def fit_vocabulary(counts: DataFrame) -> Vocabulary:
     return build_vocabulary(rows, sums, sum(c for _, c in sums.values()), sum(n for n, _ in sums.values()))
 
 
-def _training_batches(vocabulary: Vocabulary, rate: int, batch_size: int = 4096):
+def _training_batches(vocabulary: Vocabulary, batch_size: int = 4096):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = MaxEnt.from_frequencies(vocabulary.frequency)
         seen = (np.zeros_like(model.classes), np.zeros_like(model.places))
@@ -266,12 +312,9 @@ def _training_batches(vocabulary: Vocabulary, rate: int, batch_size: int = 4096)
             for i, j in tv.row_chunks(offs, 1 << 18):
                 tokens = tokenize(raw, offs, i, j)
                 events, _ = vocabulary.events(tokens)
-                rows = contexts(events, tokens)
-                place = (np.arange(len(events)) - tokens.first[tokens.row]).astype(np.uint64)
-                pick = tv.mix(tokens.hash + place) % np.uint64(rate) == 0
-                held_e.append(events[pick])
-                held_r.append(rows[pick])
-                size += int(pick.sum())
+                held_e.append(events)
+                held_r.append(contexts(events, tokens))
+                size += len(events)
                 if size >= batch_size:
                     e, r = np.concatenate(held_e), np.concatenate(held_r)
                     for at in range(0, size, batch_size):
@@ -299,10 +342,10 @@ def _average(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Recor
     yield pa.RecordBatch.from_arrays([pa.array([key[0].as_py()]), pa.array([key[1].as_py()], pa.int32()), pa.array([mean], pa.binary())], names=["name", "at", "w"])
 
 
-def fit_maxent(texts: DataFrame, vocabulary: Vocabulary, rate: int = POSITION_RATE, splits_per_trainer: int = 4) -> MaxEnt:
+def fit_maxent(texts: DataFrame, vocabulary: Vocabulary, splits_per_trainer: int = 4) -> MaxEnt:
     """Trainers follow the number of input splits; their models meet chunk by chunk in a shuffle."""
     trainers = max(1, texts.rdd.getNumPartitions() // splits_per_trainer)
-    parts = texts.select("text").coalesce(trainers).mapInArrow(_training_batches(vocabulary, rate), "name string, at int, ws binary, s binary")
+    parts = texts.select("text").coalesce(trainers).mapInArrow(_training_batches(vocabulary), "name string, at int, ws binary, s binary")
     model = MaxEnt.from_frequencies(vocabulary.frequency)
     for r in parts.groupBy("name", "at").applyInArrow(_average, "name string, at int, w binary").toLocalIterator():  # the model's chunks
         table = model.classes if r["name"] == "c" else model.places
@@ -357,7 +400,7 @@ def _score_batches(model: MaxEnt, vocabulary: Vocabulary):
     return run
 
 
-def score_documents(spark: SparkSession, docs: DataFrame, keep: Column, rate: int = POSITION_RATE) -> DataFrame:
+def score_documents(spark: SparkSession, docs: DataFrame, keep: Column) -> DataFrame:
     """(doc_id, n_tokens, n_known, train_tokens, base_score, score) of every whole text.
 
     ``keep`` is the condition on doc_id of training documents.
@@ -366,7 +409,7 @@ def score_documents(spark: SparkSession, docs: DataFrame, keep: Column, rate: in
     training = texts.where(keep)
     counts = count_words(training, work)
     vocabulary = fit_vocabulary(counts)
-    model = fit_maxent(training, vocabulary, rate)
+    model = fit_maxent(training, vocabulary)
     partial = texts.mapInArrow(_score_batches(model, vocabulary), PARTIAL).withColumn("uid", F.monotonically_increasing_id())
     partial = work.save(partial, "partial")
     rare = partial.select("uid", F.explode(F.arrays_zip("rare", "times")).alias("w")).select("uid", F.col("w.rare").alias("h"), F.col("w.times").alias("t"))
