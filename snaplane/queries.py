@@ -27,7 +27,7 @@ ORACLES: dict[str, str] = {}
 N = 4
 RANK = "round({0}, 10) AS rank"
 #: A query that takes these has a cut graph or fewer sources for its SQL's sake; NAME_whole runs it on everything, without SQL.
-WHOLE = {"quantity": None}
+WHOLE = {"quantity": None, "kind": None}
 OPEN_TIMES = ("1994-01-01", "1995-01-01", "1996-01-01", "1997-01-01")
 
 
@@ -617,6 +617,12 @@ def scc_reach(spark, sf_dir, kind="purchase"):
     return scc.run(purchases(spark, sf_dir, kind=kind), "reach")
 
 
+@query()
+def scc_reach_succession(spark, sf_dir):
+    """The same on the whole succession graph."""
+    return scc.run(buyers(spark, sf_dir), "reach")
+
+
 @query(with_(SUCC48, sql.timed(N), "both_ways AS (SELECT snap, src, dst FROM se UNION SELECT snap, dst, src FROM se), reach(snap, a, b) AS (SELECT snap, v, v FROM sv UNION SELECT r.snap, r.a, w.dst FROM reach r JOIN both_ways w ON w.snap = r.snap AND w.src = r.b)", recursive=True) + "SELECT snap, a AS v, min(b) AS component FROM reach GROUP BY 1, 2")
 def components_series(spark, sf_dir, quantity=48):
     """Connected components of every snapshot."""

@@ -3,11 +3,12 @@
 import duckdb
 import pytest
 
+from snaplane import oracles as sql
 from snaplane import queries as q
 from tests.test_oracles import TABLES, plain
 
-CUTS = ((q.SUCC48, q.SUCC), (q.SUCC45, q.SUCC), (" AND l_quantity >= 49", ""))
-NAMES = ("snapshot_edges", "vertex_masks", "degree_series", "hashed_sample", "dead_ends", "bfs4_pull", "bfs_born_labels", "rank_series", "weak_edges", "scc_tarjan", "components_series", "spans_overlapping")
+CUTS = ((q.SUCC48, q.SUCC), (q.SUCC45, q.SUCC), (q.HAND, sql.handoff()), (" AND l_quantity >= 49", ""), ("'handoff_purchase'", "'handoff'"))
+NAMES = ("snapshot_edges", "vertex_masks", "degree_series", "hashed_sample", "dead_ends", "bfs4_pull", "bfs_born_labels", "rank_series", "weak_edges", "scc_tarjan", "components_series", "spans_overlapping", "closeness_aligned", "scc_reach", "graph_distances")
 
 
 @pytest.fixture(scope="module")
@@ -34,3 +35,7 @@ def test_whole_query_equals_sql_without_cuts(spark, db, small, name):
     cols = sorted(names)
     assert sorted(df.columns) == cols
     assert rows(df.columns, df.collect(), cols) == rows(names, found.fetchall(), cols)
+
+
+def test_scc_by_both_methods(spark, small):
+    assert sorted(q.QUERIES["scc_reach_succession"](spark, small).select("snap", "v", "component").collect()) == sorted(q.QUERIES["scc_tarjan_whole"](spark, small).select("snap", "v", "component").collect())
