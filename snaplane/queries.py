@@ -27,7 +27,7 @@ ORACLES: dict[str, str] = {}
 N = 4
 RANK = "round({0}, 10) AS rank"
 #: A query that takes these has a cut graph or fewer sources for its SQL's sake; NAME_whole runs it on everything, without SQL.
-WHOLE = {"quantity": None, "kind": None}
+WHOLE = {"quantity": None, "kind": None, "n_sources": 40}
 OPEN_TIMES = ("1994-01-01", "1995-01-01", "1996-01-01", "1997-01-01")
 
 

@@ -7,8 +7,8 @@ from snaplane import oracles as sql
 from snaplane import queries as q
 from tests.test_oracles import TABLES, plain
 
-CUTS = ((q.SUCC48, q.SUCC), (q.SUCC45, q.SUCC), (q.HAND, sql.handoff()), (" AND l_quantity >= 49", ""), ("'handoff_purchase'", "'handoff'"))
-NAMES = ("snapshot_edges", "vertex_masks", "degree_series", "hashed_sample", "dead_ends", "bfs4_pull", "bfs_born_labels", "rank_series", "weak_edges", "scc_tarjan", "components_series", "spans_overlapping", "closeness_aligned", "scc_reach", "graph_distances")
+CUTS = ((q.SUCC48, q.SUCC), (q.SUCC45, q.SUCC), (q.HAND, sql.handoff()), (sql.sources(10, "dfs"), sql.sources(40, "dfs")), (" AND l_quantity >= 49", ""), ("'handoff_purchase'", "'handoff'"))
+NAMES = ("snapshot_edges", "vertex_masks", "degree_series", "hashed_sample", "dead_ends", "bfs4_pull", "bfs_born_labels", "rank_series", "weak_edges", "scc_tarjan", "components_series", "spans_overlapping", "closeness_aligned", "scc_reach", "graph_distances", "dfs10_shared", "dfs10_private")
 
 
 @pytest.fixture(scope="module")
@@ -39,3 +39,8 @@ def test_whole_query_equals_sql_without_cuts(spark, db, small, name):
 
 def test_scc_by_both_methods(spark, small):
     assert sorted(q.QUERIES["scc_reach_succession"](spark, small).select("snap", "v", "component").collect()) == sorted(q.QUERIES["scc_tarjan_whole"](spark, small).select("snap", "v", "component").collect())
+
+
+def test_every_cut_query_has_a_whole_form():
+    cut = {n for n, text in q.ORACLES.items() if any(c in text for c, _ in CUTS[:5])} - {"graph_profile", "as_of_snapshots"}
+    assert {f"{n}_whole" for n in cut | {"stack_footprint", "message_stats", "cluster_series"}} == {n for n in q.QUERIES if n.endswith("_whole")}
