@@ -1,7 +1,7 @@
 """Hierarchical navigable small-world graphs, one per shard, and merged search.
 
-Equal vectors become one node that keeps the smallest ids of its rows: no other of its rows
-can be among the nearest k. Nodes are dealt to shards of bounded size by hash; every shard's
+Equal vectors become one node that keeps the k + 1 smallest ids of its rows, each as often as
+rows have it (k + 1 times at most): no other of its rows can be among the nearest k. Nodes are dealt to shards of bounded size by hash; every shard's
 graph is built in its own task and kept as flat arrays in one row. Vectors are lifted by one
 coordinate to equal length, so that graph distance and inner product agree. A node links to
 diverse near nodes among those inserted before it, and back; candidates come from exact
@@ -11,7 +11,7 @@ precision.
 
 Rules for special input: vectors that are null, empty, zero or hold null or non-finite
 components take no part, neither as query nor as candidate; vectors of different lengths
-never meet; rows with the query's id are its own; fewer than k candidates give fewer rows;
+never meet; rows with the query's id are its own; repeated rows each take a rank; fewer than k candidates give fewer rows;
 an empty table gives an empty result; only the id and vector columns are looked at.
 """
 
@@ -193,9 +193,10 @@ INDEX = "dim int, shard int, vectors binary, links binary, sizes array<int>, ids
 def build_index(spark: SparkSession, rows: DataFrame, keep_ids: int, work: Scratch, shard_nodes: int = SHARD_NODES) -> tuple[DataFrame, int]:
     """Index rows of all shards from usable (vec_id, v) rows, and the number of shards."""
     hashed = rows.withColumn("h1", F.xxhash64("v")).withColumn("h2", F.xxhash64(F.lit(41), F.col("v")))
+    hashed = hashed.groupBy("h1", "h2", "vec_id").agg(F.min("v").alias("v"), F.least(F.count(F.lit(1)), F.lit(keep_ids)).cast("int").alias("times"))
     first = Window.partitionBy("h1", "h2").orderBy("vec_id")
     few = hashed.withColumn("nth", F.row_number().over(first)).where(F.col("nth") <= keep_ids)
-    nodes = work.save(few.groupBy("h1", "h2").agg(F.sort_array(F.collect_list("vec_id")).alias("ids"), F.min_by("v", "vec_id").alias("v")), "nodes")
+    nodes = work.save(few.groupBy("h1", "h2").agg(F.sort_array(F.flatten(F.collect_list(F.array_repeat("vec_id", F.col("times"))))).alias("ids"), F.min_by("v", "vec_id").alias("v")), "nodes")
     shards = max(1, math.ceil(nodes.count() / shard_nodes))
     placed = nodes.withColumn("dim", F.size("v")).withColumn("shard", F.pmod("h1", F.lit(shards)).cast("int"))
     index = work.save(placed.groupBy("dim", "shard").applyInArrow(_build, INDEX), "index")
@@ -233,12 +234,12 @@ def _search(k: int, beam: int):
     return run
 
 
-def nearest(spark: SparkSession, vectors: DataFrame, is_query: Column, k: int = 20, beam: int = BEAM, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
+def nearest(spark: SparkSession, vectors: DataFrame, is_query: Column, k: int = 20, beam: int = BEAM, id_col: str = "vec_id", vector_col: str = "embedding", shard_nodes: int = SHARD_NODES) -> DataFrame:
     """(query_id, rank, vec_id, score): the k nearest found of each row that ``is_query`` (a condition on vec_id) picks."""
     work = Scratch(spark, "hnsw")
     rows = vectors.select(vectors[id_col].cast("long").alias("vec_id"), vectors[vector_col].cast("array<double>").alias("v"))
     rows = rows.where(F.col("vec_id").isNotNull() & usable(F.col("v")))
-    index, shards = build_index(spark, rows, k + 1, work)
+    index, shards = build_index(spark, rows, k + 1, work, shard_nodes)
     queries = rows.where(is_query).groupBy("vec_id").agg(F.min("v").alias("v")).withColumn("dim", F.size("v"))
     queries = work.save(queries, "queries")
     turns = max(1, math.ceil(queries.count() / QUERIES_PER_TASK))
