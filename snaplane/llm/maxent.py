@@ -5,9 +5,15 @@ exact. An event is a frequent word, the end, or a bucket of the other words by t
 three bytes; events, ordered by frequency, form classes of equal size. The probability of an
 event is that of its class times that of its place in the class, both softmaxes over sums of
 hashed feature rows: the last event, two skips (second and third last), and the last two
-together. A word in a bucket has its smoothed share of the bucket's count. Training starts
-from event frequencies; every task follows Adagrad steps over all positions of its documents,
-and models are averaged by accumulated squared gradients.
+together. A word in a bucket has its smoothed share of the bucket's count.
+
+Training is by gradient updates that all tasks compute together. The first update takes the
+gradient over every position of every training text at the frequency model, where expected
+counts follow from counts alone. Then documents are dealt to ROUNDS by a hash of their id,
+and each round sends the weights to all tasks, adds up observed and expected counts of its
+positions, and moves every weight by its gradient over the curvature bound that the two
+counts give. Every position so enters the first update and one more. Sums are kept in double
+precision and the steps are smooth in them, so the layout of the input does not matter.
 
 Words beyond the 2**18 commonest are looked up by a join, so no table that grows with the
 vocabulary is broadcast.
@@ -24,6 +30,7 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -42,7 +49,10 @@ FEATURES = 4
 HOT_WORDS = 1 << 18
 CHUNK_ROWS = 512
 BLOCK = 2048
-STEP_BLOCK = 1 << 13
+GRADIENT_BLOCK = 1 << 16
+ROUNDS = 4
+FIRST_STEP, STEP = 1.4, 0.8
+PRIOR = 8.0
 SMOOTHING = 0.1
 END_HASH = np.uint64(0x0E0F0E0F0E0F0E0F)
 
@@ -92,6 +102,11 @@ class Vocabulary:
     total: int = 0
     distinct: int = 0
 
+    @property
+    def end(self) -> int:
+        """The event of the end of a text."""
+        return int(self.event_id[np.searchsorted(self.event_hash, END_HASH)])
+
     @property
     def denominator(self) -> float:
         return self.total + SMOOTHING * (self.distinct + 1)
@@ -154,15 +169,18 @@ class MaxEnt:
         return MaxEnt(np.log(f.sum(1) / f.sum()).astype(np.float32), np.log(f / f.sum(1, keepdims=True)).astype(np.float32))
 
 
-def contexts(events: np.ndarray, tokens: Tokens) -> np.ndarray:
-    """Feature rows of each token in the class table: one column per feature."""
+def contexts(events: np.ndarray, end: int, skip: int = 0) -> np.ndarray:
+    """Feature rows in the class table of each event after the first ``skip``: one column per feature.
+
+    ``events`` holds whole texts one after another; each stops with ``end``.
+    """
     n = len(events)
-    place = np.arange(n) - tokens.first[tokens.row]
-    back = []
+    back, inside = [], np.ones(n, bool)
     for d in (1, 2, 3):
-        e = np.full(n, START, np.int64)
-        e[d:] = events[: n - d] if n > d else events[:0]
-        back.append(np.where(place >= d, e, START))
+        e = np.full(n, end, np.int64)
+        e[d:] = events[: max(0, n - d)]
+        inside &= e != end
+        back.append(np.where(inside, e, START)[skip:])
     pair = (tv.mix((back[0] * 2048 + back[1]).astype(np.uint64)) % np.uint64(PAIR_ROWS)).astype(np.int64)
     step = EVENTS + 1
     return np.stack([back[0], step + back[1], 2 * step + back[2], 3 * step + pair], axis=1)
@@ -202,61 +220,51 @@ def log_probability(model: MaxEnt, events: np.ndarray, rows: np.ndarray) -> np.n
     return out
 
 
-def _run_sums(values: np.ndarray, start: np.ndarray) -> np.ndarray:
-    """Sums of runs of rows, added in pairs of pairs; overwrites ``values``."""
-    at = np.arange(len(values))
-    size = np.diff(np.append(start, len(values)))
-    rank = at - np.repeat(start, size)
-    left = np.repeat(size, size) - rank
-    step = 1
-    while True:
-        more = (left > step) & (rank % (2 * step) == 0)
-        at, rank, left = at[more], rank[more], left[more]
-        if not len(at):
-            return values[start]
-        values[at] += np.take(values, at + step, axis=0)
-        step *= 2
-
-
-def _step(table: np.ndarray, seen: np.ndarray, rows: np.ndarray, error: np.ndarray, rate: float) -> None:
-    flat = rows.T.astype(np.uint16).ravel()  # both tables have at most 2**16 rows, and 16 bits sort by radix
-    order = np.argsort(flat, kind="stable")
-    keys = flat[order]
-    order %= len(error)
-    start = np.flatnonzero(np.append(True, keys[1:] != keys[:-1]))
-    keys, ends = keys[start].astype(np.int64), np.append(start[1:], len(order))
-    i = 0
-    while i < len(keys):  # blocks of whole runs that stay in the cache
-        j = max(i + 1, int(np.searchsorted(ends, start[i] + STEP_BLOCK, "right")))
-        g = _run_sums(np.take(error, order[start[i] : ends[j - 1]], axis=0), start[i:j] - start[i])
-        k = keys[i:j]
-        total = np.take(seen, k, axis=0)
-        total += g * g
-        seen[k] = total
-        g *= np.float32(rate)
-        g /= np.sqrt(total + np.float32(1e-6))
-        table[k] -= g
-        i = j
-
-
-def _errors(table: np.ndarray, rows: np.ndarray, bias: np.ndarray, target: np.ndarray) -> np.ndarray:
-    out, sums, _ = _exp_logits(table, rows, bias, target)
-    out /= sums[:, None]
-    out[np.arange(len(out)), target] -= 1.0
-    return out
+class CountTables:
+    """Observed counts by feature row and outcome, and what is expected of them, for both tables."""
 
+    def __init__(self) -> None:
+        self.observed = {"c": np.zeros(CLASS_ROWS * WIDTH, np.int64), "p": np.zeros(WORD_ROWS * WIDTH, np.int64)}
+        self.expected = {"c": np.zeros((WIDTH, CLASS_ROWS)), "p": np.zeros((WIDTH, WORD_ROWS))}
 
-def train_batch(model: MaxEnt, seen: tuple[np.ndarray, np.ndarray], events: np.ndarray, rows: np.ndarray, rate: float = 0.08) -> None:
-    """One Adagrad step of both tables on a batch of positions."""
-    classes, places = events // WIDTH, events % WIDTH
-    wide = place_rows(rows, classes)
-    error, inner = (np.empty((len(events), WIDTH), np.float32) for _ in range(2))
-    for a in range(0, len(events), BLOCK):
-        at = slice(a, a + BLOCK)
-        error[at] = _errors(model.classes, rows[at], model.class_bias, classes[at])
-        inner[at] = _errors(model.places, wide[at], model.place_bias[classes[at]], places[at])
-    _step(model.classes, seen[0], rows, error, rate)
-    _step(model.places, seen[1], wide, inner, rate)
+    def count(self, rows: np.ndarray, wide: np.ndarray, classes: np.ndarray, places: np.ndarray) -> None:
+        for name, at, target in (("c", rows, classes), ("p", wide, places)):
+            self.observed[name] += np.bincount((at * WIDTH + target[:, None]).ravel(), minlength=len(self.observed[name]))
+
+    def expect(self, name: str, table: np.ndarray, rows: np.ndarray, bias: np.ndarray) -> None:
+        """Add each position's probabilities to all its feature rows."""
+        share = np.empty((WIDTH, len(rows)))
+        for a in range(0, len(rows), BLOCK):
+            at = slice(a, a + BLOCK)
+            out, sums, _ = _exp_logits(table, rows[at], bias[at] if bias.ndim == 2 else bias, np.zeros(len(rows[at]), np.int64))
+            share[:, at] = (out / sums[:, None]).T
+        flat, into = rows.T.ravel(), self.expected[name]
+        for k in range(WIDTH):
+            into[k] += np.bincount(flat, np.tile(share[k], FEATURES), into.shape[1])
+
+    def add(self, model: MaxEnt, rows: np.ndarray, events: np.ndarray) -> None:
+        classes, places = events // WIDTH, events % WIDTH
+        wide = place_rows(rows, classes)
+        self.count(rows, wide, classes, places)
+        self.expect("c", model.classes, rows, model.class_bias)
+        self.expect("p", model.places, wide, model.place_bias[classes])
+
+    def add_first(self, model: MaxEnt, rows: np.ndarray, events: np.ndarray) -> None:
+        """As ``add`` for a model without weights. Expected counts are kept as counts of classes until ``settle_first``."""
+        classes = events // WIDTH
+        wide = place_rows(rows, classes)
+        self.count(rows, wide, classes, events % WIDTH)
+        self.expected["p"] += np.bincount((wide + WORD_ROWS * classes[:, None]).ravel(), minlength=WIDTH * WORD_ROWS).reshape(WIDTH, WORD_ROWS)
+
+    def settle_first(self, model: MaxEnt) -> None:
+        seen = self.observed["c"].reshape(-1, WIDTH).sum(1)
+        self.expected["c"] = np.exp(model.class_bias.astype(np.float64))[:, None] * seen
+        self.expected["p"] = np.exp(model.place_bias.astype(np.float64)).T @ self.expected["p"]
+
+
+def step(observed: np.ndarray, expected: np.ndarray, rate: float) -> np.ndarray:
+    """The gradient of the log likelihood, each coordinate over its observed and expected count."""
+    return rate * (observed - expected) / (observed + expected + PRIOR)
 
 
 def _count_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -302,55 +310,101 @@ def fit_vocabulary(counts: DataFrame) -> Vocabulary:
     return build_vocabulary(rows, sums, sum(c for _, c in sums.values()), sum(n for n, _ in sums.values()))
 
 
-def _training_batches(vocabulary: Vocabulary, batch_size: int = 4096):
+def _event_batches(vocabulary: Vocabulary):
+    """(round, events): events of whole texts one after another, as 16-bit numbers."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        model = MaxEnt.from_frequencies(vocabulary.frequency)
-        seen = (np.zeros_like(model.classes), np.zeros_like(model.places))
-        held_e, held_r, size = [], [], 0
         for batch in batches:
-            raw, offs = tv.text_buffers(batch.column("text"))
-            for i, j in tv.row_chunks(offs, 1 << 18):
-                tokens = tokenize(raw, offs, i, j)
-                events, _ = vocabulary.events(tokens)
-                held_e.append(events)
-                held_r.append(contexts(events, tokens))
-                size += len(events)
-                if size >= batch_size:
-                    e, r = np.concatenate(held_e), np.concatenate(held_r)
-                    for at in range(0, size, batch_size):
-                        train_batch(model, seen, e[at : at + batch_size], r[at : at + batch_size])
-                    held_e, held_r, size = [], [], 0
-        if size:
-            train_batch(model, seen, np.concatenate(held_e), np.concatenate(held_r))
-        for name, table, weight in (("c", model.classes, seen[0]), ("p", model.places, seen[1])):
-            for at in range(0, len(table), CHUNK_ROWS):
-                w = weight[at : at + CHUNK_ROWS]
-                if w.any():
-                    part = table[at : at + CHUNK_ROWS]
-                    yield pa.RecordBatch.from_arrays([pa.array([name]), pa.array([at], pa.int32()), pa.array([(part * w).astype("<f4").tobytes()], pa.binary()), pa.array([w.astype("<f4").tobytes()], pa.binary())], names=["name", "at", "ws", "s"])
+            for turn in np.unique(batch.column("round").to_numpy()):
+                mine = batch.filter(pc.equal(batch.column("round"), pa.scalar(turn, batch.column("round").type)))
+                raw, offs = tv.text_buffers(mine.column("text"))
+                for i, j in tv.row_chunks(offs, 1 << 18):
+                    events, _ = vocabulary.events(tokenize(raw, offs, i, j))
+                    yield pa.RecordBatch.from_arrays([pa.array([turn], pa.int32()), pa.array([events.astype("<u2").tobytes()], pa.binary())], names=["round", "events"])
 
     return run
 
 
-def _average(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    top = bottom = None
+def _event_blocks(batches: Iterator[pa.RecordBatch], end: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Feature rows and events, about GRADIENT_BLOCK at a time, of rows of whole texts."""
+    held, size = [], 0
+
+    def blocks() -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        events = np.concatenate(held).astype(np.int64)
+        for a in range(0, len(events), GRADIENT_BLOCK):
+            lead = min(a, 3)
+            yield contexts(events[a - lead : a + GRADIENT_BLOCK], end, lead), events[a : a + GRADIENT_BLOCK]
+
     for batch in batches:
-        for ws, s in zip(batch.column("ws"), batch.column("s"), strict=True):
-            a, b = np.frombuffer(ws.as_py(), "<f4").astype(np.float64), np.frombuffer(s.as_py(), "<f4").astype(np.float64)
-            top, bottom = (a, b) if top is None else (top + a, bottom + b)
-    mean = (top / np.maximum(bottom, 1e-12)).astype("<f4").tobytes()
-    yield pa.RecordBatch.from_arrays([pa.array([key[0].as_py()]), pa.array([key[1].as_py()], pa.int32()), pa.array([mean], pa.binary())], names=["name", "at", "w"])
+        for row in batch.column("events"):
+            held.append(np.frombuffer(row.as_buffer(), "<u2"))
+            size += len(held[-1])
+            if size >= GRADIENT_BLOCK:
+                yield from blocks()
+                held, size = [], 0
+    if size:
+        yield from blocks()
+
+
+SUMS = "name string, at int, rows binary, observed binary, expected binary"
+
+
+def _sum_batches(model: MaxEnt, end: int, first: bool):
+    """Counts of a task's positions, by chunks of feature rows that it has seen."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tables = CountTables()
+        add = tables.add_first if first else tables.add
+        for rows, events in _event_blocks(batches, end):
+            add(model, rows, events)
+        if first:
+            tables.settle_first(model)
+        for name in ("c", "p"):
+            observed = tables.observed[name].reshape(-1, WIDTH)
+            for at in range(0, len(observed), CHUNK_ROWS):
+                part = observed[at : at + CHUNK_ROWS]
+                seen = np.flatnonzero(part.any(1))
+                if len(seen):
+                    expected = tables.expected[name][:, at + seen].T
+                    values = (seen.astype("<u2"), part[seen].astype("<u4"), expected.astype("<f4"))
+                    yield pa.RecordBatch.from_arrays([pa.array([name]), pa.array([at], pa.int32()), *[pa.array([np.ascontiguousarray(v).tobytes()], pa.binary()) for v in values]], names=["name", "at", "rows", "observed", "expected"])
+
+    return run
+
+
+def _step_of_chunk(rate: float):
+    def run(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        observed, expected = np.zeros((CHUNK_ROWS, WIDTH)), np.zeros((CHUNK_ROWS, WIDTH))
+        for batch in batches:
+            for rows, o, e in zip(batch.column("rows"), batch.column("observed"), batch.column("expected"), strict=True):
+                at = np.frombuffer(rows.as_buffer(), "<u2")
+                observed[at] += np.frombuffer(o.as_buffer(), "<u4").reshape(-1, WIDTH)
+                expected[at] += np.frombuffer(e.as_buffer(), "<f4").reshape(-1, WIDTH)
+        move = step(observed, expected, rate).astype("<f4")
+        yield pa.RecordBatch.from_arrays([pa.array([key[0].as_py()]), pa.array([key[1].as_py()], pa.int32()), pa.array([move.tobytes()], pa.binary())], names=["name", "at", "move"])
+
+    return run
+
+
+def update(model: MaxEnt, events: DataFrame, end: int, first: bool) -> None:
+    """One gradient update from all rows of ``events``; the driver receives the steps, of the model's size."""
+    sums = events.select("events").mapInArrow(_sum_batches(model, end, first), SUMS)
+    moves = sums.groupBy("name", "at").applyInArrow(_step_of_chunk(FIRST_STEP if first else STEP), "name string, at int, move binary").toArrow()
+    for name, at, move in zip(*(moves.column(c).to_pylist() for c in ("name", "at", "move")), strict=True):
+        table = model.classes if name == "c" else model.places
+        part = table[at : at + CHUNK_ROWS]
+        part += np.frombuffer(move, "<f4").reshape(-1, WIDTH)[: len(part)]
 
 
-def fit_maxent(texts: DataFrame, vocabulary: Vocabulary, splits_per_trainer: int = 4) -> MaxEnt:
-    """Trainers follow the number of input splits; their models meet chunk by chunk in a shuffle."""
-    trainers = max(1, texts.rdd.getNumPartitions() // splits_per_trainer)
-    parts = texts.select("text").coalesce(trainers).mapInArrow(_training_batches(vocabulary), "name string, at int, ws binary, s binary")
+def fit_maxent(texts: DataFrame, vocabulary: Vocabulary, work: Scratch, rounds: int = ROUNDS) -> MaxEnt:
+    """The model of (doc_id, text): one update over all positions, then one per round over the round's."""
+    dealt = texts.select(F.pmod(F.xxhash64("doc_id"), F.lit(rounds)).cast("int").alias("round"), "text")
+    events = work.save(dealt.mapInArrow(_event_batches(vocabulary), "round int, events binary"), "events", "round")
     model = MaxEnt.from_frequencies(vocabulary.frequency)
-    for r in parts.groupBy("name", "at").applyInArrow(_average, "name string, at int, w binary").toLocalIterator():  # the model's chunks
-        table = model.classes if r["name"] == "c" else model.places
-        part = np.frombuffer(r["w"], "<f4").reshape(-1, WIDTH)
-        table[r["at"] : r["at"] + len(part)] = part
+    update(model, events, vocabulary.end, True)
+    for turn in range(rounds):
+        update(model, events.where(F.col("round") == turn), vocabulary.end, False)
+    work.free("events")
     return model
 
 
@@ -371,7 +425,7 @@ def _score_batches(model: MaxEnt, vocabulary: Vocabulary):
                 rows = j - i
                 tokens = tokenize(raw, offs, i, j)
                 events, own = vocabulary.events(tokens)
-                lp = log_probability(model, events, contexts(events, tokens)) / ln10
+                lp = log_probability(model, events, contexts(events, vocabulary.end)) / ln10
                 if len(vocabulary.hot_hash):
                     at = np.minimum(np.searchsorted(vocabulary.hot_hash, tokens.hash), len(vocabulary.hot_hash) - 1)
                     hot = vocabulary.hot_hash[at] == tokens.hash
@@ -409,7 +463,7 @@ def score_documents(spark: SparkSession, docs: DataFrame, keep: Column) -> DataF
     training = texts.where(keep)
     counts = count_words(training, work)
     vocabulary = fit_vocabulary(counts)
-    model = fit_maxent(training, vocabulary)
+    model = fit_maxent(training, vocabulary, work)
     partial = texts.mapInArrow(_score_batches(model, vocabulary), PARTIAL).withColumn("uid", F.monotonically_increasing_id())
     partial = work.save(partial, "partial")
     rare = partial.select("uid", F.explode(F.arrays_zip("rare", "times")).alias("w")).select("uid", F.col("w.rare").alias("h"), F.col("w.times").alias("t"))

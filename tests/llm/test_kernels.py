@@ -189,7 +189,7 @@ def test_class_factored_softmax_is_a_distribution():
     assert np.exp(maxent.log_probability(model, np.arange(maxent.EVENTS), rows)).sum() == pytest.approx(1.0, abs=1e-4)
 
 
-def test_training_raises_likelihood():
+def test_updates_raise_likelihood():
     rng = np.random.default_rng(0)
     raw, offs = tv.text_buffers(pa.array([" ".join(rng.choice(["ab cd", "ef gh", "ij kl"], 400)) for _ in range(6)]))
     tokens = maxent.tokenize(raw, offs, 0, 6)
@@ -201,10 +201,15 @@ def test_training_raises_likelihood():
     vocabulary_ = maxent.build_vocabulary(hot, sums, int(n.sum()), len(h))
     events, own = vocabulary_.events(tokens)
     assert own.all()
-    rows = maxent.contexts(events, tokens)
+    rows = maxent.contexts(events, vocabulary_.end)
     model = maxent.MaxEnt.from_frequencies(vocabulary_.frequency)
-    before = maxent.log_probability(model, events, rows).sum()
-    seen = (np.zeros_like(model.classes), np.zeros_like(model.places))
-    for _ in range(20):
-        maxent.train_batch(model, seen, events, rows)
-    assert maxent.log_probability(model, events, rows).sum() > before * 0.7
+    likelihood = [maxent.log_probability(model, events, rows).sum()]
+    for turn in range(5):
+        tables = maxent.CountTables()
+        (tables.add_first if not turn else tables.add)(model, rows, events)
+        if not turn:
+            tables.settle_first(model)
+        for name, weights in (("c", model.classes), ("p", model.places)):
+            weights += maxent.step(tables.observed[name].reshape(-1, maxent.WIDTH), tables.expected[name].T, maxent.STEP).astype(np.float32)
+        likelihood.append(maxent.log_probability(model, events, rows).sum())
+    assert likelihood == sorted(likelihood) and likelihood[-1] > likelihood[0] * 0.7
