@@ -2,15 +2,20 @@
 
 Start with one state that reads every byte. The gadget of merge (u, v) splits the state
 reached by u: the new state keeps every arc but v, and every state that reads u gets an arc
-for the merged token, leading where v led. After all merges, exactly the right tokenisations
-are accepted. A gadget changes one state by one forbidden arc, so the automaton is stored as
-flat tables: per token its two parts and the time of its gadget, per (u, v) the time at
-which arc v left u's state. An arc exists if no forbidden arc fell in the time its two ends
-were the live ones; that is read off the tables and remembered.
+for the merged token, leading where v led. A merge whose arc v has gone from u's state makes
+no token. After all merges, exactly the right tokenisations are accepted.
 
-Encoding walks a pre-split word's bytes once: each position ends exactly one accepted path,
-so byte transitions propose the tokens that end there, longest first, and the table admits
-one. Decoding emits the labels of arcs.
+A state's arcs are kept as what it lacks. Tokens are numbered along the tree in which a
+token hangs below its left part, the youngest child first: when a state loses arc v, it also
+never gets the arcs that later merges derive from v, and these are one run of numbers from
+v's on. So a gadget writes one run into a copy of u's state, and a token's arcs are read by
+one binary search in a flat table of run bounds. Tokens share states until a gadget splits
+them; the merged token enters the state that v entered.
+
+Encoding walks a pre-split word's bytes once by byte transitions, which propose the tokens
+that end at a position, longest first; the arc table admits one, as every position ends
+exactly one accepted path. Decoding emits the labels of arcs. The vocabulary file is read on
+the driver and its bytes travel with the tasks, which compile it once per worker.
 
 Rules for special input: null texts encode as empty texts, to no token; text equal to an
 added token's content is that token, as the tokenizers library does; very long words cost
@@ -22,6 +27,7 @@ from __future__ import annotations
 import functools
 import hashlib
 import json
+from bisect import bisect_right
 from collections.abc import Iterator
 from itertools import chain
 from pathlib import Path
@@ -35,7 +41,6 @@ from pyspark.sql import DataFrame
 PRE_SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\p{White_Space}\p{L}\p{N}]+|\p{White_Space}+(?!\P{White_Space})|\p{White_Space}+"
 CACHE_WORDS = 250_000
 CACHED_WORD_CHARS = 64
-NEVER = 1 << 30
 REMEMBERED = 400_000
 
 
@@ -48,36 +53,89 @@ def byte_alphabet() -> dict[str, int]:
 
 
 class MergeAutomaton:
-    """The deterministic automaton of a merge list over byte tokens."""
+    """The deterministic automaton of a merge list over byte tokens.
+
+    ``number`` gives every token its place in the derivation tree; ``bounds[first[a]:last[a]]``
+    are the ends of the runs of numbers that the state reached by a does not read.
+    """
 
     def __init__(self, labels: list[bytes], merges: list[tuple[int, int, int]]):
         """``labels[id]``: bytes of a token. ``merges``: (u, v, merged) ids in order of rank."""
-        n = len(labels)
         self.labels = labels
-        self.left, self.right = np.full(n, -1, np.int32), np.full(n, -1, np.int32)
-        self.born, self.forbidden = np.full(n, -1, np.int32), {}
-        for time, (u, v, merged) in enumerate(merges):
-            self._gadget(time, u, v, merged)
-        self._spines()
+        attempts: dict[int, list[int]] = {}
+        for time, (_, _, merged) in enumerate(merges):
+            attempts.setdefault(merged, []).append(time)
+        # A token's maker is the first of its merges that finds its arc; almost always there is but one.
+        while (failed := self._compile(merges, {m: times[0] for m, times in attempts.items()}, attempts)) is not None:
+            attempts[failed].pop(0)
         self.goto: dict[int, int] = {}
-        self.arcs: dict[int, bool] = {}
         self._build_reader()
 
-    def _gadget(self, time: int, u: int, v: int, merged: int) -> None:
-        """State of u loses arc v; the merged token's arc begins now, where u's arcs are."""
-        self.forbidden.setdefault(u << 20 | v, time)
-        if self.born[merged] < 0:
-            self.left[merged], self.right[merged], self.born[merged] = u, v, time
-
-    def _spines(self) -> None:
-        self.left, self.right, self.born = self.left.tolist(), self.right.tolist(), self.born.tolist()
+    def _compile(self, merges: list[tuple[int, int, int]], makers: dict[int, int], attempts: dict[int, list[int]]) -> int | None:
+        """All gadgets in order of rank; returned is a token that another of its merges has to make."""
+        self.made = [len(label) == 1 for label in self.labels]
+        self._number(merges, makers)
+        number, below = self.number, self.stop[:]
+        start: list[int] = []
+        state = [start] * len(self.labels)
+        for time, (u, v, merged) in enumerate(merges):
+            runs = state[u]
+            at = bisect_right(runs, number[v])
+            if not (self.made[u] and self.made[v]) or at & 1:
+                if makers[merged] == time and len(attempts[merged]) > 1:
+                    return merged
+                continue
+            if makers[merged] != time:
+                raise ValueError("two merges make one token from different states")
+            target = state[v]
+            low, high = number[v], below[v]
+            cut_left = at > 0 and runs[at - 1] == low
+            cut_right = at < len(runs) and runs[at] == high
+            state[u] = runs[: at - cut_left] + [low] * (not cut_left) + [high] * (not cut_right) + runs[at + cut_right :]
+            state[merged], self.made[merged] = target, True
+            below[u] = number[merged]
+        self._flatten(state)
+        return None
+
+    def _number(self, merges: list[tuple[int, int, int]], makers: dict[int, int]) -> None:
+        """Places of tokens in the tree of left parts, and where each token's subtree stops."""
+        children: list[list[int]] = [[] for _ in self.labels]
+        for merged, time in sorted(makers.items(), key=lambda m: m[1]):
+            children[merges[time][0]].append(merged)
+        self.number, self.stop = [0] * len(self.labels), [0] * len(self.labels)
+        count = 0
+        for root in range(len(self.labels)):
+            if root in makers:
+                continue
+            path = [(root, False)]
+            while path:
+                token, leaving = path.pop()
+                if leaving:
+                    self.stop[token] = count
+                    continue
+                self.number[token] = count
+                count += 1
+                path.append((token, True))
+                path.extend((c, False) for c in children[token])  # the youngest is taken off first
+
+    def _flatten(self, state: list[list[int]]) -> None:
+        self.bounds: list[int] = []
+        place: dict[int, int] = {}
+        self.first, self.last = [], []
+        for runs in state:
+            at = place.get(id(runs))
+            if at is None:
+                at = place[id(runs)] = len(self.bounds)
+                self.bounds += runs
+            self.first.append(at)
+            self.last.append(at + len(runs))
 
     def _build_reader(self) -> None:
         """Byte transitions whose state tells the longest token that ends here; shorter ones are chained."""
         goto, end, depth_order = self.goto, {}, [0]
         parent_key: list[int] = [0]
         for token, label in enumerate(self.labels):
-            if not label or (len(label) > 1 and self.born[token] < 0):
+            if not self.made[token]:
                 continue
             node = 0
             for byte in label:
@@ -121,44 +179,15 @@ class MergeAutomaton:
         return found
 
     def has_arc(self, a: int, b: int) -> bool:
-        """Whether token b may follow token a.
-
-        The state after a went through the states of a's right spine; b's arc came from arcs
-        of b's left spine. Each pair of ends is live until the earlier of their own merges.
-        """
-        key = a << 20 | b
-        known = self.arcs.get(key)
-        if known is None:
-            known = self._compatible(a, b)
-            if len(self.arcs) > REMEMBERED:
-                self.arcs.clear()
-            self.arcs[key] = known
-        return known
-
-    def _compatible(self, a: int, b: int) -> bool:
-        born, forbidden = self.born, self.forbidden
-        x, y, x_until, y_until = a, b, NEVER, NEVER
-        while True:
-            time = forbidden.get(x << 20 | y)
-            # Of two merges at one time (u = v) the left pair wins, so a tie closes the window on y's side only.
-            if time is not None and time < x_until and time <= y_until and not (time == y_until and x != self.left[self._parent_y(y, b)]):
-                return False
-            if born[x] < 0 and born[y] < 0:
-                return True
-            if born[x] >= born[y]:
-                x_until, x = born[x], self.right[x]
-            else:
-                y_until, y = born[y], self.left[y]
-
-    def _parent_y(self, y: int, b: int) -> int:
-        while self.left[b] != y:
-            b = self.left[b]
-        return b
+        """Whether the state reached by token a reads token b."""
+        low = self.first[a]
+        return self.made[b] and not (bisect_right(self.bounds, self.number[b], low, self.last[a]) - low) & 1
 
     def encode(self, word: bytes) -> list[int]:
         """The one accepted path for a word: every position has exactly one token that ends it."""
-        last = [-1] * (len(word) + 1)
-        goto, arcs, longest, length, shorter = self.goto.get, self.arcs.get, self.longest, self.length, self.shorter
+        ends = [-1] * (len(word) + 1)
+        goto, longest, length, shorter = self.goto.get, self.longest, self.length, self.shorter
+        bounds, number, first, last = self.bounds, self.number, self.first, self.last
         state = j = 0
         for byte in word:
             j += 1
@@ -167,19 +196,20 @@ class MergeAutomaton:
             token = longest[state]
             while token >= 0:
                 i = j - length[token]
-                if not i:
+                if not i:  # the start state reads every token
                     break
-                known = arcs(last[i] << 20 | token)
-                if known or (known is None and self.has_arc(last[i], token)):
+                before = ends[i]
+                low = first[before]
+                if not (bisect_right(bounds, number[token], low, last[before]) - low) & 1:
                     break
                 token = shorter[token]
             if token < 0:
                 raise ValueError("a byte without a token")
-            last[j] = token
+            ends[j] = token
         out, at = [], len(word)
         while at:
-            out.append(last[at])
-            at -= length[last[at]]
+            out.append(ends[at])
+            at -= length[ends[at]]
         return out[::-1]
 
 
@@ -201,8 +231,9 @@ class WordCache(dict):
 
 
 class ByteLevelTokenizer:
-    def __init__(self, path: str):
-        spec = json.loads(Path(path).read_text(encoding="utf-8"))
+    def __init__(self, data: bytes):
+        """``data``: the content of a byte-level tokenizer file."""
+        spec = json.loads(data)
         alphabet = byte_alphabet()
         vocab = spec["model"]["vocab"]
         size = max([*vocab.values(), *(t["id"] for t in spec["added_tokens"])], default=-1) + 1
@@ -238,9 +269,13 @@ class ByteLevelTokenizer:
 
 
 @functools.lru_cache(maxsize=2)
+def compiled(data: bytes) -> ByteLevelTokenizer:
+    """One tokenizer per worker and vocabulary."""
+    return ByteLevelTokenizer(data)
+
+
 def load_tokenizer(path: str) -> ByteLevelTokenizer:
-    """One tokenizer per worker and vocabulary file."""
-    return ByteLevelTokenizer(path)
+    return compiled(Path(path).read_bytes())
 
 
 ENCODED = "doc_id long, ids array<int>"
@@ -248,9 +283,10 @@ ENCODED = "doc_id long, ids array<int>"
 
 def encode_documents(docs: DataFrame, path: str) -> DataFrame:
     """(doc_id, ids) of every whole text."""
+    data = Path(path).read_bytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tokenizer = load_tokenizer(path)
+        tokenizer = compiled(data)
         for batch in batches:
             for at in range(0, batch.num_rows, 256):
                 part = batch.slice(at, 256)
@@ -265,9 +301,10 @@ def encode_documents(docs: DataFrame, path: str) -> DataFrame:
 
 def decode_documents(encoded: DataFrame, path: str) -> DataFrame:
     """(doc_id, text) back from (doc_id, ids)."""
+    data = Path(path).read_bytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tokenizer = load_tokenizer(path)
+        tokenizer = compiled(data)
         for batch in batches:
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([tokenizer.decode(i or []) for i in batch.column(1).to_pylist()], pa.string())], names=["doc_id", "text"])
 
@@ -279,9 +316,10 @@ DIGEST = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
 
 def encode_digests(docs: DataFrame, path: str, with_ids: bool = False) -> DataFrame:
     """Encode, decode and digest in one pass over the texts; ``with_ids`` adds the ids themselves."""
+    data = Path(path).read_bytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tokenizer = load_tokenizer(path)
+        tokenizer = compiled(data)
         for batch in batches:
             for at in range(0, batch.num_rows, 256):
                 part = batch.slice(at, 256)

@@ -102,6 +102,60 @@ def test_automaton_accepts_only_merged_pairs():
         assert [labels[t] for t in auto.encode(word)] == tokens
 
 
+def merged_by_rank(word, merges, labels):
+    """Byte-pair encoding as defined: the pair of lowest rank first, from the left."""
+    tokens = [labels.index(bytes([c])) for c in word]
+    rank = {}
+    for n, (u, v, m) in enumerate(merges):
+        rank.setdefault((u, v), (n, m))
+    while True:
+        found = min((rank[p][0] for p in zip(tokens, tokens[1:], strict=False) if p in rank), default=None)
+        if found is None:
+            return tokens
+        u, v, m = merges[found]
+        i, out = 0, []
+        while i < len(tokens):
+            if tokens[i : i + 2] == [u, v]:
+                out.append(m)
+                i += 2
+            else:
+                out.append(tokens[i])
+                i += 1
+        tokens = out
+
+
+def tokenisations(word, labels, made):
+    if not word:
+        yield []
+    for t, label in enumerate(labels):
+        if made[t] and word.startswith(label):
+            for rest in tokenisations(word[len(label) :], labels, made):
+                yield [t, *rest]
+
+
+def test_tables_accept_exactly_the_merged_paths():
+    rng = random.Random(5)
+    for _ in range(60):
+        labels, merges = [b"a", b"b", b"c"], []
+        for _ in range(rng.randrange(1, 9)):
+            u, v = rng.randrange(len(labels)), rng.randrange(len(labels))
+            label = labels[u] + labels[v]
+            if len(label) <= 5 and not any(m[:2] == (u, v) for m in merges):
+                if label not in labels:
+                    labels.append(label)
+                merges.append((u, v, labels.index(label)))
+        auto = bpe.MergeAutomaton(labels, merges)
+        for word in {bytes(rng.choice(b"abc") for _ in range(rng.randrange(1, 8))) for _ in range(60)}:
+            want = merged_by_rank(word, merges, labels)
+            accepted = [t for t in tokenisations(word, labels, auto.made) if all(auto.has_arc(a, b) for a, b in zip(t, t[1:], strict=False))]
+            assert accepted == [want] and auto.encode(word) == want
+
+
+def test_a_merge_without_its_arc_makes_nothing():
+    auto = bpe.MergeAutomaton([b"a", b"b", b"c", b"ab", b"bc", b"abc"], [(0, 1, 3), (1, 2, 4), (0, 4, 5)])
+    assert not auto.made[5] and auto.encode(b"abc") == [3, 2] and auto.encode(b"bc") == [4]
+
+
 def test_graph_recall_and_storage():
     rng = np.random.default_rng(0)
     x = rng.normal(size=(2000, 24)) * rng.uniform(0.5, 2, size=(2000, 1))
