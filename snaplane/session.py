@@ -28,7 +28,7 @@ def ship_package(spark: SparkSession) -> None:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all nodes share: spark.checkpoint.dir, or a temporary one where that is unset (tests)."""
+    """The folder all nodes share: spark.checkpoint.dir, or a temporary one where that is unset and the master is local."""
     configured = spark.conf.get("spark.checkpoint.dir", None)
     if configured:
         return configured.rstrip("/")
@@ -36,6 +36,8 @@ def shared_dir(spark: SparkSession) -> str:
     current = context._jsc.sc().getCheckpointDir()
     if current.isDefined():
         return current.get().rstrip("/")
+    if not (context.master or "").startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that all nodes share")
     context.setCheckpointDir(tempfile.mkdtemp(prefix="snaplane-ckpt-"))
     return context._jsc.sc().getCheckpointDir().get().rstrip("/")
 
@@ -59,3 +61,15 @@ class Scratch:
         for name in names:
             path = jvm.org.apache.hadoop.fs.Path(f"{self.root}/{name}")
             path.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(path, True)
+
+    def keep_only(self, *names: str) -> None:
+        """Delete all tables but these."""
+        jvm = self.spark._jvm
+        root = jvm.org.apache.hadoop.fs.Path(self.root)
+        files = root.getFileSystem(self.spark._jsc.hadoopConfiguration())
+        if files.exists(root):
+            self.free(*(name for name in (f.getPath().getName() for f in files.listStatus(root)) if name not in names))
+
+    def close(self) -> None:
+        """Delete everything; no result may read it any more."""
+        self.keep_only()
