@@ -26,6 +26,7 @@ MAX_REPEAT = 3
 MAX_BLOCKS = 4096
 ROWS_PER_BLOCK = 32
 EDGE_ROUNDS = 4
+TASK_WORDS = 1 << 23
 WORD = r"[^\x20\x09-\x0D]+"
 
 
@@ -123,13 +124,26 @@ def splitting_tree(quotas: DataFrame, shards: int, seed: int) -> DataFrame:
 def _fill(rows: DataFrame, seed: int) -> DataFrame:
     """Take rows of one block in seeded order while they fit into ``left``; later rounds fill what long rows left."""
     block = Window.partitionBy("idx", "block")
-    order = block.orderBy(F.xxhash64("h", F.lit(seed)), "doc_id").rowsBetween(Window.unboundedPreceding, 0)
-    rows = rows.withColumn("in_edge", F.lit(False))
+    order = block.orderBy(F.xxhash64("h", F.lit(seed)), "doc_id", "size").rowsBetween(Window.unboundedPreceding, 0)
     for _ in range(EDGE_ROUNDS):
-        fits = ~F.col("in_edge") & (F.col("size") > 0) & (F.col("size") <= F.col("left"))
-        rows = rows.withColumn("fits", fits).withColumn("upto", F.sum(F.when(F.col("fits"), F.col("size")).otherwise(0)).over(order))
+        rows = rows.withColumn("fits", _fits()).withColumn("upto", F.sum(F.when(F.col("fits"), F.col("size")).otherwise(0)).over(order))
         rows = rows.withColumn("now", F.col("fits") & (F.col("upto") <= F.col("left")))
         rows = rows.withColumn("left", F.col("left") - F.sum(F.when(F.col("now"), F.col("size")).otherwise(0)).over(block)).withColumn("in_edge", F.col("in_edge") | F.col("now"))
+    return rows.drop("fits", "upto", "now")
+
+
+def _fits() -> Column:
+    return ~F.col("in_edge") & (F.col("size") > 0) & (F.col("size") <= F.col("left"))
+
+
+def _fill_all(rows: DataFrame, seed: int, work: Scratch) -> DataFrame:
+    """Fill the edge blocks, at most one a source, until no row fits; every round takes at least one that does."""
+    rows = work.save(_fill(rows.withColumn("in_edge", F.lit(False)), seed), "edge-0")
+    turn = 0
+    while rows.where(_fits()).take(1):
+        turn += 1
+        rows = work.save(_fill(rows, seed), f"edge-{turn}")
+        work.free(f"edge-{turn - 1}")
     return rows
 
 
@@ -138,7 +152,10 @@ def mix_sources(spark: SparkSession, docs: DataFrame, shards: int = 8, seed: int
 
     ``placements`` lists (shard, pass) of each copy. The number of blocks of a source follows
     its rows up to 4096; the last block of a partial pass is taken row by row, in seeded
-    order, until the target is met.
+    order, until the target is met or no row fits.
+
+    The small tables have one row per block, at most 4096 a source. The targets and the tree
+    hold one entry per source in one task, which suits up to some thousands of sources.
     """
     work = Scratch(spark, "mixing")
     rows = docs.select(
@@ -179,7 +196,7 @@ def mix_sources(spark: SparkSession, docs: DataFrame, shards: int = 8, seed: int
     per_block = work.save(per_block, "per_block")
 
     edges = per_block.where("edge is not null").select("idx", "block", F.col("edge.left").alias("left"))
-    in_edge = _fill(keyed.join(edges, ["idx", "block"]), seed)
+    in_edge = _fill_all(keyed.join(edges, ["idx", "block"]), seed, work)
     plain = keyed.join(edges.select("idx", "block"), ["idx", "block"], "left_anti").withColumn("in_edge", F.lit(False))
     both = plain.select("doc_id", "size", "idx", "block", "in_edge").unionByName(in_edge.select("doc_id", "size", "idx", "block", "in_edge"))
     none = F.array().cast("array<struct<pass:int,shard:int>>")
@@ -191,14 +208,24 @@ def mix_sources(spark: SparkSession, docs: DataFrame, shards: int = 8, seed: int
     return result
 
 
-def expand_mix(docs: DataFrame, mixed: DataFrame, seed: int = 17) -> DataFrame:
+def expand_mix(docs: DataFrame, mixed: DataFrame, shards: int = 8, seed: int = 17, with_shard: bool = False, task_words: int = TASK_WORDS) -> DataFrame:
     """The mixed rows themselves: each document once per placement, in columns of ``docs``.
 
-    Rows with one id share its placements; rows without an id appear once each. Rows are
-    shuffled within their shard's tasks.
+    Every shard's rows go to tasks of their own, as many as its words call for, and are
+    shuffled within them; no task, so no file written from here, holds rows of two shards.
+    Rows with one id share its placements; rows without an id appear once each, in a shard
+    drawn by their text. ``with_shard`` adds a column ``mix_shard``.
     """
-    placed = mixed.where("doc_id is not null").groupBy("doc_id").agg(F.max("placements").alias("placements"))
+    work = Scratch(docs.sparkSession, "mixed")
+    placed = mixed.where("doc_id is not null").groupBy("doc_id").agg(F.max("placements").alias("placements"), F.sum("taken").alias("taken"))
+    placed = work.save(placed, "placed")
+    words = placed.agg(F.sum("taken")).first()[0] or 0
+    tasks = max(1, -(-words // (shards * task_words)))
     spread = placed.select(F.col("doc_id").alias("__id"), F.explode("placements").alias("__p"))
-    joined = docs.join(spread, docs["doc_id"] == F.col("__id"))
-    shuffled = joined.sortWithinPartitions(F.xxhash64(F.lit(seed), F.col("__p.shard"), F.col("__p.pass"), F.col("__id"))).select(*[docs[c] for c in docs.columns])
-    return shuffled.unionByName(docs.where(docs["doc_id"].isNull()))
+    joined = docs.join(spread, docs["doc_id"] == F.col("__id")).select(*[docs[c] for c in docs.columns], F.col("__p.shard").alias("__shard"), F.xxhash64(F.lit(seed), F.col("__p.shard"), F.col("__p.pass"), F.col("__id")).alias("__key"))
+    drawn = F.xxhash64(F.lit(seed), docs["text"])
+    unnamed = docs.where(docs["doc_id"].isNull()).select("*", F.pmod(drawn, F.lit(shards)).cast("int").alias("__shard"), drawn.alias("__key"))
+    rows = joined.unionByName(unnamed)
+    task = F.col("__shard") * tasks + F.pmod(F.xxhash64("__key"), F.lit(tasks)).cast("int")
+    shuffled = rows.repartitionById(shards * tasks, task.cast("int")).sortWithinPartitions("__key")
+    return shuffled.select(*docs.columns, *([F.col("__shard").alias("mix_shard")] if with_shard else []))

@@ -29,6 +29,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import MapType
 from pyspark.sql.window import Window
 
 from snaplane.llm import textvec as tv
@@ -38,7 +39,8 @@ from snaplane.session import Scratch
 COUNT_BITS = 40
 COMMON = 24
 MAX_COMMON = 1 << 20
-BLOOM_WORDS = 1 << 18
+BLOOM_BITS, MAX_BLOOM_BITS = 16, 1 << 28
+BLOCK_LOT = 4096
 COUNT_FLUSH = 1_000_000
 
 
@@ -184,13 +186,13 @@ def common_grams(docs: DataFrame, k: int, work: Scratch, parts_log2: int) -> tup
     return token[order], df[order]
 
 
-def _prefix_batches(k: int, threshold: Threshold, token: np.ndarray, df: np.ndarray, bloom: np.ndarray):
+def _prefix_batches(k: int, threshold: Threshold, token: np.ndarray, df: np.ndarray, bloom: np.ndarray | None):
     """Entries of the product: for each document the first n-grams in the common order."""
     shift = np.uint64(64 - COUNT_BITS)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            batch = batch.filter(_in_bloom(bloom, batch.column("doc_id")))
+            batch = _in_bloom(batch, bloom)
             raw, offs = tv.text_buffers(batch.column("text"))
             ids = batch.column("doc_id")
             for i, j in tv.row_chunks(offs):
@@ -214,36 +216,49 @@ def _prefix_batches(k: int, threshold: Threshold, token: np.ndarray, df: np.ndar
     return run
 
 
-def _bloom_slots(ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+def _bloom_slots(ids: np.ndarray, bits: int) -> tuple[np.ndarray, np.ndarray]:
     h = tv.mix(ids.astype(np.int64).view(np.uint64))
-    return (h >> np.uint64(32)) % np.uint64(BLOOM_WORDS * 64), (h & np.uint64(0xFFFFFFFF)) % np.uint64(BLOOM_WORDS * 64)
+    return (h >> np.uint64(32)) % np.uint64(bits), (h & np.uint64(0xFFFFFFFF)) % np.uint64(bits)
 
 
-def _bloom_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        slots = np.concatenate(_bloom_slots(batch.column(0).to_numpy()))
-        yield pa.RecordBatch.from_arrays([pa.array((slots >> np.uint64(6)).astype(np.int32)), pa.array(np.left_shift(np.uint64(1), slots & np.uint64(63)).view(np.int64))], names=["word", "bits"])
+def _bloom_rows(bits: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            slots = np.concatenate(_bloom_slots(batch.column(0).to_numpy(), bits))
+            yield pa.RecordBatch.from_arrays([pa.array((slots >> np.uint64(6)).astype(np.int32)), pa.array(np.left_shift(np.uint64(1), slots & np.uint64(63)).view(np.int64))], names=["word", "bits"])
+
+    return run
+
 
+def only_of(texts: DataFrame, ids: DataFrame, most_bits: int = MAX_BLOOM_BITS) -> tuple[DataFrame, np.ndarray | None]:
+    """Texts whose doc_id is among ``ids`` (one column).
 
-def bloom_of(ids: DataFrame) -> np.ndarray:
-    """A 2 MB bitmap that holds all ids; it only spares work, an exact join follows."""
-    words = np.zeros(BLOOM_WORDS, np.uint64)
-    rows = ids.mapInArrow(_bloom_rows, "word int, bits long").groupBy("word").agg(F.bit_or("bits").alias("bits")).toArrow()
+    Up to 16 million ids become a bitmap of 16 bits each, 32 MB at most, for the tasks that
+    read the texts to look into: it keeps nearly all others out. More ids are joined.
+    """
+    bits = 1 << max(10, (ids.count() * BLOOM_BITS - 1).bit_length())
+    if bits > most_bits:
+        wanted = ids.select(F.col(ids.columns[0]).alias("__wanted")).distinct()
+        return texts.join(wanted, texts["doc_id"] == F.col("__wanted"), "left_semi"), None
+    words = np.zeros(bits // 64, np.uint64)
+    rows = ids.mapInArrow(_bloom_rows(bits), "word int, bits long").groupBy("word").agg(F.bit_or("bits").alias("bits")).toArrow()
     words[rows.column("word").to_numpy()] = rows.column("bits").to_numpy().view(np.uint64)
-    return words
+    return texts, words
 
 
-def _in_bloom(bloom: np.ndarray, ids: pa.Array) -> pa.Array:
-    a, b = _bloom_slots(ids.to_numpy())
+def _in_bloom(batch: pa.RecordBatch, bloom: np.ndarray | None) -> pa.RecordBatch:
+    if bloom is None or not batch.num_rows:
+        return batch
+    a, b = _bloom_slots(batch.column("doc_id").to_numpy(), len(bloom) * 64)
     one, low = np.uint64(1), np.uint64(63)
     hit = (bloom[a >> np.uint64(6)] >> (a & low)) & (bloom[b >> np.uint64(6)] >> (b & low)) & one
-    return pa.array(hit.astype(bool))
+    return batch.filter(pa.array(hit.astype(bool)))
 
 
-def _needed_sets(k: int, bloom: np.ndarray):
+def _needed_sets(k: int, bloom: np.ndarray | None):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            batch = batch.filter(_in_bloom(bloom, batch.column("doc_id")))
+            batch = _in_bloom(batch, bloom)
             raw, offs = tv.text_buffers(batch.column("text"))
             ids = batch.column("doc_id")
             for i, j in tv.row_chunks(offs):
@@ -255,22 +270,53 @@ def _needed_sets(k: int, bloom: np.ndarray):
 
 
 def _link_batches(threshold: Threshold):
+    def overlaps(left: pa.Array, right: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Sizes of both sets together and of their intersection, by one sort of all pairs' n-grams."""
+        sizes = (np.diff(np.asarray(left.offsets)) + np.diff(np.asarray(right.offsets))) // 8
+        pair = np.concatenate([np.repeat(np.arange(len(c)), np.diff(np.asarray(c.offsets)) // 8) for c in (left, right)])
+        grams = np.concatenate([np.frombuffer(c.data, np.uint64) for c in (left, right)])
+        order = np.lexsort((grams, pair))
+        grams, pair = grams[order], pair[order]
+        both = (grams[1:] == grams[:-1]) & (pair[1:] == pair[:-1])
+        return sizes, np.bincount(pair[1:][both], minlength=len(sizes))
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            keep = []
-            left, right = batch.column("grams_a"), batch.column("grams_b")
-            for at in range(batch.num_rows):
-                x, y = np.frombuffer(left[at].as_py(), np.uint64), np.frombuffer(right[at].as_py(), np.uint64)
-                both = np.concatenate([x, y])
-                both.sort()
-                overlap = int((both[1:] == both[:-1]).sum())
-                keep.append(threshold.den * overlap >= threshold.num * (len(x) + len(y) - overlap))
-            mask = pa.array(keep, pa.bool_())
-            yield pa.RecordBatch.from_arrays([batch.column("a").filter(mask), batch.column("b").filter(mask)], names=["a", "b"])
+            for at, part in _pair_blocks(batch):
+                total, both = overlaps(*part)
+                mask = pa.array(threshold.den * both >= threshold.num * (total - both), pa.bool_())
+                yield pa.RecordBatch.from_arrays([batch.column(c).slice(at, len(total)).filter(mask) for c in ("a", "b")], names=["a", "b"])
 
     return run
 
 
+@dataclass
+class _Sets:
+    """Sets of one side of some pairs: their bytes, one after another, and bounds."""
+
+    data: np.ndarray
+    offsets: np.ndarray
+
+    def __len__(self) -> int:
+        return len(self.offsets) - 1
+
+
+def _pair_blocks(batch: pa.RecordBatch, most: int = 1 << 23) -> Iterator[tuple[int, tuple[_Sets, _Sets]]]:
+    """Runs of pairs whose sets together have about ``most`` bytes; a larger pair stands alone."""
+    sides = []
+    for name in ("grams_a", "grams_b"):
+        column = batch.column(name).cast(pa.large_binary())
+        offsets = np.frombuffer(column.buffers()[1], np.int64, len(column) + 1, column.offset * 8) if len(column) else np.zeros(1, np.int64)
+        data = column.buffers()[2]
+        sides.append((np.frombuffer(data, np.uint8) if data is not None else np.zeros(0, np.uint8), offsets))
+    ends = sides[0][1] + sides[1][1]
+    i, n = 0, batch.num_rows
+    while i < n:
+        j = min(n, max(i + 1, int(np.searchsorted(ends, ends[i] + most, "right")) - 1))
+        yield i, tuple(_Sets(data[offs[i] : offs[j]], offs[i : j + 1] - offs[i]) for data, offs in sides)
+        i = j
+
+
 def _allowed(threshold: Threshold, n: str, pos: str, m: str, qos: str):
     """Whether two entries can still reach the overlap their sizes demand, this being their first common one."""
     small, large = F.least(n, m), F.greatest(n, m)
@@ -278,19 +324,35 @@ def _allowed(threshold: Threshold, n: str, pos: str, m: str, qos: str):
     return (small * threshold.den >= large * threshold.num) & (most * (threshold.den + threshold.num) >= (F.col(n) + F.col(m)) * threshold.num)
 
 
-def ngram_components(spark: SparkSession, docs: DataFrame, k: int = 3, num: int = 90, den: int = 100) -> DataFrame:
-    """(doc_id, n_shingles, component_id), a row for each row of ``docs``."""
-    threshold, work = Threshold(num, den), Scratch(spark, "ngram-join")
-    texts = _texts(docs)
-    sets = work.save(texts.mapInArrow(_set_batches(k), "doc_id long, n long, fp binary"), "sets")
+def _pairs_of(rows: DataFrame, threshold: Threshold, work: Scratch) -> DataFrame:
+    """(a, b): pairs of sets of different components that share a block and may link.
+
+    A block of more than BLOCK_LOT sets is cut into lots by hash, and every pair of lots is
+    met in a task of its own, so no task holds such a block.
+    """
+    lots = rows.groupBy("token").agg(F.ceil(F.count(F.lit(1)) / BLOCK_LOT).cast("int").alias("lots"))
+    dealt = work.save(rows.join(lots, "token").withColumn("lot", F.pmod(F.xxhash64("doc_id"), "lots").cast("int")), "dealt")
+    every = F.explode(F.sequence(F.lit(0), F.col("lots") - 1))
+    left = dealt.select("token", F.col("lot").alias("x"), every.alias("y"), "doc_id", "n", "pos", "root")
+    right = dealt.select("token", every.alias("x"), F.col("lot").alias("y"), F.col("doc_id").alias("b"), F.col("n").alias("m"), F.col("pos").alias("qos"), F.col("root").alias("other"))
+    met = left.join(right, ["token", "x", "y"]).where((F.col("doc_id") > F.col("b")) & (F.col("root") != F.col("other")) & _allowed(threshold, "n", "pos", "m", "qos"))
+    return met.select(F.col("doc_id").alias("a"), "b").distinct()
+
+
+def _set_sizes(texts: DataFrame, k: int, work: Scratch, name: str) -> DataFrame:
+    return work.save(texts.mapInArrow(_set_batches(k), "doc_id long, n long, fp binary"), name)
+
+
+def _roots(spark: SparkSession, texts: DataFrame, sets: DataFrame, k: int, threshold: Threshold, work: Scratch) -> DataFrame:
+    """(fp, component_id) of all sets that are not empty; every doc_id has one set."""
     classes = work.save(sets.where("n > 0 and doc_id is not null").groupBy("fp").agg(F.min("doc_id").alias("rep")), "classes")
     parts = max(4, min(12, (int(spark.conf.get("spark.sql.shuffle.partitions")) * 2 - 1).bit_length()))
     token, df = common_grams(texts, k, work, parts)
 
     named = texts.where(F.col("doc_id").isNotNull())
-    # The bitmap keeps most copies of a set out; a copy that slips in only links with its own set again.
-    chosen = bloom_of(classes.select("rep"))
-    entries = named.mapInArrow(_prefix_batches(k, threshold, token, df, chosen), "token long, doc_id long, n int, pos int, common boolean")
+    # A copy of a set that the bitmap lets in only links with its own set again.
+    some, chosen = only_of(named, classes.select("rep"))
+    entries = some.mapInArrow(_prefix_batches(k, threshold, token, df, chosen), "token long, doc_id long, n int, pos int, common boolean")
     entries = work.save(entries, "entries")
     rare = entries.where("not common")
     every = Window.partitionBy("token")
@@ -310,37 +372,86 @@ def ngram_components(spark: SparkSession, docs: DataFrame, k: int = 3, num: int
     known = blocks.join(roots.withColumnRenamed("id", "doc_id"), "doc_id", "left").withColumn("root", F.coalesce("root", "doc_id")).drop("p", "p_n", "p_pos")
     mixed = known.groupBy("token").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("token")
     open_rows = work.save(known.join(mixed, "token"), "open")
-    other = open_rows.select("token", F.col("doc_id").alias("b"), F.col("n").alias("m"), F.col("pos").alias("qos"), F.col("root").alias("other"))
-    second = open_rows.join(other, "token").where((F.col("doc_id") > F.col("b")) & (F.col("root") != F.col("other")) & _allowed(threshold, "n", "pos", "m", "qos"))
-    second = second.select(F.col("doc_id").alias("a"), "b").distinct()
     tested = first.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
-    second = work.save(second.join(tested, ["a", "b"], "left_anti"), "pairs-2")
-    work.free("blocks", "open")
+    second = work.save(_pairs_of(open_rows, threshold, work).join(tested, ["a", "b"], "left_anti"), "pairs-2")
+    work.free("blocks", "open", "dealt")
     if second.take(1):
         more = work.save(_verify(named, second, k, threshold), "links-2")
         if more.take(1):
             roots = work.save(connected_components(links.unionByName(more), work, "cc2"), "roots-2")
     named = work.save(classes.join(roots, classes["rep"] == roots["id"], "left").select("fp", F.coalesce("root", "rep").alias("component_id")), "named")
-    work.free("pairs-1", "pairs-2", "links-1", "links-2")
-    found = sets.join(named, "fp", "left")
-    return found.select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
+    work.keep_only("sets", "own", "numbered", "named")
+    return named
+
+
+def _grouped(spark: SparkSession, texts: DataFrame, sets: DataFrame, k: int, threshold: Threshold, work: Scratch) -> DataFrame:
+    """(doc_id, n, component_id) of every row, where each doc_id has one set."""
+    named = _roots(spark, texts, sets, k, threshold, work)
+    return sets.join(named, "fp", "left").select("doc_id", "n", F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
+
+
+def _ids_with_two_sets(sets: DataFrame) -> bool:
+    return bool(sets.where("doc_id is not null").groupBy("doc_id").agg((F.min("fp") != F.max("fp")).alias("two")).where("two").take(1))
+
+
+def _numbered(rows: DataFrame, work: Scratch) -> DataFrame:
+    """Rows with a number of their own in ``__row``, written so that it stays."""
+    return work.save(rows.withColumn("__row", F.monotonically_increasing_id()), "numbered")
+
+
+def ngram_components(spark: SparkSession, docs: DataFrame, k: int = 3, num: int = 90, den: int = 100) -> DataFrame:
+    """(doc_id, n_shingles, component_id), a row for each row of ``docs``.
+
+    Rows that share an id and differ in their sets are documents of their own.
+    """
+    threshold, work = Threshold(num, den), Scratch(spark, "ngram-join")
+    texts = _texts(docs)
+    sets = _set_sizes(texts, k, work, "sets")
+    if not _ids_with_two_sets(sets):
+        return _grouped(spark, texts, sets, k, threshold, work).withColumnRenamed("n", "n_shingles")
+    rows = _numbered(texts.where("doc_id is not null"), work)
+    own = rows.select(F.col("__row").alias("doc_id"), "text")
+    groups = work.save(_grouped(spark, own, _set_sizes(own, k, work, "own"), k, threshold, work).withColumnRenamed("component_id", "root"), "grouped")
+    found = groups.withColumnRenamed("doc_id", "__row").join(rows.select("__row", "doc_id"), "__row")
+    least = found.groupBy("root").agg(F.min("doc_id").alias("least"))
+    component = F.when(F.col("n") > 0, F.col("least")).otherwise(F.col("doc_id"))
+    unnamed = sets.where("doc_id is null").select("doc_id", F.col("n").alias("n_shingles"), F.lit(None).cast("long").alias("component_id"))
+    return found.join(least, "root").select("doc_id", F.col("n").alias("n_shingles"), component.alias("component_id")).unionByName(unnamed)
 
 
 def _verify(texts: DataFrame, pairs: DataFrame, k: int, threshold: Threshold) -> DataFrame:
     """The pairs whose whole sets meet the threshold."""
-    sets = texts.mapInArrow(_needed_sets(k, bloom_of(pairs.select(F.explode(F.array("a", "b")).alias("id")))), "id long, grams binary")
+    some, bloom = only_of(texts, pairs.select(F.explode(F.array("a", "b")).alias("id")))
+    sets = some.mapInArrow(_needed_sets(k, bloom), "id long, grams binary")
     left = pairs.join(sets.select(F.col("id").alias("a"), F.col("grams").alias("grams_a")), "a")
     both = left.join(sets.select(F.col("id").alias("b"), F.col("grams").alias("grams_b")), "b")
     return both.select("a", "b", "grams_a", "grams_b").mapInArrow(_link_batches(threshold), "a long, b long")
 
 
 def one_of_each_group(spark: SparkSession, docs: DataFrame, k: int = 5, num: int = 80, den: int = 100) -> DataFrame:
-    """The rows of ``docs``, all columns, with the smallest doc_id of each group of near copies.
+    """One row of ``docs``, all columns, of each group of near copies: one with the smallest doc_id.
 
-    Repeated ids leave one row. Rows without an id are in no group and stay.
+    A group's rows of that id with equal sets leave the one that is first by a hash of all
+    columns. Rows that share an id but differ in their sets are documents of their own. Rows
+    without an id are in no group and stay.
     """
-    groups = ngram_components(spark, docs, k, num, den)
-    kept = groups.where(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias("__kept")).distinct()
+    threshold, work = Threshold(num, den), Scratch(spark, "near-copies")
+    texts = _texts(docs)
+    sets = _set_sizes(texts, k, work, "sets")
+    whole = docs.where(docs["doc_id"].isNull())
+    if _ids_with_two_sets(sets):
+        rows = _numbered(docs.where(docs["doc_id"].isNotNull()), work)
+        own = rows.select(F.col("__row").alias("doc_id"), F.col("text").cast("string").alias("text"))
+        groups = _grouped(spark, own, _set_sizes(own, k, work, "own"), k, threshold, work).withColumnRenamed("doc_id", "__row")
+        first = F.min(F.struct(F.col("doc_id").cast("long").alias("id"), F.col("__row").alias("row")))
+        kept = groups.join(rows.select("__row", "doc_id"), "__row").groupBy("component_id").agg(first.alias("first")).select(F.col("first.row").alias("__kept"))
+        return rows.join(kept, rows["__row"] == kept["__kept"], "left_semi").drop("__row").unionByName(whole)
+    groups = _grouped(spark, texts, sets, k, threshold, work)
+    kept = groups.where(F.col("doc_id") == F.col("component_id")).groupBy(F.col("doc_id").alias("__kept")).agg(F.count(F.lit(1)).alias("times"))
+    kept = work.save(kept, "kept")
     named = docs.where(docs["doc_id"].isNotNull())
-    stay = named.join(kept, named["doc_id"] == F.col("__kept"), "left_semi").dropDuplicates(["doc_id"])
-    return stay.unionByName(docs.where(docs["doc_id"].isNull()))
+    stay = named.join(kept, named["doc_id"] == kept["__kept"], "left_semi")
+    if kept.where("times > 1").take(1):
+        order = F.xxhash64(*[f.name for f in docs.schema.fields if not isinstance(f.dataType, MapType)])
+        stay = stay.withColumn("__nth", F.row_number().over(Window.partitionBy("doc_id").orderBy(order))).where("__nth = 1").drop("__nth")
+    return stay.unionByName(whole)

@@ -15,9 +15,9 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, keep: Column
     """(doc_id, text, y) of at most ``bound`` labelled documents, the first by hash of the id.
 
     ``keep`` is a condition on doc_id. Null labels and null ids are left out; of several
-    labels of one document the larger counts.
+    labels of one document the larger counts, of several texts of one id the least.
     """
     wanted = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(label).cast("int").alias("y")).where(F.col("doc_id").isNotNull() & F.col("y").isNotNull() & keep)
     wanted = wanted.groupBy("doc_id").agg(F.max("y").alias("y")).orderBy(F.xxhash64("doc_id", F.lit(29)), "doc_id").limit(bound)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    return texts.join(F.broadcast(wanted), "doc_id")
+    return texts.join(F.broadcast(wanted), "doc_id").groupBy("doc_id", "y").agg(F.min("text").alias("text")).select("doc_id", "text", "y")

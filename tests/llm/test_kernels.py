@@ -169,18 +169,29 @@ def test_graph_recall_and_storage():
     assert one.search(x[:3])[0].tolist() == [[0], [0], [0]]
 
 
-def test_differencing_is_tight_and_keeps_items_apart():
+def plain_differencing(sizes, width):
+    """Sums only: the two tuples of largest spread are added, one of them reversed."""
+    held = [sorted([s, *[0] * (width - 1)], reverse=True) for s in sizes]
+    while len(held) > 1:
+        held.sort(key=lambda t: t[-1] - t[0])
+        joined = [x + y for x, y in zip(held[0], reversed(held[1]), strict=True)]
+        held = [*held[2:], sorted(joined, reverse=True)]
+    return held[0]
+
+
+def test_differencing_is_tight_and_equals_the_plain_form():
     rng = random.Random(1)
     items = [rng.randrange(1, 10_000) for _ in range(400)]
-    spots = sharding.difference([[s, 0, 0, 0] for s in items])
-    sums = [0] * 4
-    for s, p in zip(items, spots, strict=True):
-        assert sorted(p) == [0, 1, 2, 3]
-        sums[p[0]] += s
-    assert max(sums) - min(sums) <= 5
-    four = sharding.difference([[8, 0], [7, 0], [6, 0], [5, 0], [4, 0]])
-    assert sorted(sum(s for s, p in zip((8, 7, 6, 5, 4), four, strict=True) if p[0] == k) for k in (0, 1)) == [14, 16]
-    assert sharding.difference([]) == []
+    parts = sharding.difference(items, 4)
+    sums = np.bincount(parts, items, 4)
+    assert sums.max() - sums.min() <= 5
+    four = sharding.difference([8, 7, 6, 5, 4], 2)
+    assert sorted(np.bincount(four, [8, 7, 6, 5, 4], 2)) == [14, 16]
+    assert len(sharding.difference([], 3)) == 0 and sharding.difference([5], 3).tolist() == [0] and sharding.difference([5, 5], 1).tolist() == [0, 0]
+    for _ in range(20):
+        some = rng.sample(range(1, 100_000), 30)  # distinct sizes and spreads: no ties to break
+        parts = sharding.difference(some, 5)
+        assert sorted(np.bincount(parts, some, 5), reverse=True) == plain_differencing(some, 5)
 
 
 def test_packed_integers():

@@ -184,6 +184,23 @@ def test_op8(llm, small, docs):
     assert max(sums.values()) - min(sums.values()) <= max(200, (len((largest[0] or "").encode()) + 1) * largest[1] - sum(sums.values()) // 8)
 
 
+def test_op8_over_several_levels(llm):
+    """Small buckets and a small driver share make three levels; a third of the rows repeat one row."""
+    rng = np.random.default_rng(4)
+    rows = [(i, "x" * int(n)) for i, n in enumerate(rng.integers(1, 200, 3000))] + [(7, "the same row")] * 1500 + [(None, None)] * 3
+    docs = llm.createDataFrame(rows, "doc_id long, text string")
+    got = sharding.shard_documents(llm, docs, 8, bundles=4, bucket_groups=16, driver_items=16, lot_rows=100).collect()
+    assert collections.Counter(r["doc_id"] for r in got) == collections.Counter(r[0] for r in rows)
+    slots, sums, place = collections.defaultdict(list), collections.Counter(), {}
+    for r in got:
+        slots[r["shard"]].append(r["slot"])
+        sums[r["shard"]] += r["size"]
+        assert place.setdefault(r["grp"], r["shard"]) == r["shard"]
+    assert all(sorted(s) == list(range(len(s))) for s in slots.values())
+    largest = max(sum(len(t or "") + 1 for _, t in rows if t == x) for x in {t for _, t in rows})
+    assert max(sums.values()) - min(sums.values()) <= largest
+
+
 def targets(sizes):
     order = sorted(sizes, key=lambda s: (s is None, s or ""))
     weight = {s: (5, 2, 1)[i % 3] for i, s in enumerate(order)}
@@ -321,6 +338,71 @@ def test_texts_without_letters_are_undetermined(llm, odd):
     assert {k for k, r in found.items() if r["lang_pred"] == "und"} == {1, 2, 3, 11}
 
 
+def test_rows_of_one_id_with_different_texts_stay(llm):
+    base = " ".join(f"w{i}" for i in range(40))
+    rows = [(1, "alpha beta gamma delta epsilon", "a"), (1, "one two three four five six", "b"), (1, "one two three four five six", "b"), (5, base, "c"), (5, "quite another text that has no copy", "d"), (9, base + " end", "e"), (None, base, "f")]
+    docs = llm.createDataFrame(rows, "doc_id long, text string, __kept string")
+    kept = sorted((r["doc_id"] or 0, r["text"]) for r in ngram_join.one_of_each_group(llm, docs).collect())
+    assert kept == sorted([(1, rows[0][1]), (1, rows[1][1]), (5, base), (5, rows[4][1]), (0, base)])
+    found = collections.Counter((r["doc_id"], r["component_id"]) for r in ngram_join.ngram_components(llm, docs.select("doc_id", "text"), 5, 80, 100).collect())
+    assert found == {(1, 1): 3, (5, 5): 2, (9, 5): 1, (None, None): 1}
+    same = llm.createDataFrame([(3, "a b c d e f", "x")] * 4 + [(3, "A b c d e f", "y"), (4, "", "z"), (4, None, "z")], "doc_id long, text string, lang string")
+    assert collections.Counter(r["doc_id"] for r in ngram_join.one_of_each_group(llm, same).collect()) == {3: 1, 4: 1}
+
+
+def test_op2_by_joins_and_lots(llm, small, docs, monkeypatch):
+    """Ids joined in place of bitmaps, and blocks cut into lots of three, change nothing."""
+    want = sorted(map(tuple, ngram_join.ngram_components(llm, queries.table(llm, small, "documents")).collect()))
+    monkeypatch.setattr(ngram_join, "BLOCK_LOT", 3)
+    monkeypatch.setattr(ngram_join.only_of, "__defaults__", (1,))
+    assert sorted(map(tuple, ngram_join.ngram_components(llm, queries.table(llm, small, "documents")).collect())) == want
+
+
+def test_expanded_mix_keeps_shards_apart(llm, oracle_dir):
+    docs = queries.table(llm, oracle_dir, "documents").withColumn("taken", F.lit(1))
+    docs = docs.unionByName(docs.limit(3).withColumn("doc_id", F.lit(None).cast("long")))
+    mixed = mixing.mix_sources(llm, docs, 8)
+    rows = mixing.expand_mix(docs, mixed, 8, with_shard=True, task_words=5000).withColumn("p", F.spark_partition_id()).collect()
+    units = collections.Counter((r["doc_id"], s["shard"]) for r in mixed.collect() if r["doc_id"] is not None for s in r["placements"])
+    assert collections.Counter((r["doc_id"], r["mix_shard"]) for r in rows if r["doc_id"] is not None) == units
+    assert sum(r["doc_id"] is None for r in rows) == 3
+    shards_of = collections.defaultdict(set)
+    for r in rows:
+        shards_of[r["p"]].add(r["mix_shard"])
+    assert all(len(s) == 1 for s in shards_of.values()) and len(shards_of) > 8
+    order = [r["doc_id"] for r in rows if r["p"] == rows[0]["p"]]
+    assert order != sorted(order, key=lambda i: i or 0)
+
+
+def test_edge_blocks_are_filled_until_nothing_fits(llm):
+    """Twenty long rows and many short ones in one block of a source: what is left is less than any row that is out."""
+    rows = [(i, "w " * n, "s" if i % 2 else "t") for i, n in enumerate([300] * 20 + list(range(1, 12)))]
+    docs = llm.createDataFrame(rows, "doc_id long, text string, source string")
+    got = mixing.mix_sources(llm, docs, 2).collect()
+    for source in ("s", "t"):
+        mine = [r for r in got if r["source"] == source]
+        left = mine[0]["target"] - sum(r["taken"] for r in mine)
+        fewest = min(r["copies"] for r in mine)
+        assert left >= 0 and all(r["size"] > left for r in mine if r["copies"] == fewest and r["copies"] < 3)
+
+
+def test_samples_hold_one_text_per_id(llm):
+    from snaplane.llm.training import labelled_sample
+
+    docs = llm.createDataFrame([(1, f"t{i}") for i in range(200)] + [(2, None), (3, "x")], "doc_id long, text string")
+    labels = llm.createDataFrame([(1, 0), (1, 1), (2, 1), (3, None), (None, 1)], "doc_id long, toxic int")
+    assert sorted(map(tuple, labelled_sample(docs, labels, "toxic", F.lit(True), 10).collect())) == [(1, "t0", 1), (2, "", 1)]
+
+
+def test_one_class_of_labels(llm, odd):
+    everything = fold(F.col("doc_id"), 5) != 9
+    for value in (0, 1):
+        labels = llm.createDataFrame([(i, value, value) for i, *_ in ODD], "doc_id long, quality int, toxic int")
+        toxic = [r["score"] for r in toxicity.score_toxicity(odd, toxicity.fit_toxicity(odd, labels, everything)).collect()]
+        good = [r["score"] for r in quality.score_quality(odd, quality.fit_quality(odd, labels, everything)).collect()]
+        assert len(toxic) == len(good) == len(ODD) and all(0 <= s <= 1 for s in toxic + good)
+
+
 def test_odd_components(llm, odd):
     found = {r["doc_id"]: r["component_id"] for r in ngram_join.ngram_components(llm, odd).collect()}
     assert found[4] == found[5] == 4 and found[1] == 1 and found[2] == 2 and found[9] == 9
