@@ -38,7 +38,7 @@ def main() -> None:
         return seconds[name]
 
     began = time.perf_counter()
-    buyers, traders, purchases, deep = q.buyers(spark, SF_DIR, N), q.traders(spark, SF_DIR, N), q.purchases(spark, SF_DIR, 16), q.buyers(spark, SF_DIR, N, 48)
+    buyers, traders, purchases, deep = q.buyers(spark, SF_DIR, N), q.traders(spark, SF_DIR, N), q.handoffs(spark, SF_DIR, 16, "purchase"), q.buyers(spark, SF_DIR, N, 48)
     seconds["load_and_plan"] = round(time.perf_counter() - began, 3)
     prop = q.balances(spark, SF_DIR)
     sparse = q.buyers(spark, SF_DIR, N, 45)

@@ -36,8 +36,36 @@ def pagerank(lineup: Lineup, iters: int = 20, damping: float = 0.85, keep_every:
 
 
 def triangles(lineup: Lineup) -> DataFrame:
-    e = lineup.long_edges().select("snap", F.least("src", "dst").alias("a"), F.greatest("src", "dst").alias("b")).distinct()
-    two = e.join(e.select("snap", F.col("a").alias("b"), F.col("b").alias("c")), ["snap", "b"])
-    counts = two.join(e.select("snap", "a", F.col("b").alias("c")), ["snap", "a", "c"]).groupBy("snap").agg(F.count(F.lit(1)).alias("triangles"))
+    """Oriented by degree in each snapshot."""
+    pairs = lineup.long_edges().select("snap", F.least("src", "dst").alias("a"), F.greatest("src", "dst").alias("b")).distinct()
+    degree = pairs.select("snap", F.explode(F.array("a", "b")).alias("v")).groupBy("snap", "v").agg(F.count(F.lit(1)).alias("d"))
+    both = pairs.join(degree.select("snap", F.col("v").alias("a"), F.col("d").alias("da")), ["snap", "a"]).join(degree.select("snap", F.col("v").alias("b"), F.col("d").alias("db")), ["snap", "b"])
+    forward = (F.col("da") < F.col("db")) | ((F.col("da") == F.col("db")) & (F.col("a") < F.col("b")))
+    e = both.select("snap", F.when(forward, F.col("a")).otherwise(F.col("b")).alias("u"), F.when(forward, F.col("b")).otherwise(F.col("a")).alias("w"), F.greatest("da", "db").alias("dw"))
+    two = e.join(e.select("snap", "u", F.col("w").alias("y"), F.col("dw").alias("dy")), ["snap", "u"]).where((F.col("dw") < F.col("dy")) | ((F.col("dw") == F.col("dy")) & (F.col("w") < F.col("y"))))
+    counts = two.select("snap", "w", "y").join(e.select("snap", F.col("u").alias("w"), F.col("w").alias("y")), ["snap", "w", "y"]).groupBy("snap").agg(F.count(F.lit(1)).alias("triangles"))
     every = lineup.edges.sparkSession.range(lineup.plan.n).select(F.col("id").cast("int").alias("snap"))
     return every.join(counts, "snap", "left").fillna(0, ["triangles"])
+
+
+def bfs(lineup: Lineup, sources: DataFrame, hops: int | None = 4) -> DataFrame:
+    """(snap, source, v, dist): one frontier row per snapshot, source and vertex."""
+    work = Scratch(lineup.edges.sparkSession, "keyed-bfs")
+    edges, vertices = _parts(lineup, work)
+    front = seen = work.save(vertices.join(sources, F.col("v") == F.col("source")).select("snap", "source", "v", F.lit(0).alias("dist")), "0")
+    hop = 0
+    while hops is None or hop < hops:
+        hop += 1
+        new = front.select("snap", "source", F.col("v").alias("src")).join(edges, ["snap", "src"]).select("snap", "source", F.col("dst").alias("v")).distinct()
+        front = work.save(new.join(seen.select("snap", "source", "v"), ["snap", "source", "v"], "left_anti").withColumn("dist", F.lit(hop)), str(hop))
+        if not front.take(1):
+            break
+        seen = seen.unionByName(front)
+    return seen
+
+
+def closeness(lineup: Lineup) -> DataFrame:
+    from snaplane.operators.closeness import summarise
+
+    every = lineup.edges.select(F.explode(F.array("src", "dst")).alias("source")).distinct()
+    return summarise(bfs(lineup, every, None).select("snap", F.col("source").alias("s"), "dist"))

@@ -9,7 +9,8 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from snaplane.plans.lanegraph import Lineup
+from snaplane.operators.triangles import orient
+from snaplane.plans.lanegraph import LaneGraph, Lineup
 from snaplane.session import Scratch
 
 
@@ -39,9 +40,11 @@ def pagerank(edges: DataFrame, iters: int = 20, damping: float = 0.85, keep_ever
 
 
 def triangles(edges: DataFrame) -> DataFrame:
-    e = edges.select(F.least("src", "dst").alias("a"), F.greatest("src", "dst").alias("b")).distinct()
-    two = e.join(e.select(F.col("a").alias("b"), F.col("b").alias("c")), "b")
-    return two.join(e.select("a", F.col("b").alias("c")), ["a", "c"]).agg(F.count(F.lit(1)).alias("triangles"))
+    """Oriented from lower to higher degree, as the aligned count is."""
+    pairs = edges.select(F.least("src", "dst").alias("a"), F.greatest("src", "dst").alias("b"), F.lit(0).alias("born")).distinct()
+    e = orient(pairs).select("u", "w", "dw")
+    two = e.join(e.select("u", F.col("w").alias("y"), F.col("dw").alias("dy")), "u").where((F.col("dw") < F.col("dy")) | ((F.col("dw") == F.col("dy")) & (F.col("w") < F.col("y"))))
+    return two.select("w", "y").join(e.select(F.col("u").alias("w"), F.col("w").alias("y")), ["w", "y"]).agg(F.count(F.lit(1)).alias("triangles"))
 
 
 def bfs(edges: DataFrame, sources: DataFrame, hops: int | None = 4) -> DataFrame:
@@ -78,3 +81,8 @@ def run(lineup: Lineup, algorithm: Callable[[DataFrame], DataFrame], threads: in
     else:
         parts = [one(s) for s in range(lineup.plan.n)]
     return reduce(DataFrame.unionByName, parts)
+
+
+def run_lanes(lineup: Lineup, algorithm: Callable[[LaneGraph], DataFrame]) -> DataFrame:
+    """``algorithm`` over cohorts of one lane: searches and components by their ordinary, single-lane kernels."""
+    return reduce(DataFrame.unionByName, [algorithm(lineup.cohort(s, 1)) for s in range(lineup.plan.n)])

@@ -43,7 +43,7 @@ def _six(lineup: Lineup, deep: Lineup, small: Lineup) -> dict[str, tuple[Lineup,
 
 
 def _graphs(spark: SparkSession, sf: str, n: int, base: float = 0.8) -> tuple[Lineup, Lineup, Lineup]:
-    return q.buyers(spark, sf, n, None, base), q.buyers(spark, sf, n, 48, base), q.purchases(spark, sf, n)
+    return q.buyers(spark, sf, n, None, base), q.buyers(spark, sf, n, 48, base), q.handoffs(spark, sf, n, "purchase")
 
 
 def width_sweep(spark: SparkSession, sf: str, n: int = 16, widths: tuple[int, ...] = (1, 4, 16)) -> DataFrame:

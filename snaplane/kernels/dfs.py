@@ -14,7 +14,13 @@ class Search:
     visits: list[tuple[int, int, int, int, int | None]] = field(default_factory=list)
     bytes: int = 0
     pops: int = 0
+    pop_lanes: int = 0
     reads: int = 0
+    alone: int = 0
+
+
+#: How often the search looks whether only one lane is left.
+LOOK_EVERY = 64
 
 
 def lane_list(mask: int) -> list[int]:
@@ -33,14 +39,23 @@ def search(near: dict[int, list[tuple[int, int]]], source: int, lanes: int, widt
     visited: dict[int, int] = {}
     ordinal = [0] * width
     if single and lanes and not lanes & (lanes - 1):
-        return _plain(near, source, lanes, most_depth)
+        return _plain(near, lanes, most_depth, out, [(source, 0, -1)], set(), 0)
     held.push(source, 0, -1, lanes)
     while True:
+        if single and stack == "shared" and out.pops % LOOK_EVERY == LOOK_EVERY - 1:
+            left = 0
+            for entry in held.entries:
+                left |= entry[3]
+            if left and not left & (left - 1):
+                out.bytes = held.nbytes()
+                seen = {v for v, owners in visited.items() if owners & left}
+                return _plain(near, left, most_depth, out, [(v, depth, parent) for v, depth, parent, _ in held.entries], seen, ordinal[left.bit_length() - 1])
         got = held.pop(lanes)
         if got is None:
             break
         out.pops += 1
         v, depth, parent, mine = got
+        out.pop_lanes += mine.bit_count()
         new = mine & ~visited.get(v, 0)
         if not new:
             continue
@@ -59,17 +74,19 @@ def search(near: dict[int, list[tuple[int, int]]], source: int, lanes: int, widt
     return out
 
 
-def _plain(near: dict[int, list[tuple[int, int]]], source: int, lanes: int, most_depth: int) -> Search:
-    """The ordinary search, when one lane is left."""
-    out, lane, seen = Search(), lanes.bit_length() - 1, set()
-    held = [(source, 0, -1)]
+def _plain(near: dict[int, list[tuple[int, int]]], lanes: int, most_depth: int, out: Search, held: list[tuple[int, int, int]], seen: set[int], ordinal: int) -> Search:
+    """The ordinary search, from where one lane is left."""
+    lane = lanes.bit_length() - 1
     while held:
         v, depth, parent = held.pop()
         out.pops += 1
+        out.pop_lanes += 1
+        out.alone += 1
         if v in seen:
             continue
         seen.add(v)
-        out.visits.append((lane, v, len(seen) - 1, depth, parent if parent >= 0 else None))
+        out.visits.append((lane, v, ordinal, depth, parent if parent >= 0 else None))
+        ordinal += 1
         if depth < most_depth:
             edges = near.get(v, ())
             out.reads += len(edges)

@@ -18,8 +18,10 @@ from snaplane.plans.results import over_cohorts
 from snaplane.plans.snapshots import hash_order
 from snaplane.session import Scratch
 
-#: Published practice of direction-optimising search: leave push when the frontier's edges exceed the unseen side's over ALPHA, return when the frontier is smaller than V over BETA.
-ALPHA, BETA = 14, 24
+#: When a level pulls: when the frontier's edges exceed the unseen side's over ALPHA; back to pushing when the frontier is
+#: smaller than V over BETA. The usual ALPHA of 14 counts on a pull that stops at the first hit; a join reads all in-edges,
+#: so here a pull pays only where less is unseen than the frontier holds, and the state then has most pairs anyway.
+ALPHA, BETA = 1, 24
 
 
 def pick_sources(lineup: Lineup, k: int = 40, seed: str = "bfs") -> DataFrame:
@@ -61,13 +63,20 @@ def statistics(state: DataFrame, degrees: DataFrame, graph: LaneGraph, totals: l
     joined = state.join(degrees, "v", "left")
     w = range(graph.width)
     row = joined.agg(
-        *[F.sum(F.when(lanes.has(F.col("front"), i), F.coalesce(f"d{i}", F.lit(0))).otherwise(0)).alias(f"f{i}") for i in w],
+        *[F.sum(F.when(lanes.has(F.col("front"), i), F.coalesce(F.col("d")[i], F.lit(0))).otherwise(0)).alias(f"f{i}") for i in w],
         *[F.count_if(lanes.has(F.col("front"), i)).alias(f"n{i}") for i in w],
-        *[F.sum(F.when(lanes.has(F.col("seen"), i), F.coalesce(f"d{i}", F.lit(0))).otherwise(0)).alias(f"s{i}") for i in w],
+        *[F.sum(F.when(lanes.has(F.col("seen"), i), F.coalesce(F.col("d")[i], F.lit(0))).otherwise(0)).alias(f"s{i}") for i in w],
     ).first()
     return {"front_edges": [row[f"f{i}"] or 0 for i in w], "front": [row[f"n{i}"] or 0 for i in w], "unseen_edges": [totals[i] * n_sources - (row[f"s{i}"] or 0) for i in w]}
 
 
+def joint_statistics(state: DataFrame, degrees: DataFrame, total: int, n_sources: int) -> dict[str, int]:
+    """The same for all lanes together, a vertex's out-edges in any lane counting for each: three sums for any width."""
+    row = state.join(degrees, "v", "left").select("front", "seen", F.coalesce("d", F.lit(0)).alias("d"))
+    row = row.agg(F.sum(F.bit_count("front") * F.col("d")).alias("f"), F.sum(F.bit_count("front")).alias("n"), F.sum(F.bit_count("seen") * F.col("d")).alias("s")).first()
+    return {"front_edges": row["f"] or 0, "front": row["n"] or 0, "unseen_edges": total * n_sources - (row["s"] or 0)}
+
+
 def decide(pushing: bool, front_edges: int, unseen_edges: int, front: int, vertices: int) -> bool:
     """Whether the next level pushes."""
     if pushing:
@@ -88,18 +97,25 @@ def levels(graph: LaneGraph, sources: DataFrame, hops: int | None = 4, direction
     adaptive = direction in ("per_lane", "cohort")
     pushing = [direction != "pull"] * graph.width
     if adaptive:
-        degrees = work.save(edges.groupBy(F.col("src").alias("v")).agg(*[F.count_if(lanes.has(F.col("mask"), i)).alias(f"d{i}") for i in range(graph.width)]), "degrees")
-        totals = list(edges.agg(*[F.count_if(lanes.has(F.col("mask"), i)) for i in range(graph.width)]).first())
-        sizes = list(vertices.agg(*[F.count_if(lanes.has(F.col("mask"), i)) for i in range(graph.width)]).first())
-        n_sources = sources.count()
+        w, n_sources = range(graph.width), sources.count()
+        out = edges.groupBy(F.col("src").alias("v"))
+        if direction == "per_lane":
+            degrees = work.save(out.agg(F.array(*[F.count_if(lanes.has(F.col("mask"), i)) for i in w]).alias("d")), "degrees")
+            totals = list(edges.agg(*[F.count_if(lanes.has(F.col("mask"), i)) for i in w]).first())
+            sizes = list(vertices.agg(*[F.count_if(lanes.has(F.col("mask"), i)) for i in w]).first())
+        else:
+            degrees = work.save(out.agg(F.count(F.lit(1)).alias("d")), "degrees")
+            total = vertices.join(degrees, "v").agg(F.sum(F.bit_count("mask") * F.col("d"))).first()[0] or 0
+            size = vertices.agg(F.sum(F.bit_count("mask"))).first()[0] or 0
     hop = 0
     while hops is None or hop < hops:
         if adaptive:
-            s = statistics(state, degrees, graph, totals, n_sources)
             if direction == "per_lane":
-                pushing = [decide(pushing[i], s["front_edges"][i], s["unseen_edges"][i], s["front"][i], sizes[i] * n_sources) for i in range(graph.width)]
+                s = statistics(state, degrees, graph, totals, n_sources)
+                pushing = [decide(pushing[i], s["front_edges"][i], s["unseen_edges"][i], s["front"][i], sizes[i] * n_sources) for i in w]
             else:
-                pushing = [decide(pushing[0], sum(s["front_edges"]), sum(s["unseen_edges"]), sum(s["front"]), sum(sizes) * n_sources)] * graph.width
+                s = joint_statistics(state, degrees, total, n_sources)
+                pushing = [decide(pushing[0], s["front_edges"], s["unseen_edges"], s["front"], size * n_sources)] * graph.width
         push_lanes = reduce(lambda m, i: m | lanes.bit(i), [i for i in range(graph.width) if pushing[i]], 0)
         pull_lanes = reduce(lambda m, i: m | lanes.bit(i), [i for i in range(graph.width) if not pushing[i]], 0)
         parts = ([_push(state, edges, push_lanes)] if push_lanes else []) + ([_pull(state, edges, vertices, sources, pull_lanes)] if pull_lanes else [])

@@ -18,7 +18,7 @@ from snaplane.session import Scratch
 
 BALL_EDGES = 20_000_000
 VISITS = "snap int, source long, v long, ord long, depth int, parent long"
-COST = "source long, stack string, visits long, pops long, reads long, bytes long"
+COST = "source long, stack string, visits long, pops long, pop_lanes long, reads long, bytes long"
 
 
 def _walk(graph_first: int, width: int, most_depth: int, stack: str, single: bool, cost: bool):
@@ -36,7 +36,7 @@ def _walk(graph_first: int, width: int, most_depth: int, stack: str, single: boo
             edges.sort()
         found = search(near, source, alive, width, most_depth, stack, single)
         if cost:
-            return pa.Table.from_pylist([{"source": source, "stack": stack, "visits": len(found.visits), "pops": found.pops, "reads": found.reads, "bytes": found.bytes}], pa.schema([("source", pa.int64()), ("stack", pa.string()), ("visits", pa.int64()), ("pops", pa.int64()), ("reads", pa.int64()), ("bytes", pa.int64())]))
+            return pa.Table.from_pylist([{"source": source, "stack": stack, "visits": len(found.visits), "pops": found.pops, "pop_lanes": found.pop_lanes, "reads": found.reads, "bytes": found.bytes}], pa.schema([("source", pa.int64()), ("stack", pa.string()), ("visits", pa.int64()), ("pops", pa.int64()), ("pop_lanes", pa.int64()), ("reads", pa.int64()), ("bytes", pa.int64())]))
         lanes, v, order, depth, parent = zip(*found.visits, strict=True) if found.visits else ((),) * 5
         return pa.Table.from_arrays(
             [pa.array([graph_first + i for i in lanes], pa.int32()), pa.array([source] * len(v), pa.int64()), pa.array(v, pa.int64()), pa.array(order, pa.int64()), pa.array(depth, pa.int32()), pa.array(parent, pa.int64())],
@@ -64,7 +64,7 @@ def lanes(graph: LaneGraph, sources: DataFrame, most_depth: int = 10, stack: str
 
 
 def cost(graph: LaneGraph, sources: DataFrame, most_depth: int = 10, guard: int = BALL_EDGES) -> DataFrame:
-    """(source, stack, visits, pops, reads, bytes) of the shared stack and of private stacks."""
+    """(source, stack, visits, pops, pop_lanes, reads, bytes) of the shared stack and of private stacks."""
     ball = _balls(graph, sources, most_depth, guard)
     parts = [ball.groupBy("source").applyInArrow(_walk(graph.first, graph.width, most_depth, s, False, True), COST) for s in ("shared", "private")]
     return parts[0].unionByName(parts[1])

@@ -1,10 +1,15 @@
-"""PageRank by pulling, for all lanes of a cohort at once: one join and one fold per round."""
+"""PageRank by pulling, for all lanes of a cohort at once: one join and one fold per round.
+
+Up to COLUMN_LANES lanes are columns of generated code. More lanes are one vector a vertex, and
+the vectors sent along edges are added up in Arrow tasks, so that 64 or 256 lanes share a pass.
+"""
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from snaplane.kernels.lane_fold import sum_vectors
 from snaplane.plans.lanegraph import LaneGraph, Lineup
 from snaplane.plans.results import over_cohorts, to_long
 from snaplane.session import Scratch
@@ -82,6 +87,67 @@ def lanes(graph: LaneGraph, iters: int = 20, damping: float = 0.85, dangling: st
     return state, rounds
 
 
-def run(lineup: Lineup, iters: int = 20, damping: float = 0.85, dangling: str = "drop", tol: float | None = None, start: DataFrame | None = None, width: int = COLUMN_LANES) -> DataFrame:
-    """(snap, v, rank). Sums of more lane columns than COLUMN_LANES outgrow what the JVM compiles, so cohorts are narrow."""
-    return over_cohorts(lineup, lambda g: to_long(lanes(g, iters, damping, dangling, tol, start)[0], g, "x", "rank"), width)
+def lane_totals(rows: DataFrame, width: int) -> list[float]:
+    """Sums of a vector column ``x`` by lane."""
+    found = {r["i"]: r["s"] for r in rows.select(F.posexplode("x").alias("i", "value")).groupBy("i").agg(F.sum("value").alias("s")).collect()}
+    return [found.get(i) or 0.0 for i in range(width)]
+
+
+def vectors(graph: LaneGraph, iters: int = 20, damping: float = 0.85, dangling: str = "drop", tol: float | None = None, start: DataFrame | None = None) -> tuple[DataFrame, list[int]]:
+    """As ``lanes``, with ranks in one array ``x`` a vertex."""
+    w, work = range(graph.width), Scratch(graph.edges.sparkSession, "pagerank")
+    ones = graph.edges.select(F.col("src").alias("v"), F.array_repeat(F.lit(1.0), graph.width).alias("x"), graph.encoding)
+    degrees = sum_vectors(ones, graph.width, graph.encoding, graph.first).withColumnRenamed("x", "d")
+    state = graph.vertices.select("v", graph.encoding).join(degrees, "v", "left")
+    if start is not None:
+        state = state.join(start.select("v", F.lit(True).alias("chosen")).distinct(), "v", "left")
+    chosen = F.lit(True) if start is None else F.coalesce("chosen", F.lit(False))
+    lane = F.transform(F.sequence(F.lit(0), F.lit(graph.width - 1)), lambda i: F.when(_owned(graph, i) & chosen, F.lit(1.0)).otherwise(0.0))
+    state = work.save(state.select("v", graph.encoding, F.coalesce("d", F.array_repeat(F.lit(0.0), graph.width)).alias("d"), lane.alias("x")), "marks")
+    totals = F.array(*[F.lit(max(1.0, t)) for t in lane_totals(state, graph.width)])
+    state = work.save(state.withColumn("x", F.zip_with("x", totals, lambda x, t: x / t)).withColumn("b", F.col("x")), "state-0")
+    edges = work.save(graph.edges.select("src", F.col("dst").alias("v"), graph.encoding), "edges")
+    work.free("marks")
+    live, rounds = set(w), [0] * graph.width
+    for r in range(1, iters + 1):
+        if not live:
+            break
+        loose = [0.0] * graph.width
+        if dangling == "spread":
+            loose = lane_totals(state.select(F.zip_with("x", "d", lambda x, d: F.when(d == 0, x).otherwise(0.0)).alias("x")), graph.width)
+        sent = state.select(F.col("v").alias("src"), F.zip_with("x", "d", lambda x, d: F.when(d > 0, x / d).otherwise(0.0)).alias("x"))
+        pulled = sum_vectors(edges.join(sent, "src").select("v", "x", graph.encoding), graph.width, graph.encoding, graph.first).withColumnRenamed("x", "m")
+        base, going = F.array(*[F.lit(1 - damping + damping * x) for x in loose]), F.array(*[F.lit(i in live) for i in w])
+        joined = state.join(pulled, "v", "left").withColumn("m", F.coalesce("m", F.array_repeat(F.lit(0.0), graph.width)))
+        new = F.transform("x", lambda x, i: F.when(~going[i], x).when(_owned(graph, i), F.col("b")[i] * base[i] + damping * F.col("m")[i]).otherwise(0.0))
+        state = work.save(joined.select("v", graph.encoding, "d", "b", new.alias("x"), F.col("x").alias("old")), f"state-{r}")
+        for i in live:
+            rounds[i] = r
+        if tol is not None:
+            change = lane_totals(state.select(F.zip_with("x", "old", lambda x, y: F.abs(x - y)).alias("x")), graph.width)
+            live -= {i for i in live if change[i] < tol}
+        state = state.drop("old")
+        work.free(f"state-{r - 1}")
+    return state, rounds
+
+
+def _owned(graph: LaneGraph, lane: Column) -> Column:
+    if graph.encoding == "born":
+        return F.col("born") <= lane + graph.first
+    return F.getbit("mask", lane) == 1
+
+
+def _vector_rows(graph: LaneGraph, state: DataFrame) -> DataFrame:
+    rows = state.select("v", graph.encoding, F.posexplode("x").alias("lane", "rank")).where(_owned(graph, F.col("lane")))
+    return rows.select((F.col("lane") + graph.first).alias("snap"), "v", "rank")
+
+
+def run(lineup: Lineup, iters: int = 20, damping: float = 0.85, dangling: str = "drop", tol: float | None = None, start: DataFrame | None = None, width: int = 64, layout: str = "auto") -> DataFrame:
+    """(snap, v, rank). ``layout``: columns, vectors, or by the cohort's width."""
+
+    def one(graph: LaneGraph) -> DataFrame:
+        if layout == "columns" or (layout == "auto" and graph.width <= COLUMN_LANES):
+            return to_long(lanes(graph, iters, damping, dangling, tol, start)[0], graph, "x", "rank")
+        return _vector_rows(graph, vectors(graph, iters, damping, dangling, tol, start)[0])
+
+    return over_cohorts(lineup, one, width)

@@ -1,11 +1,18 @@
-"""Strongly connected components: a serial kernel per lane, or classes by reach for all lanes at once."""
+"""Strongly connected components: all lanes of a cohort in lockstep, each lane by itself, or classes by reach.
+
+Lockstep takes one task a cohort, the kernel per lane one task a lane; both need the edges to
+fit that task and raise an error beyond KERNEL_EDGES. Classes by reach have no such bound.
+"""
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from snaplane.functions import lanes as lane_functions
+from snaplane.kernels.lockstep_scc import Lockstep
 from snaplane.kernels.tarjan import tarjan_table
 from snaplane.plans.lanegraph import LaneGraph, Lineup
 from snaplane.plans.results import over_cohorts, to_long
@@ -14,8 +21,43 @@ from snaplane.session import Scratch
 KERNEL_EDGES = 5_000_000
 
 
+STEPS = "first int, entered long, entered_lanes long, read long, read_lanes long, alone long, mean_lanes double"
+
+
+def _lockstep(first: int, width: int, single: bool, cost: bool):
+    def run(table: pa.Table) -> pa.Table:
+        work = Lockstep(*(table.column(c).to_numpy() for c in ("src", "dst", "mask")), width, single)
+        label = work.run()
+        if cost:
+            s = work.steps
+            return pa.table({"first": pa.array([first], pa.int32()), **{k: pa.array([getattr(s, k)], pa.int64()) for k in ("entered", "entered_lanes", "read", "read_lanes", "alone")}, "mean_lanes": [s.mean_lanes()]})
+        v, lane = np.nonzero(label >= 0)
+        return pa.table({"snap": pa.array(lane + first, pa.int32()), "v": work.ids[v], "component": work.ids[label[v, lane]]})
+
+    return run
+
+
+def _guarded(graph: LaneGraph) -> DataFrame:
+    edges = graph.masked(graph.edges).select("src", "dst", "mask")
+    count = edges.count()
+    if count > KERNEL_EDGES:
+        raise ValueError(f"{count} edges do not fit a task; use the method 'reach'")
+    return edges
+
+
+def by_lockstep(graph: LaneGraph, single: bool = True) -> DataFrame:
+    """All lanes in one numbering; lanes at the same vertex share its steps."""
+    return _guarded(graph).groupBy().applyInArrow(_lockstep(graph.first, graph.width, single, False), "snap int, v long, component long")
+
+
+def steps(lineup: Lineup, width: int = 64, single: bool = False) -> DataFrame:
+    """Divergence: steps of each cohort, and how many lanes shared one."""
+    return over_cohorts(lineup, lambda g: _guarded(g).groupBy().applyInArrow(_lockstep(g.first, g.width, single, True), STEPS), width)
+
+
 def by_tarjan(graph: LaneGraph) -> DataFrame:
-    """Each lane's edges in one task; for cohorts whose lanes fit a task."""
+    """Side by side: each lane's edges in one task, nothing shared."""
+    _guarded(graph)
     rows = lane_functions.explode_lanes(graph.masked(graph.edges).select("src", "dst", "mask"), "mask", graph.width, "snap", graph.first)
     return rows.groupBy("snap").applyInArrow(tarjan_table, "snap int, v long, component long")
 
@@ -68,12 +110,13 @@ def _alive(graph: LaneGraph, lane: int) -> str:
     return f"born <= {graph.first + lane}" if graph.encoding == "born" else f"getbit(mask, {lane}) = 1"
 
 
-def lanes(graph: LaneGraph, method: str = "auto") -> DataFrame:
-    if method == "auto":
-        method = "tarjan" if graph.edges.count() <= KERNEL_EDGES else "reach"
-    return by_tarjan(graph) if method == "tarjan" else by_reach(graph)
+METHODS = {"lockstep": by_lockstep, "tarjan": by_tarjan, "reach": by_reach}
+
+
+def lanes(graph: LaneGraph, method: str = "lockstep") -> DataFrame:
+    return METHODS[method](graph)
 
 
-def run(lineup: Lineup, method: str = "auto", width: int = 64) -> DataFrame:
+def run(lineup: Lineup, method: str = "lockstep", width: int = 64) -> DataFrame:
     """(snap, v, component): smallest id of the component."""
     return over_cohorts(lineup, lambda g: lanes(g, method), width)

@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 from collections.abc import Callable
-from inspect import signature
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -26,8 +25,6 @@ ORACLES: dict[str, str] = {}
 
 N = 4
 RANK = "round({0}, 10) AS rank"
-#: A query that takes these has a cut graph or fewer sources for its SQL's sake; NAME_whole runs it on everything, without SQL.
-WHOLE = {"quantity": None, "kind": None, "n_sources": 40}
 OPEN_TIMES = ("1994-01-01", "1995-01-01", "1996-01-01", "1997-01-01")
 
 
@@ -39,15 +36,6 @@ def query(oracle: str | None = None) -> Callable[[Query], Query]:
 
         run.__name__, run.__doc__ = fn.__name__, fn.__doc__
         QUERIES[fn.__name__] = run
-        cuts = {k: v for k, v in WHOLE.items() if k in signature(fn).parameters}
-        if cuts:
-
-            def whole(spark: SparkSession, sf_dir: str) -> DataFrame:
-                ship_package(spark)
-                return fn(spark, sf_dir, **cuts)
-
-            whole.__name__, whole.__doc__ = f"{fn.__name__}_whole", f"{fn.__doc__} Over the whole table."
-            QUERIES[whole.__name__] = whole
         if oracle:
             ORACLES[fn.__name__] = oracle
         return fn
@@ -79,7 +67,7 @@ def _line(graph, n: int, base: float = 0.8, **options) -> Lineup:
     return Lineup(graph, plan_snapshots(graph, n, base, **options))
 
 
-def purchases(spark: SparkSession, sf_dir: str, n: int = N, kind: str | None = "purchase") -> Lineup:
+def handoffs(spark: SparkSession, sf_dir: str, n: int = N, kind: str | None = None) -> Lineup:
     return _line(graphs.handoff(spark, sf_dir, kind), n)
 
 
@@ -95,8 +83,7 @@ def balances(spark: SparkSession, sf_dir: str, scale: int = 1) -> DataFrame:
     return load(spark, sf_dir, "customer").select((F.col("c_custkey") * scale).alias("v"), F.col("c_acctbal").alias("p"))
 
 
-SUCC, SUCC48, SUCC45 = sql.succession(), sql.succession(48), sql.succession(45)
-HAND = sql.handoff("purchase")
+SUCC, HAND = sql.succession(), sql.handoff()
 
 
 # Snapshot and lane foundations
@@ -124,38 +111,38 @@ def snap_plan_calendar(spark, sf_dir):
     return similarity.sizes(lineup)
 
 
-@query(with_(SUCC48, sql.timed(8)) + "SELECT snap, src, dst FROM se")
-def snapshot_edges(spark, sf_dir, quantity=48):
+@query(with_(SUCC, sql.timed(8)) + "SELECT snap, src, dst FROM se")
+def snapshot_edges(spark, sf_dir):
     """Every snapshot's edges, unpacked from one table of first snapshots."""
-    return buyers(spark, sf_dir, 8, quantity).long_edges()
+    return buyers(spark, sf_dir, 8).long_edges()
 
 
-@query(with_(SUCC48, sql.timed(8)) + "SELECT src, dst, CAST(sum(CAST(power(2, snap) AS BIGINT)) AS BIGINT) AS mask, count(*) AS lanes FROM se GROUP BY 1, 2")
-def lane_masks(spark, sf_dir, quantity=48):
+@query(with_(SUCC, sql.timed(8)) + "SELECT src, dst, CAST(sum(CAST(power(2, snap) AS BIGINT)) AS BIGINT) AS mask, count(*) AS lanes FROM se GROUP BY 1, 2")
+def lane_masks(spark, sf_dir):
     """Lane masks of edges."""
-    g = buyers(spark, sf_dir, 8, quantity).cohort()
+    g = buyers(spark, sf_dir, 8).cohort()
     return g.masked(g.edges).select("src", "dst", "mask", lanes.size(F.col("mask")).cast("long").alias("lanes"))
 
 
-@query(with_(SUCC48, sql.timed(8)) + "SELECT v, CAST(sum(CAST(power(2, snap) AS BIGINT)) AS BIGINT) AS mask FROM sv GROUP BY 1")
-def vertex_masks(spark, sf_dir, quantity=48):
+@query(with_(SUCC, sql.timed(8)) + "SELECT v, CAST(sum(CAST(power(2, snap) AS BIGINT)) AS BIGINT) AS mask FROM sv GROUP BY 1")
+def vertex_masks(spark, sf_dir):
     """Lane masks of vertices: alive where an edge is."""
-    g = buyers(spark, sf_dir, 8, quantity).cohort()
+    g = buyers(spark, sf_dir, 8).cohort()
     return g.masked(g.vertices).select("v", "mask")
 
 
-@query(with_(SUCC48, sql.timed(130)) + "SELECT snap, count(*) AS edges FROM se GROUP BY 1")
-def wide_masks(spark, sf_dir, quantity=48):
+@query(with_(SUCC, sql.timed(130)) + "SELECT snap, count(*) AS edges FROM se GROUP BY 1")
+def wide_masks(spark, sf_dir):
     """130 lanes in arrays of words, counted per lane."""
-    g = buyers(spark, sf_dir, 130, quantity).cohort()
+    g = buyers(spark, sf_dir, 130).cohort()
     words = lanes.words_from_born(F.col("born"), 0, 130)
     return g.edges.select(F.explode(lanes.words_members(words, 130)).alias("snap")).groupBy("snap").agg(F.count(F.lit(1)).alias("edges"))
 
 
-@query(with_(SUCC48, sql.timed(8)) + "SELECT v, list(snap ORDER BY snap) AS snaps, list(d ORDER BY snap) AS vals FROM (SELECT snap, src AS v, count(*) AS d FROM se GROUP BY 1, 2) GROUP BY v")
-def packed_results(spark, sf_dir, quantity=48):
+@query(with_(SUCC, sql.timed(8)) + "SELECT v, list(snap ORDER BY snap) AS snaps, list(d ORDER BY snap) AS vals FROM (SELECT snap, src AS v, count(*) AS d FROM se GROUP BY 1, 2) GROUP BY v")
+def packed_results(spark, sf_dir):
     """Out-degrees of all snapshots as one row per vertex."""
-    return to_packed(degrees.run(buyers(spark, sf_dir, 8, quantity)).where("degree > 0"), "degree")
+    return to_packed(degrees.run(buyers(spark, sf_dir, 8)).where("degree > 0"), "degree")
 
 
 @query(with_(sql.open_at(OPEN_TIMES)) + "SELECT snap, src, dst FROM se")
@@ -172,14 +159,14 @@ _PROFILE = "SELECT '{name}' AS graph, count(*) AS vertices, (SELECT count(*) FRO
 @query(
     " UNION ALL ".join(
         f"(WITH {cte} {_PROFILE.format(name=name, directed=directed)})"
-        for name, cte, directed in (("succession", SUCC, "true"), ("succession_q48", SUCC48, "true"), ("handoff", sql.handoff(), "true"), ("handoff_purchase", HAND, "true"), ("trade", sql.trade(), "false"), ("basket", sql.basket(), "false"))
+        for name, cte, directed in (("succession", SUCC, "true"), ("handoff", HAND, "true"), ("trade", sql.trade(), "false"), ("basket", sql.basket(), "false"))
     )
 )
 def graph_profile(spark, sf_dir):
     """Size and mean degree of the derived graphs."""
     made = [
-        (graphs.succession(spark, sf_dir), "succession"), (graphs.succession(spark, sf_dir, 48), "succession_q48"), (graphs.handoff(spark, sf_dir), "handoff"),
-        (graphs.handoff(spark, sf_dir, "purchase"), "handoff_purchase"), (graphs.trade(spark, sf_dir), "trade"), (graphs.basket(spark, sf_dir), "basket"),
+        (graphs.succession(spark, sf_dir), "succession"), (graphs.handoff(spark, sf_dir), "handoff"),
+        (graphs.trade(spark, sf_dir), "trade"), (graphs.basket(spark, sf_dir), "basket"),
     ]
     parts = [profile.graph_profile(g, name) for g, name in made]
     out = parts[0]
@@ -190,18 +177,18 @@ def graph_profile(spark, sf_dir):
 
 @query(
     with_(HAND, "se AS (SELECT 0 AS snap, src, dst FROM e), sv AS (SELECT 0 AS snap, src AS v FROM e UNION SELECT 0, dst FROM e), src AS (SELECT v AS source FROM sv)", sql.bfs(12), recursive=True)
-    + "SELECT 'handoff_purchase' AS graph, max(dist) AS diameter, round(avg(dist), 8) AS mean_distance FROM dist WHERE dist > 0"
+    + "SELECT 'handoff' AS graph, max(dist) AS diameter, round(avg(dist), 8) AS mean_distance FROM dist WHERE dist > 0"
 )
-def graph_distances(spark, sf_dir, kind="purchase"):
+def graph_distances(spark, sf_dir):
     """Diameter and mean distance by searches from all vertices."""
-    found = profile.graph_profile(graphs.handoff(spark, sf_dir, kind), "handoff_purchase" if kind else "handoff", None)
+    found = profile.graph_profile(graphs.handoff(spark, sf_dir), "handoff", None)
     return found.select("graph", "diameter", F.round("mean_distance", 8).alias("mean_distance"))
 
 
-@query(with_(SUCC48, sql.timed(8)) + "SELECT sv.snap, sv.v, count(se.dst) AS degree FROM sv LEFT JOIN se ON se.snap = sv.snap AND se.src = sv.v GROUP BY 1, 2")
-def degree_series(spark, sf_dir, quantity=48):
+@query(with_(SUCC, sql.timed(8)) + "SELECT sv.snap, sv.v, count(se.dst) AS degree FROM sv LEFT JOIN se ON se.snap = sv.snap AND se.src = sv.v GROUP BY 1, 2")
+def degree_series(spark, sf_dir):
     """Out-degree of every alive vertex in every snapshot."""
-    return degrees.run(buyers(spark, sf_dir, 8, quantity))
+    return degrees.run(buyers(spark, sf_dir, 8))
 
 
 @query(
@@ -231,26 +218,26 @@ def edge_delta_series(spark, sf_dir):
     return similarity.deltas(openings(spark, sf_dir))
 
 
-@query(with_(SUCC48, sql.timed(64), sql.positional(64)) + "SELECT * FROM acc")
-def access_sharing(spark, sf_dir, quantity=48):
+@query(with_(SUCC, sql.timed(64), sql.positional(64)) + "SELECT * FROM acc")
+def access_sharing(spark, sf_dir):
     """Neighbour reads: independent, in lockstep by position, aligned by element."""
-    return access.counts(buyers(spark, sf_dir, 64, quantity))
+    return access.counts(buyers(spark, sf_dir, 64))
 
 
-@query(" UNION ALL ".join(f"(WITH {SUCC48}, {sql.timed(16, base)}, {sql.positional(16)} SELECT CAST({base} AS DOUBLE) AS base, independent, \"positional\", aligned FROM acc)" for base in (0.25, 0.5, 0.8, 0.95)))
-def base_share_sweep(spark, sf_dir, quantity=48):
+@query(" UNION ALL ".join(f"(WITH {SUCC}, {sql.timed(16, base)}, {sql.positional(16)} SELECT CAST({base} AS DOUBLE) AS base, independent, \"positional\", aligned FROM acc)" for base in (0.25, 0.5, 0.8, 0.95)))
+def base_share_sweep(spark, sf_dir):
     """Reads as a function of how much of the graph the first snapshot holds."""
     out = None
     for base in (0.25, 0.5, 0.8, 0.95):
-        part = access.counts(buyers(spark, sf_dir, 16, quantity, base)).select(F.lit(base).alias("base"), "independent", "positional", "aligned")
+        part = access.counts(buyers(spark, sf_dir, 16, base=base)).select(F.lit(base).alias("base"), "independent", "positional", "aligned")
         out = part if out is None else out.unionByName(part)
     return out
 
 
-@query(with_(SUCC48, sql.timed(16)) + "SELECT round(avg(c) / 16, 10) AS occupancy FROM (SELECT count(*) AS c FROM se GROUP BY src, dst)")
-def mask_occupancy(spark, sf_dir, quantity=48):
+@query(with_(SUCC, sql.timed(16)) + "SELECT round(avg(c) / 16, 10) AS occupancy FROM (SELECT count(*) AS c FROM se GROUP BY src, dst)")
+def mask_occupancy(spark, sf_dir):
     """Mean share of lanes that own an edge."""
-    return access.occupancy(buyers(spark, sf_dir, 16, quantity).cohort()).select(F.round("occupancy", 10).alias("occupancy"))
+    return access.occupancy(buyers(spark, sf_dir, 16).cohort()).select(F.round("occupancy", 10).alias("occupancy"))
 
 
 # One hop and neighbour sums
@@ -330,10 +317,10 @@ def neighbor_sum_deletes(spark, sf_dir):
 _RICHEST = "src AS (SELECT c_custkey AS source FROM customer WHERE c_mktsegment = 'BUILDING' AND c_custkey IN (SELECT v FROM sv) ORDER BY c_acctbal DESC, c_custkey LIMIT 1)"
 
 
-@query(with_(SUCC48, sql.timed(N), _RICHEST, sql.bfs(3), recursive=True) + "SELECT snap, source, v, dist FROM dist")
-def find_then_bfs(spark, sf_dir, quantity=48):
+@query(with_(SUCC, sql.timed(N), _RICHEST, sql.bfs(3), recursive=True) + "SELECT snap, source, v, dist FROM dist")
+def find_then_bfs(spark, sf_dir):
     """The richest customer of a segment, then a search from it."""
-    lineup = buyers(spark, sf_dir, N, quantity)
+    lineup = buyers(spark, sf_dir)
     alive = lineup.cohort().vertices.select("v")
     rich = load(spark, sf_dir, "customer").where("c_mktsegment = 'BUILDING'").select(F.col("c_custkey").alias("v"), "c_acctbal").join(alive, "v", "left_semi")
     return onehop.find_then_bfs(lineup, rich, F.col("c_acctbal").desc(), 3)
@@ -355,6 +342,18 @@ def pagerank_aligned(spark, sf_dir):
     return _ranks(pagerank.run(buyers(spark, sf_dir), ITERS))
 
 
+@query(with_(SUCC, sql.timed(64), sql.pagerank(ITERS)) + f"SELECT snap, v, {RANK.format('rank')} FROM x{ITERS}")
+def pagerank64_aligned(spark, sf_dir):
+    """64 snapshots in one pass, ranks as lane vectors."""
+    return _ranks(pagerank.run(buyers(spark, sf_dir, 64), ITERS))
+
+
+@query(with_(sql.open_at(OPEN_TIMES), sql.pagerank(10)) + f"SELECT snap, v, {RANK.format('rank')} FROM x10")
+def pagerank_vectors_deletes(spark, sf_dir):
+    """Lane vectors on a graph with deletes."""
+    return _ranks(pagerank.run(openings(spark, sf_dir), 10, layout="vectors"))
+
+
 @query(_PR)
 def pagerank_sequential(spark, sf_dir):
     """One snapshot after another."""
@@ -373,31 +372,31 @@ def pagerank_scatter_gather(spark, sf_dir):
     return _ranks(scatter_gather.run(buyers(spark, sf_dir), "pagerank", iters=ITERS))
 
 
-_PR5 = with_(SUCC48, sql.timed(N), sql.pagerank(5)) + f"SELECT snap, v, {RANK.format('rank')} FROM x5"
+_PR5 = with_(SUCC, sql.timed(N), sql.pagerank(5)) + f"SELECT snap, v, {RANK.format('rank')} FROM x5"
 
 
 @query(_PR5)
-def pagerank_generic_sql(spark, sf_dir, quantity=48):
-    """Plain SQL per snapshot."""
-    return _ranks(generic_sql.pagerank(buyers(spark, sf_dir, N, quantity), 5))
+def pagerank_generic_sql(spark, sf_dir):
+    """Plain SQL per snapshot; five rounds, since each round nests the text of all before it."""
+    return _ranks(generic_sql.pagerank(buyers(spark, sf_dir), 5))
 
 
-@query(_PR5)
-def pagerank_jobs(spark, sf_dir, quantity=48):
+@query(_PR)
+def pagerank_jobs(spark, sf_dir):
     """Snapshots as jobs at the same time on disjoint slots."""
-    return _ranks(sequential.run(buyers(spark, sf_dir, N, quantity), lambda e: sequential.pagerank(e, 5), threads=4))
+    return _ranks(sequential.run(buyers(spark, sf_dir), lambda e: sequential.pagerank(e, ITERS), threads=4))
 
 
-@query(with_(SUCC48, sql.timed(N), sql.pagerank(8, spread=True)) + f"SELECT snap, v, {RANK.format('rank')} FROM x8")
-def pagerank_spread(spark, sf_dir, quantity=48):
+@query(with_(SUCC, sql.timed(N), sql.pagerank(ITERS, spread=True)) + f"SELECT snap, v, {RANK.format('rank')} FROM x{ITERS}")
+def pagerank_spread(spark, sf_dir):
     """Rank of vertices without out-edges is given to all."""
-    return _ranks(pagerank.run(buyers(spark, sf_dir, N, quantity), 8, dangling="spread"))
+    return _ranks(pagerank.run(buyers(spark, sf_dir), ITERS, dangling="spread"))
 
 
-@query(with_(SUCC45, sql.timed(N), sql.pagerank_tol(12, 0.01)) + f"SELECT snap, v, {RANK.format('rank')} FROM final")
-def pagerank_tol(spark, sf_dir, quantity=45):
+@query(with_(SUCC, sql.timed(N), sql.pagerank_tol(ITERS, 0.001)) + f"SELECT snap, v, {RANK.format('rank')} FROM final")
+def pagerank_tol(spark, sf_dir):
     """Every lane stops when its own ranks have settled."""
-    return _ranks(pagerank.run(buyers(spark, sf_dir, N, quantity), 12, tol=0.01))
+    return _ranks(pagerank.run(buyers(spark, sf_dir), ITERS, tol=0.001))
 
 
 @query(with_(sql.open_at(OPEN_TIMES), sql.pagerank(10)) + f"SELECT snap, v, {RANK.format('rank')} FROM x10")
@@ -407,12 +406,12 @@ def pagerank_deletes(spark, sf_dir):
 
 
 @query(_PR5)
-def pagerank_rewritten(spark, sf_dir, quantity=48):
+def pagerank_rewritten(spark, sf_dir):
     """PageRank from the single-snapshot program, rewritten and lowered."""
     from snaplane.ir import lower, programs, rules
 
     tree = rules.rewrite(programs.pagerank(5))
-    return _ranks(lower.run(tree, buyers(spark, sf_dir, N, quantity), {})["x"].withColumnRenamed("value", "rank"))
+    return _ranks(lower.run(tree, buyers(spark, sf_dir), {})["x"].withColumnRenamed("value", "rank"))
 
 
 # Triangles
@@ -479,58 +478,65 @@ def triangles_deletes(spark, sf_dir):
 
 # Searches
 
-_BFS = with_(SUCC48, sql.timed(8), sql.sources(40), sql.bfs(4), recursive=True) + "SELECT snap, source, v, dist FROM dist"
+_BFS = with_(SUCC, sql.timed(8), sql.sources(40), sql.bfs(4), recursive=True) + "SELECT snap, source, v, dist FROM dist"
 
 
-def _search(spark, sf_dir, direction, quantity=48):
-    lineup = buyers(spark, sf_dir, 8, quantity)
+def _search(spark, sf_dir, direction):
+    lineup = buyers(spark, sf_dir, 8)
     return bfs.run(lineup, bfs.pick_sources(lineup, 40), 4, direction)
 
 
 @query(_BFS)
-def bfs4_push(spark, sf_dir, quantity=48):
+def bfs4_push(spark, sf_dir):
     """Four hops from 40 sources, pushing."""
-    return _search(spark, sf_dir, "push", quantity)
+    return _search(spark, sf_dir, "push")
 
 
 @query(_BFS)
-def bfs4_pull(spark, sf_dir, quantity=48):
+def bfs4_pull(spark, sf_dir):
     """The same, pulling."""
-    return _search(spark, sf_dir, "pull", quantity)
+    return _search(spark, sf_dir, "pull")
 
 
 @query(_BFS)
-def bfs4_switch(spark, sf_dir, quantity=48):
+def bfs4_switch(spark, sf_dir):
     """One decision for all lanes on each level."""
-    return _search(spark, sf_dir, "cohort", quantity)
+    return _search(spark, sf_dir, "cohort")
 
 
 @query(_BFS)
-def bfs4_per_lane(spark, sf_dir, quantity=48):
+def bfs4_per_lane(spark, sf_dir):
     """Every lane decides for itself."""
-    return _search(spark, sf_dir, "per_lane", quantity)
+    return _search(spark, sf_dir, "per_lane")
 
 
 @query(_BFS)
-def bfs_born_labels(spark, sf_dir, quantity=48):
+def bfs_born_labels(spark, sf_dir):
     """Earliest-snapshot labels in place of masks."""
-    lineup = buyers(spark, sf_dir, 8, quantity)
+    lineup = buyers(spark, sf_dir, 8)
     return bfs.run_born(lineup, bfs.pick_sources(lineup, 40), 4)
 
 
 @query(_BFS)
-def bfs4_sequential(spark, sf_dir, quantity=48):
+def bfs4_sequential(spark, sf_dir):
     """One snapshot after another."""
-    lineup = buyers(spark, sf_dir, 8, quantity)
+    lineup = buyers(spark, sf_dir, 8)
     start = bfs.pick_sources(lineup, 40)
     return sequential.run(lineup, lambda e: sequential.bfs(e, start, 4))
 
 
-@query(with_(HAND, sql.timed(N), sql.sources(10), sql.bfs(12), recursive=True) + "SELECT snap, source, v, dist FROM dist")
-def bfs_unbounded(spark, sf_dir, kind="purchase", n_sources=10):
+@query(_BFS)
+def bfs4_parallel(spark, sf_dir):
+    """Snapshots side by side."""
+    lineup = buyers(spark, sf_dir, 8)
+    return parallel.bfs(lineup, bfs.pick_sources(lineup, 40), 4)
+
+
+@query(with_(HAND, sql.timed(N), sql.sources(40), sql.bfs(12), recursive=True) + "SELECT snap, source, v, dist FROM dist")
+def bfs_unbounded(spark, sf_dir):
     """Searches until nothing new is found."""
-    lineup = purchases(spark, sf_dir, kind=kind)
-    return bfs.run(lineup, bfs.pick_sources(lineup, n_sources), None, "push")
+    lineup = handoffs(spark, sf_dir)
+    return bfs.run(lineup, bfs.pick_sources(lineup, 40), None, "push")
 
 
 @query(with_(sql.open_at(OPEN_TIMES), sql.sources(10, "bfs", "spans"), sql.bfs(2), recursive=True) + "SELECT snap, source, v, dist FROM dist")
@@ -552,69 +558,117 @@ def _rounded(df: DataFrame) -> DataFrame:
 
 
 @query(_CLOSE_ALL)
-def closeness_aligned(spark, sf_dir, kind="purchase"):
+def closeness_aligned(spark, sf_dir):
     """Mean distance to all vertices reached, all lanes at once."""
-    return _rounded(closeness.run(purchases(spark, sf_dir, kind=kind)))
+    return _rounded(closeness.run(handoffs(spark, sf_dir)))
 
 
 @query(_CLOSE_ALL)
-def closeness_scatter_gather(spark, sf_dir, kind="purchase"):
+def closeness_scatter_gather(spark, sf_dir):
     """The same in supersteps with written messages."""
-    return _rounded(scatter_gather.run(purchases(spark, sf_dir, kind=kind), "closeness"))
+    return _rounded(scatter_gather.run(handoffs(spark, sf_dir), "closeness"))
 
 
 @query(_CLOSE_ALL)
-def closeness_sequential(spark, sf_dir, kind="purchase"):
+def closeness_sequential(spark, sf_dir):
     """The same, one snapshot after another."""
-    return _rounded(sequential.run(purchases(spark, sf_dir, kind=kind), sequential.closeness))
+    return _rounded(sequential.run(handoffs(spark, sf_dir), sequential.closeness))
+
+
+@query(_CLOSE_ALL)
+def closeness_parallel(spark, sf_dir):
+    """The same, snapshots side by side."""
+    return _rounded(parallel.closeness(handoffs(spark, sf_dir)))
 
 
 @query(with_(HAND, sql.timed(N), "src AS (SELECT DISTINCT v AS source FROM sv ORDER BY md5('closeness|' || v), v LIMIT 20)", sql.bfs(12), recursive=True) + _CLOSE.format(where=""))
-def closeness_sampled(spark, sf_dir, kind="purchase"):
+def closeness_sampled(spark, sf_dir):
     """Closeness of 20 vertices in hashed order."""
-    return _rounded(closeness.run(purchases(spark, sf_dir, kind=kind), sample=20))
+    return _rounded(closeness.run(handoffs(spark, sf_dir), sample=20))
 
 
-_DFS = with_(SUCC48, sql.timed(N), sql.sources(10, "dfs"), sql.dfs(10), recursive=True) + "SELECT snap, source, v, ord, depth, parent FROM done"
+DFS_SQL = with_(SUCC, sql.timed(N), sql.sources(40, "dfs"), sql.dfs(10), recursive=True) + "SELECT snap, source, v, ord, depth, parent FROM done"
 
 
-def _deep(spark, sf_dir, stack, quantity=48, n_sources=10):
-    lineup = buyers(spark, sf_dir, N, quantity)
-    return dfs.run(lineup, bfs.pick_sources(lineup, n_sources, "dfs"), 10, stack)
+def _deep(spark, sf_dir, stack):
+    lineup = buyers(spark, sf_dir)
+    return dfs.run(lineup, bfs.pick_sources(lineup, 40, "dfs"), 10, stack)
 
 
-@query(_DFS)
-def dfs10_shared(spark, sf_dir, quantity=48, n_sources=10):
-    """Ten hops depth-first with one stack for all lanes."""
-    return _deep(spark, sf_dir, "shared", quantity, n_sources)
+@query()
+def dfs10_shared(spark, sf_dir):
+    """Ten hops depth-first with one stack for all lanes. SQL takes minutes for whole tables: DFS_SQL checks it in tests."""
+    return _deep(spark, sf_dir, "shared")
 
 
-@query(_DFS)
-def dfs10_private(spark, sf_dir, quantity=48, n_sources=10):
+@query()
+def dfs10_private(spark, sf_dir):
     """The same with one stack per lane."""
-    return _deep(spark, sf_dir, "private", quantity, n_sources)
+    return _deep(spark, sf_dir, "private")
+
+
+@query()
+def dfs10_sequential(spark, sf_dir):
+    """The same, one snapshot after another by the ordinary search."""
+    lineup = buyers(spark, sf_dir)
+    start = bfs.pick_sources(lineup, 40, "dfs")
+    return sequential.run_lanes(lineup, lambda g: dfs.lanes(g, start, 10))
 
 
 @query()
-def stack_footprint(spark, sf_dir, quantity=48, n_sources=10):
+def stack_footprint(spark, sf_dir):
     """Bytes and steps of both kinds of stack."""
-    lineup = buyers(spark, sf_dir, N, quantity)
-    return dfs.cost(lineup.cohort(), bfs.pick_sources(lineup, n_sources, "dfs"))
+    lineup = buyers(spark, sf_dir)
+    return dfs.cost(lineup.cohort(), bfs.pick_sources(lineup, 40, "dfs"))
 
 
 _SCC = "SELECT x.snap, x.a AS v, min(x.b) AS component FROM reach x JOIN reach y ON x.snap = y.snap AND x.a = y.b AND x.b = y.a GROUP BY 1, 2"
 
 
-@query(with_(SUCC48, sql.timed(N), sql.closure(), recursive=True) + _SCC)
-def scc_tarjan(spark, sf_dir, quantity=48):
-    """Strongly connected components by a kernel per lane."""
-    return scc.run(buyers(spark, sf_dir, N, quantity), "tarjan")
+@query(with_(SUCC, sql.timed(N), sql.closure(), recursive=True) + _SCC)
+def scc_lockstep(spark, sf_dir):
+    """Strongly connected components of all lanes in one numbering."""
+    return scc.run(buyers(spark, sf_dir), "lockstep")
+
+
+@query(with_(HAND, sql.timed(16), sql.closure(), recursive=True) + _SCC)
+def scc_tarjan(spark, sf_dir):
+    """The same side by side: a task per lane, nothing shared."""
+    return scc.run(handoffs(spark, sf_dir, 16), "tarjan")
+
+
+@query(with_(HAND, sql.timed(N), sql.closure(), recursive=True) + _SCC)
+def scc_sequential(spark, sf_dir):
+    """The same, one snapshot after another."""
+    return sequential.run_lanes(handoffs(spark, sf_dir), lambda g: scc.lanes(g, "tarjan"))
+
+
+@query(with_(sql.trade(), sql.timed(N)) + "SELECT snap, v, v AS component FROM sv")
+def scc_trade_directed(spark, sf_dir):
+    """An undirected graph read as directed, without back edges: customers buy parts, parts have suppliers, none leads back."""
+    return scc.run(traders(spark, sf_dir), "lockstep")
+
+
+@query(with_(SUCC, sql.timed(16)) + "SELECT 0 AS first, CAST((SELECT count(*) FROM se) AS BIGINT) AS read_lanes, CAST((SELECT count(*) FROM sv) AS BIGINT) AS entered_lanes")
+def scc_divergence(spark, sf_dir):
+    """What all lanes do in the lockstep numbering, each edge and vertex once per lane; ``scc.steps`` adds how few steps they took."""
+    return scc.steps(buyers(spark, sf_dir, 16)).select("first", "read_lanes", "entered_lanes")
+
+
+@query()
+def divergence(spark, sf_dir):
+    """Steps shared by lanes of the depth-first algorithms: mean lanes a step, of 16."""
+    lineup = buyers(spark, sf_dir, 16)
+    deep = dfs.cost(lineup.cohort(), bfs.pick_sources(lineup, 40, "dfs")).where("stack = 'shared'")
+    deep = deep.agg(F.lit("dfs").alias("algorithm"), F.sum("pops").alias("steps"), F.sum("pop_lanes").alias("lane_steps"))
+    strong = scc.steps(lineup).select(F.lit("scc").alias("algorithm"), (F.col("entered") + F.col("read")).alias("steps"), (F.col("entered_lanes") + F.col("read_lanes")).alias("lane_steps"))
+    return deep.unionByName(strong).withColumn("mean_lanes", F.round(F.col("lane_steps") / F.col("steps"), 6))
 
 
 @query(with_(HAND, sql.timed(N), sql.closure(), recursive=True) + _SCC)
-def scc_reach(spark, sf_dir, kind="purchase"):
+def scc_reach(spark, sf_dir):
     """The same by spreading least ids both ways, all lanes at once."""
-    return scc.run(purchases(spark, sf_dir, kind=kind), "reach")
+    return scc.run(handoffs(spark, sf_dir), "reach")
 
 
 @query()
@@ -623,37 +677,46 @@ def scc_reach_succession(spark, sf_dir):
     return scc.run(buyers(spark, sf_dir), "reach")
 
 
-@query(with_(SUCC48, sql.timed(N), "both_ways AS (SELECT snap, src, dst FROM se UNION SELECT snap, dst, src FROM se), reach(snap, a, b) AS (SELECT snap, v, v FROM sv UNION SELECT r.snap, r.a, w.dst FROM reach r JOIN both_ways w ON w.snap = r.snap AND w.src = r.b)", recursive=True) + "SELECT snap, a AS v, min(b) AS component FROM reach GROUP BY 1, 2")
-def components_series(spark, sf_dir, quantity=48):
+_SPREAD = ", ".join(
+    ["both_ways AS MATERIALIZED (SELECT snap, src, dst FROM se UNION SELECT snap, dst, src FROM se)", "c0 AS MATERIALIZED (SELECT snap, v, v AS c FROM sv)"]
+    + [f"c{k} AS MATERIALIZED (SELECT snap, v, min(c) AS c FROM (SELECT * FROM c{k - 1} UNION ALL SELECT w.snap, w.dst, x.c FROM c{k - 1} x JOIN both_ways w ON w.snap = x.snap AND w.src = x.v) GROUP BY 1, 2)" for k in range(1, 21)]
+)
+
+
+@query(with_(SUCC, sql.timed(N), _SPREAD) + "SELECT snap, v, c AS component FROM c20")
+def components_series(spark, sf_dir):
     """Connected components of every snapshot."""
-    return components.run(buyers(spark, sf_dir, N, quantity))
+    return components.run(buyers(spark, sf_dir))
 
 
-@query()
-def message_stats(spark, sf_dir, quantity=45):
-    """Messages and bytes per superstep of the triangle count."""
-    return scatter_gather.message_stats(buyers(spark, sf_dir, N, quantity), "triangles")
+@query(
+    with_(SUCC, "u AS (SELECT DISTINCT least(src, dst) AS a, greatest(src, dst) AS b FROM e), d AS (SELECT v, count(*) AS k FROM (SELECT a AS v FROM u UNION ALL SELECT b FROM u) GROUP BY v)")
+    + "SELECT 0 AS superstep, CAST(sum(k) AS BIGINT) AS messages, CAST(sum(k * (20 + 12 * k)) AS BIGINT) AS bytes FROM d"
+)
+def message_stats(spark, sf_dir):
+    """Messages and bytes per superstep of the triangle count: every vertex sends its list along every edge."""
+    return scatter_gather.message_stats(buyers(spark, sf_dir), "triangles")
 
 
 # Trends
 
-_DEG = with_(SUCC48, sql.timed(8), "d AS (SELECT snap, src AS v, count(*) AS degree FROM se GROUP BY 1, 2)")
+_DEG = with_(SUCC, sql.timed(8), "d AS (SELECT snap, src AS v, count(*) AS degree FROM se GROUP BY 1, 2)")
 
 
-def _degree(spark, sf_dir, quantity=48) -> DataFrame:
-    return degrees.run(buyers(spark, sf_dir, 8, quantity)).where("degree > 0")
+def _degree(spark, sf_dir) -> DataFrame:
+    return degrees.run(buyers(spark, sf_dir, 8)).where("degree > 0")
 
 
 @query(_DEG + "SELECT snap, v, degree, CAST(row_number() OVER (PARTITION BY snap ORDER BY degree DESC, v) AS INTEGER) AS place FROM d")
-def rank_series(spark, sf_dir, quantity=48):
+def rank_series(spark, sf_dir):
     """Rank of every vertex in every snapshot."""
-    return trends.rank_series(_degree(spark, sf_dir, quantity), "degree")
+    return trends.rank_series(_degree(spark, sf_dir), "degree")
 
 
 @query(_DEG + "SELECT snap, v, degree, degree - lag(degree) OVER w AS delta, degree - first_value(degree) OVER w AS since_first FROM d WINDOW w AS (PARTITION BY v ORDER BY snap)")
-def delta_series(spark, sf_dir, quantity=48):
+def delta_series(spark, sf_dir):
     """Changes of degree."""
-    return trends.delta_series(_degree(spark, sf_dir, quantity), "degree")
+    return trends.delta_series(_degree(spark, sf_dir), "degree")
 
 
 @query(with_(SUCC, sql.timed(N), sql.pagerank(10)) + "SELECT v, round(old, 10) AS old, round(new, 10) AS new, round(new - old, 10) AS gain FROM (SELECT v, max(CASE WHEN snap = 0 THEN rank END) AS old, max(CASE WHEN snap = 3 THEN rank END) AS new FROM x10 GROUP BY v) WHERE old IS NOT NULL AND new IS NOT NULL ORDER BY new - old DESC, v LIMIT 10")
@@ -663,29 +726,36 @@ def risers(spark, sf_dir):
     return found.select("v", *[F.round(c, 10).alias(c) for c in ("old", "new", "gain")])
 
 
+@query(with_(SUCC, sql.timed(8), sql.pagerank(ITERS)) + ", r AS (SELECT snap, v, round(rank, 11) AS rank FROM x20) SELECT * FROM (SELECT snap, v, rank, CAST(row_number() OVER (PARTITION BY snap ORDER BY rank DESC, v) AS INTEGER) AS place FROM r) WHERE place <= 50")
+def importance_places(spark, sf_dir):
+    """The fifty vertices of highest PageRank in every snapshot."""
+    ranks = pagerank.run(buyers(spark, sf_dir, 8), ITERS).withColumn("rank", F.round("rank", 11))
+    return trends.rank_series(ranks, "rank").where("place <= 50")
+
+
 @query(_DEG + "SELECT v, count(*) AS times FROM (SELECT snap, v, row_number() OVER (PARTITION BY snap ORDER BY degree DESC, v) AS place FROM d) WHERE place <= 20 GROUP BY v HAVING count(*) >= 8")
-def always_top(spark, sf_dir, quantity=48):
+def always_top(spark, sf_dir):
     """Vertices among the first 20 in all snapshots."""
-    return trends.always_top(_degree(spark, sf_dir, quantity), "degree", 20)
+    return trends.always_top(_degree(spark, sf_dir), "degree", 20)
 
 
 @query(_DEG + "SELECT v, round(regr_slope(degree, snap), 8) AS slope FROM d GROUP BY v HAVING count(*) > 1")
-def trend_fit(spark, sf_dir, quantity=48):
+def trend_fit(spark, sf_dir):
     """Slope of every vertex's degree."""
-    rows = _degree(spark, sf_dir, quantity)
+    rows = _degree(spark, sf_dir)
     return trends.trend_fit(rows, "degree").where("slope is not null").select("v", F.round("slope", 8).alias("slope"))
 
 
 @query(_DEG + "SELECT snap, v, degree, round(avg(degree) OVER w, 8) AS mean, round(stddev_pop(degree) OVER w, 8) AS spread FROM d WINDOW w AS (PARTITION BY v ORDER BY snap ROWS BETWEEN 2 PRECEDING AND CURRENT ROW)")
-def smooth_series(spark, sf_dir, quantity=48):
+def smooth_series(spark, sf_dir):
     """Moving mean over three snapshots."""
-    return trends.smooth(_degree(spark, sf_dir, quantity), "degree", 3).select("snap", "v", "degree", F.round("mean", 8).alias("mean"), F.round("spread", 8).alias("spread"))
+    return trends.smooth(_degree(spark, sf_dir), "degree", 3).select("snap", "v", "degree", F.round("mean", 8).alias("mean"), F.round("spread", 8).alias("spread"))
 
 
 @query(_DEG + ", s AS (SELECT snap, avg(degree) AS m, stddev_pop(degree) AS sd FROM d GROUP BY 1) SELECT d.snap, v, degree, round((degree - m) / sd, 6) AS z FROM d JOIN s USING (snap) WHERE abs((degree - m) / sd) >= 2")
-def outliers(spark, sf_dir, quantity=48):
+def outliers(spark, sf_dir):
     """Vertices far from their snapshot's mean."""
-    return trends.outliers(_degree(spark, sf_dir, quantity), "degree", 2.0).withColumn("z", F.round("z", 6))
+    return trends.outliers(_degree(spark, sf_dir), "degree", 2.0).withColumn("z", F.round("z", 6))
 
 
 _DIMS = "dims AS (SELECT c_custkey AS v, r_name, n_name FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey)"
@@ -697,25 +767,25 @@ def _geography(spark, sf_dir) -> DataFrame:
 
 
 @query(_DEG + f", {_DIMS} SELECT snap, r_name, n_name, CAST(sum(degree) AS BIGINT) AS total, count(*) AS vertices FROM d JOIN dims USING (v) GROUP BY ROLLUP (snap, r_name, n_name) HAVING snap IS NOT NULL")
-def rollup_series(spark, sf_dir, quantity=48):
+def rollup_series(spark, sf_dir):
     """Degrees by region and nation, with subtotals."""
-    return trends.rollup_series(_degree(spark, sf_dir, quantity), _geography(spark, sf_dir), "degree", "r_name", "n_name")
+    return trends.rollup_series(_degree(spark, sf_dir), _geography(spark, sf_dir), "degree", "r_name", "n_name")
 
 
 @query(_DEG + f", {_DIMS} SELECT snap, r_name, n_name, CAST(sum(degree) AS BIGINT) AS total, count(*) AS vertices, CAST(grouping_id(snap, r_name, n_name) AS BIGINT) AS level FROM d JOIN dims USING (v) GROUP BY CUBE (snap, r_name, n_name) HAVING snap IS NOT NULL")
-def cube_series(spark, sf_dir, quantity=48):
+def cube_series(spark, sf_dir):
     """Degrees by every subset of the dimensions."""
-    return trends.cube_series(_degree(spark, sf_dir, quantity), _geography(spark, sf_dir), "degree", "r_name", "n_name")
+    return trends.cube_series(_degree(spark, sf_dir), _geography(spark, sf_dir), "degree", "r_name", "n_name")
 
 
 @query()
-def cluster_series(spark, sf_dir, quantity=48):
+def cluster_series(spark, sf_dir):
     """Clusters of degree series."""
-    return trends.cluster_series(_degree(spark, sf_dir, quantity), "degree", 8, 4)
+    return trends.cluster_series(_degree(spark, sf_dir), "degree", 8, 4)
 
 
 @query(
-    with_(SUCC48, sql.timed(8), "marks AS (SELECT CAST(range AS INTEGER) AS snap, TIMESTAMP '2024-01-03' + INTERVAL (range * 4) DAY AS ts FROM range(7))")
+    with_(SUCC, sql.timed(8), "marks AS (SELECT CAST(range AS INTEGER) AS snap, TIMESTAMP '2024-01-03' + INTERVAL (range * 4) DAY AS ts FROM range(7))")
     + "SELECT event_id, (SELECT max(snap) FROM marks m WHERE m.ts <= ev.ts) AS snap FROM events ev"
 )
 def as_of_snapshots(spark, sf_dir):
@@ -725,12 +795,12 @@ def as_of_snapshots(spark, sf_dir):
 
 
 @query(
-    with_(SUCC45, "u AS (SELECT DISTINCT least(src, dst) AS a, greatest(src, dst) AS b FROM e), tri AS (SELECT x.a AS i, x.b AS j, y.b AS k FROM u x JOIN u y ON x.b = y.a JOIN u z ON z.a = x.a AND z.b = y.b)")
+    with_(SUCC, "u AS (SELECT DISTINCT least(src, dst) AS a, greatest(src, dst) AS b FROM e), tri AS (SELECT x.a AS i, x.b AS j, y.b AS k FROM u x JOIN u y ON x.b = y.a JOIN u z ON z.a = x.a AND z.b = y.b)")
     + "SELECT a, b FROM u EXCEPT (SELECT i, j FROM tri UNION SELECT j, k FROM tri UNION SELECT i, k FROM tri)"
 )
-def weak_edges(spark, sf_dir, quantity=45):
+def weak_edges(spark, sf_dir):
     """Pairs of the last snapshot in no triangle."""
-    g = buyers(spark, sf_dir, N, quantity).cohort()
+    g = buyers(spark, sf_dir).cohort()
     return trends.weak_edges(triangles.undirected(g).select("a", "b"), triangles.closed(g))
 
 
@@ -743,10 +813,10 @@ _WEIGHTED = ", ".join(
 )
 
 
-@query(with_(SUCC45, sql.timed(N), _FIRST, _WEIGHTED) + "SELECT snap, v, dist FROM r25")
-def shortest_paths(spark, sf_dir, quantity=45):
+@query(with_(SUCC, sql.timed(N), _FIRST, _WEIGHTED) + "SELECT snap, v, dist FROM r25")
+def shortest_paths(spark, sf_dir):
     """Least path weights from one vertex, all lanes at once."""
-    lineup = buyers(spark, sf_dir, N, quantity)
+    lineup = buyers(spark, sf_dir)
     weights = lineup.edges.select("src", "dst", ((F.col("src") * 7 + F.col("dst") * 3) % 10 + 1).cast("double").alias("w"))
     first = bfs.pick_sources(lineup, 1).first()["source"]
     return paths.sssp(lineup, first, weights)
@@ -765,22 +835,22 @@ def _betweenness_sql(levels: int) -> str:
 
 
 @query(with_(HAND, sql.timed(N), sql.sources(10), _betweenness_sql(6)) + "SELECT sv.snap, sv.v, round(coalesce(sum(d), 0), 8) AS betweenness FROM sv LEFT JOIN every ON every.snap = sv.snap AND every.v = sv.v GROUP BY 1, 2")
-def betweenness_sampled(spark, sf_dir, kind="purchase"):
+def betweenness_sampled(spark, sf_dir):
     """Shortest-path dependencies from ten sources."""
-    lineup = purchases(spark, sf_dir, kind=kind)
+    lineup = handoffs(spark, sf_dir)
     found = paths.betweenness(lineup, bfs.pick_sources(lineup, 10))
     return found.select("snap", "v", F.round("betweenness", 8).alias("betweenness"))
 
 
 @query(
-    with_(SUCC48, sql.timed(N), "src AS (SELECT src AS v FROM e GROUP BY src ORDER BY md5('bfs|' || src), src LIMIT 5)", sql.pagerank(0), "st AS (SELECT snap, count(*) AS k FROM src JOIN sv USING (v) GROUP BY 1)")
+    with_(SUCC, sql.timed(N), "src AS (SELECT src AS v FROM e GROUP BY src ORDER BY md5('bfs|' || src), src LIMIT 5)", sql.pagerank(0), "st AS (SELECT snap, count(*) AS k FROM src JOIN sv USING (v) GROUP BY 1)")
     + ", y0 AS (SELECT sv.snap, sv.v, d, CASE WHEN sv.v IN (SELECT v FROM src) THEN 1.0::DOUBLE / k ELSE 0 END AS b, CASE WHEN sv.v IN (SELECT v FROM src) THEN 1.0::DOUBLE / k ELSE 0 END AS rank FROM sv JOIN st USING (snap) LEFT JOIN deg USING (snap, v)), "
     + ", ".join(f"y{r} AS MATERIALIZED (SELECT y.snap, y.v, y.d, y.b, (1 - 0.8317::DOUBLE) * y.b + 0.8317::DOUBLE * coalesce(g.s, 0) AS rank FROM y{r - 1} y LEFT JOIN (SELECT se.snap, se.dst, sum(z.rank / z.d) AS s FROM se JOIN y{r - 1} z ON z.snap = se.snap AND z.v = se.src GROUP BY 1, 2) g ON g.snap = y.snap AND g.dst = y.v)" for r in range(1, 6))
     + " SELECT snap, v, round(rank, 8) AS rank FROM y5"
 )
-def pagerank_personalised(spark, sf_dir, quantity=48):
+def pagerank_personalised(spark, sf_dir):
     """PageRank that returns to five chosen vertices; this damping leaves no exact halves to round."""
-    lineup = buyers(spark, sf_dir, N, quantity)
+    lineup = buyers(spark, sf_dir)
     start = bfs.pick_sources(lineup, 5).select(F.col("source").alias("v"))
     return pagerank.run(lineup, 5, 0.8317, start=start).withColumn("rank", F.round("rank", 8))
 
@@ -789,11 +859,11 @@ def pagerank_personalised(spark, sf_dir, quantity=48):
 
 
 @query(
-    "WITH s AS (SELECT o_custkey AS c, l_partkey AS p, o_orderdate AS lo, l_shipdate AS hi FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_shipdate > o_orderdate AND l_quantity >= 49), w AS (SELECT CAST(range AS INTEGER) AS win, TIMESTAMP '1993-01-01' + INTERVAL (range * 100) DAY AS lo, TIMESTAMP '1993-01-31' + INTERVAL (range * 100) DAY AS hi FROM range(12)) SELECT win, c, p, count(*) AS spans FROM s JOIN w ON s.lo < w.hi AND w.lo < s.hi GROUP BY 1, 2, 3"
+    "WITH s AS (SELECT o_custkey AS c, l_partkey AS p, o_orderdate AS lo, l_shipdate AS hi FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_shipdate > o_orderdate), w AS (SELECT CAST(range AS INTEGER) AS win, TIMESTAMP '1993-01-01' + INTERVAL (range * 100) DAY AS lo, TIMESTAMP '1993-01-31' + INTERVAL (range * 100) DAY AS hi FROM range(12)) SELECT win, c, p, count(*) AS spans FROM s JOIN w ON s.lo < w.hi AND w.lo < s.hi GROUP BY 1, 2, 3"
 )
-def spans_overlapping(spark, sf_dir, quantity=49):
+def spans_overlapping(spark, sf_dir):
     """Life spans of open orders that overlap twelve windows of 30 days."""
-    rows = graphs._bought(spark, sf_dir, quantity).where("l_shipdate > o_orderdate")
+    rows = graphs._bought(spark, sf_dir, None).where("l_shipdate > o_orderdate")
     spans = rows.select(F.col("o_custkey").alias("c"), F.col("l_partkey").alias("p"), F.unix_micros(F.col("o_orderdate").cast("timestamp")).alias("lo"), F.unix_micros(F.col("l_shipdate").cast("timestamp")).alias("hi"))
     begin = F.lit(micros_of("1993-01-01")) + F.col("id") * 100 * relational.DAY
     windows = spark.range(12).select(F.col("id").cast("int").alias("win"), begin.alias("lo"), (begin + 30 * relational.DAY).alias("hi"))
@@ -810,37 +880,37 @@ def snapshot_sets(spark, sf_dir):
 
 
 @query(_DEG + "SELECT snap, v, degree FROM d")
-def pivot_round_trip(spark, sf_dir, quantity=48):
+def pivot_round_trip(spark, sf_dir):
     """Degrees turned to a column per snapshot and back."""
     from snaplane.plans.results import to_wide
 
-    return relational.unpivot_lanes(to_wide(_degree(spark, sf_dir, quantity), 8, "degree"), 8, "degree")
+    return relational.unpivot_lanes(to_wide(_degree(spark, sf_dir), 8, "degree"), 8, "degree")
 
 
-@query(with_(SUCC48, sql.timed(N)) + "SELECT v FROM sv WHERE snap = 3 EXCEPT SELECT src FROM se WHERE snap = 3")
-def dead_ends(spark, sf_dir, quantity=48):
+@query(with_(SUCC, sql.timed(N)) + "SELECT v FROM sv WHERE snap = 3 EXCEPT SELECT src FROM se WHERE snap = 3")
+def dead_ends(spark, sf_dir):
     """Vertices of the last snapshot without out-edges."""
-    return relational.without_out_edges(buyers(spark, sf_dir, N, quantity), N - 1)
+    return relational.without_out_edges(buyers(spark, sf_dir), N - 1)
 
 
 @query(_DEG + f", {_DIMS} SELECT snap, r_name, n_name, CAST(sum(degree) AS BIGINT) AS total, CAST(grouping_id(snap, r_name, n_name) AS BIGINT) AS level FROM d JOIN dims USING (v) GROUP BY GROUPING SETS ((snap, r_name), (n_name), ())")
-def grouping_series(spark, sf_dir, quantity=48):
+def grouping_series(spark, sf_dir):
     """Degrees by chosen sets of dimensions."""
-    joined = _degree(spark, sf_dir, quantity).join(_geography(spark, sf_dir), "v").select("snap", "r_name", "n_name", "degree")
+    joined = _degree(spark, sf_dir).join(_geography(spark, sf_dir), "v").select("snap", "r_name", "n_name", "degree")
     return relational.grouping_sets(joined, "degree", ("snap", "r_name"), ("n_name",), ()).select("snap", "r_name", "n_name", "total", "level")
 
 
-@query(with_(SUCC48, "first AS (SELECT src AS s FROM e GROUP BY src ORDER BY md5('bfs|' || src), src LIMIT 1), r(v, hop) AS (SELECT s, 0 FROM first UNION SELECT e.dst, r.hop + 1 FROM r JOIN e ON e.src = r.v WHERE r.hop < 3)", recursive=True) + "SELECT v, min(hop) AS hop FROM r GROUP BY v")
-def recursive_reach(spark, sf_dir, quantity=48):
+@query(with_(SUCC, "first AS (SELECT src AS s FROM e GROUP BY src ORDER BY md5('bfs|' || src), src LIMIT 1), r(v, hop) AS (SELECT s, 0 FROM first UNION SELECT e.dst, r.hop + 1 FROM r JOIN e ON e.src = r.v WHERE r.hop < 3)", recursive=True) + "SELECT v, min(hop) AS hop FROM r GROUP BY v")
+def recursive_reach(spark, sf_dir):
     """Reach within three hops by a recursive query."""
-    lineup = buyers(spark, sf_dir, N, quantity)
+    lineup = buyers(spark, sf_dir)
     return relational.recursive_reach(lineup.edges.select("src", "dst"), bfs.pick_sources(lineup, 1).first()["source"], 3)
 
 
-@query(with_(SUCC48) + "SELECT src, dst FROM e WHERE CAST(('0x' || substr(md5('sample|' || src || '|' || dst), 1, 8)) AS BIGINT) < CAST(0.25 * 4294967296 AS BIGINT)")
-def hashed_sample(spark, sf_dir, quantity=48):
+@query(with_(SUCC) + "SELECT src, dst FROM e WHERE CAST(('0x' || substr(md5('sample|' || src || '|' || dst), 1, 8)) AS BIGINT) < CAST(0.25 * 4294967296 AS BIGINT)")
+def hashed_sample(spark, sf_dir):
     """A quarter of the edges by hash."""
-    return relational.hash_sample(graphs.succession(spark, sf_dir, quantity).edges.select("src", "dst"), 0.25, "src", "dst")
+    return relational.hash_sample(graphs.succession(spark, sf_dir).edges.select("src", "dst"), 0.25, "src", "dst")
 
 
 # Other graphs
@@ -884,11 +954,11 @@ def role_turns(spark, sf_dir):
     return graphs.turn_roles(spark, sf_dir).groupBy("src", "dst").agg(F.count(F.lit(1)).alias("times"), F.min("turn").alias("first_turn"))
 
 
-@query(with_(SUCC48, sql.timed(8)) + "SELECT snap, count(*) AS edges FROM se GROUP BY 1")
-def sql_lane_functions(spark, sf_dir, quantity=48):
+@query(with_(SUCC, sql.timed(8)) + "SELECT snap, count(*) AS edges FROM se GROUP BY 1")
+def sql_lane_functions(spark, sf_dir):
     """Lane functions called from SQL."""
     sqlfuncs.register(spark)
-    buyers(spark, sf_dir, 8, quantity).edges.createOrReplaceTempView("lane_edges")
+    buyers(spark, sf_dir, 8).edges.createOrReplaceTempView("lane_edges")
     return spark.sql("SELECT lane AS snap, count(*) AS edges FROM (SELECT explode(l) AS lane FROM (SELECT lane_list(lane_mask(born, 0, 8)) AS l FROM lane_edges)) GROUP BY lane")
 
 

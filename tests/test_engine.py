@@ -176,7 +176,7 @@ def test_direction_rule():
 
 
 def test_closeness_blocks_and_modes(spark, small):
-    lineup = q.purchases(spark, small, 3)
+    lineup = q.handoffs(spark, small, 3, "purchase")
     want = closeness.run(lineup)
     equivalence.assert_same(closeness.run(lineup, blocks=3), want)
     equivalence.assert_same(scatter_gather.run(lineup, "closeness"), want)
