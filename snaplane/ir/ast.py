@@ -108,6 +108,13 @@ class Return:
     value: Expr
 
 
+@dataclass(frozen=True)
+class Do:
+    """A call for its effects alone."""
+
+    call: Invoke
+
+
 @dataclass(frozen=True)
 class Func:
     name: str
@@ -182,7 +189,15 @@ class LReturn:
     live: tuple[str, ...]
 
 
-Stmt = Skip | Seq | Assign | If | While | Break | ForEach | Return | Lanes | LAssign | LIf | LWhile | LBreak | LForEach | LReturn
+@dataclass(frozen=True)
+class LDo:
+    """All active lanes enter the function together."""
+
+    call: Invoke
+    live: tuple[str, ...]
+
+
+Stmt = Skip | Seq | Do | LDo | Assign | If | While | Break | ForEach | Return | Lanes | LAssign | LIf | LWhile | LBreak | LForEach | LReturn
 
 
 def children(node: object) -> list[object]:

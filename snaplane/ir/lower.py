@@ -39,6 +39,7 @@ class State:
     scalars: dict[str, object] = field(default_factory=dict)
     counts: list[int] = field(default_factory=list)
     writes: int = 0
+    returned: bool = False
 
     def cell(self, name: str, lane: int) -> Column:
         return F.col(name) if name in self.shared else F.col(f"{name}__{lane}")
@@ -72,14 +73,20 @@ def _start(graph: LaneGraph, inputs: dict[str, DataFrame]) -> State:
 
 
 def _stmt(s: object, state: State) -> None:
+    if state.returned and not isinstance(s, (A.Skip, A.Seq)):
+        raise NotLowerable(s, "a step after a return: some lanes would go on")
     if isinstance(s, A.Seq):
         for x in s.steps:
             _stmt(x, state)
-    elif isinstance(s, (A.Skip, A.LReturn)):
+    elif isinstance(s, A.Skip):
         return
+    elif isinstance(s, A.LReturn):
+        state.scalars["return"], state.returned = _scalar(s.value, state), True
     elif isinstance(s, A.LAssign) and isinstance(s.target, A.Var):
         state.scalars[s.target.name] = _scalar(s.value, state)
     elif isinstance(s, A.LWhile):
+        if any(isinstance(n, A.LReturn) for n in A.walk(s.body)):
+            raise NotLowerable(s, "a return inside a loop")
         while _scalar(s.test, state):
             _stmt(s.body, state)
             state.writes += 1

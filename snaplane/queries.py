@@ -532,6 +532,16 @@ def bfs4_parallel(spark, sf_dir):
     return parallel.bfs(lineup, bfs.pick_sources(lineup, 40), 4)
 
 
+@query(with_(SUCC, sql.timed(8), sql.sources(1), sql.bfs(3), recursive=True) + "SELECT sv.snap, sv.v, coalesce(d.dist, 1000000) AS dist FROM sv LEFT JOIN dist d ON d.snap = sv.snap AND d.v = sv.v")
+def bfs_rewritten(spark, sf_dir):
+    """Levels of one source from the single-snapshot program, rewritten lane-wise and lowered; what is out of reach is far."""
+    from snaplane.ir import lower, programs, rules
+
+    lineup = buyers(spark, sf_dir, 8)
+    tree = rules.rewrite(programs.reach(bfs.pick_sources(lineup, 1).first()["source"], 3))
+    return lower.run(tree, lineup, {})["d"].select("snap", "v", F.col("value").cast("long").alias("dist"))
+
+
 @query(with_(HAND, sql.timed(N), sql.sources(40), sql.bfs(12), recursive=True) + "SELECT snap, source, v, dist FROM dist")
 def bfs_unbounded(spark, sf_dir):
     """Searches until nothing new is found."""
