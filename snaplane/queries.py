@@ -1001,9 +1001,9 @@ def stream_sessions(spark, sf_dir):
     return replay.sessions(spark, sf_dir)
 
 
-@query("SELECT count(*) AS events, 0 AS late FROM events")
+@query("WITH a AS (SELECT ts, event_id % 4 AS turn FROM events), m AS (SELECT t.turn, (SELECT max(ts) FROM a WHERE a.turn < t.turn) - INTERVAL 7 DAY AS mark FROM (SELECT DISTINCT turn FROM a) t) SELECT count(*) AS events, count(*) FILTER (WHERE ts < mark) AS late FROM a JOIN m USING (turn)")
 def stream_late(spark, sf_dir):
-    """Rows behind the watermark, counted by the stream itself."""
+    """Rows behind the watermark of a stream whose files come out of order, counted by the stream itself."""
     from snaplane.streaming import replay
 
     return replay.late_rows(spark, sf_dir)
@@ -1011,7 +1011,7 @@ def stream_late(spark, sf_dir):
 
 @query(with_("days AS (SELECT user_id AS src, dst, epoch_us(t) // 86400000000 AS day FROM (SELECT user_id, lead(user_id) OVER w AS dst, lead(ts) OVER w AS t FROM events WINDOW w AS (PARTITION BY event_type, CAST(ts AS DATE) ORDER BY ts, event_id)) WHERE dst IS NOT NULL AND dst <> user_id)", "b AS (SELECT src, dst, min(day) AS day FROM days GROUP BY 1, 2)") + "SELECT CAST(day - (SELECT min(day) FROM b) AS INTEGER) AS snap, count(*) AS new_edges FROM b GROUP BY 1")
 def stream_cohorts(spark, sf_dir):
-    """Edges by first day, from cohorts run as windows close."""
+    """Edges by first day, from cohorts run as the watermark closes days."""
     from snaplane.streaming import replay
 
     return replay.edges_by_day(spark, sf_dir)

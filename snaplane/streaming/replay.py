@@ -10,7 +10,7 @@ import uuid
 from collections.abc import Callable, Iterator
 
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
@@ -110,35 +110,92 @@ def handoff_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _replay(handoffs(stream), "append").groupBy("event_type", "src", "dst").agg(F.count(F.lit(1)).alias("times"))
 
 
-def late_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """(events, late): rows of the stream, and rows behind the watermark of their micro-batch."""
-    seen: dict[str, int] = {"late": 0, "mark": -(1 << 62)}
-    delay = 7 * DAY
+def _arrivals(spark: SparkSession, sf_dir: str, work: Scratch, turn: Column, turns: int) -> DataFrame:
+    """The events as a stream that arrives in ``turns`` files, one a micro-batch: those of turn 0 first."""
+    events = spark.read.parquet(f"{sf_dir}/events.parquet").withColumn("turn", turn)
+    for n in range(turns):  # a few files, whose times of writing are the order of arrival
+        events.where(F.col("turn") == n).drop("turn").coalesce(1).write.parquet(f"{work.root}/arrivals/turn={n}")
+    stream = spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", 1).parquet(f"{work.root}/arrivals/turn=*")
+    return stream.withColumn("ts", F.col("ts").cast("timestamp"))
 
-    def count(batch: DataFrame, number: int) -> None:
-        n, low_late, top = batch.agg(F.count(F.lit(1)), F.count_if(F.unix_micros("ts") < seen["mark"]), F.max(F.unix_micros("ts"))).first()
-        seen["events"] = seen.get("events", 0) + n
-        seen["late"] += low_late
-        if top is not None:
-            seen["mark"] = max(seen["mark"], top - delay)
 
+class Marks:
+    """What each micro-batch saw, one row a batch in the shared folder: a restarted stream goes on from it."""
+
+    def __init__(self, work: Scratch):
+        self.work, self.path = work, f"{work.root}/marks"
+
+    def before(self, number: int) -> tuple[int | None, int | None]:
+        """Greatest time, and first day not closed, before a batch."""
+        if not number:
+            return None, None
+        return tuple(self.table().where(F.col("batch") < number).agg(F.max("top"), F.max("closed")).first())
+
+    def put(self, number: int, **values: int | None) -> None:
+        row = {"events": None, "late": None, "top": None, "closed": None, **values}
+        self.work.spark.createDataFrame([tuple(row.values())], "events long, late long, top long, closed long").write.mode("overwrite").parquet(f"{self.path}/batch={number}")
+
+    def table(self) -> DataFrame:
+        return self.work.spark.read.schema("events long, late long, top long, closed long, batch long").parquet(self.path)
+
+
+def late_rows(spark: SparkSession, sf_dir: str, delay: int = 7 * DAY, turns: int = 4) -> DataFrame:
+    """(events, late): rows of a stream whose files come out of order, and those more than ``delay`` behind what came before."""
     work = Scratch(spark, "stream")
-    run_cohorts(edge_stream(spark, _files(sf_dir), "7 days", unique=False), count, f"{work.root}/checkpoint").awaitTermination()
-    return spark.createDataFrame([(seen.get("events", 0), seen["late"])], "events long, late int")
+    marks = Marks(work)
+
+    def count(batch: DataFrame, number: int) -> None:
+        top = marks.before(number)[0]
+        mark = F.lit(None).cast("long") if top is None else F.lit(top - delay)
+        n, late, newest = batch.agg(F.count(F.lit(1)), F.count_if(F.unix_micros("ts") < mark), F.max(F.unix_micros("ts"))).first()
+        marks.put(number, events=n, late=late, top=newest)
 
+    run_cohorts(_arrivals(spark, sf_dir, work, F.pmod("event_id", F.lit(turns)), turns), count, f"{work.root}/checkpoint").awaitTermination()
+    return marks.table().agg(F.coalesce(F.sum("events"), F.lit(0)).alias("events"), F.coalesce(F.sum("late"), F.lit(0)).alias("late"))
 
-def edges_by_day(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """(snap, new_edges): hand-off edges by the first day that has them; late edges move that day back."""
+
+def edges_by_day(spark: SparkSession, sf_dir: str, turns: int = 4, delay: int = DAY) -> DataFrame:
+    """(snap, new_edges): hand-off edges by the first day that has them.
+
+    Events arrive in order of time. When the watermark, ``delay`` behind the newest event, has
+    passed a day's end, that day is closed and its cohort runs: the batch engine makes the
+    edges of the days that closed with this micro-batch and keeps those no earlier day had.
+    """
     from snaplane.sources.graphs import handoff
 
     work = Scratch(spark, "stream")
+    marks = Marks(work)
+    rows_path, edges_path = f"{work.root}/rows", f"{work.root}/edges"
+    low, high = spark.read.parquet(f"{sf_dir}/events.parquet").agg(*[f(F.unix_micros(F.col("ts").cast("timestamp"))) for f in (F.min, F.max)]).first()
+    if low is None:
+        return spark.createDataFrame([], "snap int, new_edges long")
+
+    def close(number: int, start: int, stop: int) -> None:
+        """Run the cohort of days start to stop - 1."""
+        micros = F.unix_micros(F.col("ts").cast("timestamp"))
+        days = spark.read.schema(EVENTS).parquet(f"{rows_path}/*").where((micros >= start * DAY) & (micros < stop * DAY))
+        days.write.mode("overwrite").parquet(f"{work.root}/closed-{number}/events.parquet")
+        edges = handoff(spark, f"{work.root}/closed-{number}").edges.select("src", "dst", F.expr(f"t_add div {DAY}L").alias("day"))
+        if number:
+            known = spark.read.schema(edges.schema).parquet(*[f"{edges_path}/batch={k}" for k in range(number)])
+            edges = edges.join(known.select("src", "dst"), ["src", "dst"], "left_anti")
+        edges.write.mode("overwrite").parquet(f"{edges_path}/batch={number}")
 
     def keep(batch: DataFrame, number: int) -> None:
-        batch.write.mode("overwrite").parquet(f"{work.root}/rows/batch={number}")
-
-    stream = edge_stream(spark, _files(sf_dir), unique=False).select("event_id", F.col("ts").cast("timestamp_ntz").alias("ts"), "user_id", "event_type", "value", "props")
-    run_cohorts(stream, keep, f"{work.root}/checkpoint").awaitTermination()
-    spark.read.parquet(f"{work.root}/rows").drop("batch").write.mode("overwrite").parquet(f"{work.root}/tables/events.parquet")
-    edges = handoff(spark, f"{work.root}/tables").edges.withColumn("day", F.expr(f"t_add div {DAY}L"))
+        batch.withColumn("ts", F.col("ts").cast("timestamp_ntz")).write.mode("overwrite").parquet(f"{rows_path}/batch={number}")
+        top, closed = marks.before(number)
+        newest = batch.agg(F.max(F.unix_micros("ts"))).first()[0]
+        top = max(x for x in (top, newest, low) if x is not None)
+        start = low // DAY if closed is None else closed
+        stop = max(start, (top - delay) // DAY)
+        close(number, start, stop)
+        marks.put(number, top=top, closed=stop)
+
+    span = (high - low) // turns + 1
+    turn = ((F.unix_micros(F.col("ts").cast("timestamp")) - low) / span).cast("int")
+    run_cohorts(_arrivals(spark, sf_dir, work, turn, turns), keep, f"{work.root}/checkpoint").awaitTermination()
+    last, closed = marks.table().agg(F.max("batch"), F.max("closed")).first()
+    close(last + 1, closed, high // DAY + 1)
+    edges = spark.read.parquet(edges_path).select("src", "dst", "day")
     first = edges.agg(F.min("day").alias("first"))
     return edges.join(F.broadcast(first), F.lit(True)).groupBy((F.col("day") - F.col("first")).cast("int").alias("snap")).agg(F.count(F.lit(1)).alias("new_edges"))
