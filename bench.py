@@ -63,6 +63,7 @@ def main() -> None:
     run("closeness200_16", lambda: closeness.run(purchases, sample))
     run("dfs10_64", lambda: dfs.run(deep, heads, 10))
     run("scc_64", lambda: scc.run(deep, "tarjan"))
+    run("scc_64_lockstep", lambda: scc.run(deep, "lockstep"))
     single = {
         "pagerank5": few(buyers, lambda e: sequential.pagerank(e, 5)),
         "triangles": few(traders, sequential.triangles),

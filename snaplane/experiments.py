@@ -38,7 +38,7 @@ def _six(lineup: Lineup, deep: Lineup, small: Lineup) -> dict[str, tuple[Lineup,
         "bfs4": (deep, lambda w: bfs.run(deep, start, 4, width=w), lambda e: sequential.bfs(e, start, 4)),
         "closeness": (small, lambda w: closeness.run(small, sample, width=w), lambda e: sequential.closeness(e, sample)),
         "dfs10": (deep, lambda w: dfs.run(deep, heads, 10, width=w), None),
-        "scc": (deep, lambda w: scc.run(deep, "tarjan", w), None),
+        "scc": (deep, lambda w: scc.run(deep, "lockstep", w), None),
     }
 
 
@@ -139,7 +139,7 @@ def direction_tuning(spark: SparkSession, sf: str, n: int = 16) -> DataFrame:
 def scc_sharing(spark: SparkSession, sf: str, widths: tuple[int, ...] = (1, 4, 16)) -> DataFrame:
     """Strongly connected components gain little from running together."""
     deep = q.buyers(spark, sf, 16, 48)
-    return _table(spark, [("scc", "tarjan", 16, w, 0.8, timed(lambda w=w: over_cohorts(deep, lambda g: scc.lanes(g, "tarjan"), w))) for w in widths])
+    return _table(spark, [("scc", "lockstep", 16, w, 0.8, timed(lambda w=w: over_cohorts(deep, lambda g: scc.lanes(g, "lockstep"), w))) for w in widths])
 
 
 WORKLOADS = {

@@ -18,10 +18,11 @@ from snaplane.plans.results import over_cohorts
 from snaplane.plans.snapshots import hash_order
 from snaplane.session import Scratch
 
-#: When a level pulls: when the frontier's edges exceed the unseen side's over ALPHA; back to pushing when the frontier is
-#: smaller than V over BETA. The usual ALPHA of 14 counts on a pull that stops at the first hit; a join reads all in-edges,
-#: so here a pull pays only where less is unseen than the frontier holds, and the state then has most pairs anyway.
-ALPHA, BETA = 1, 24
+#: Published practice of direction-optimising search: leave push when the frontier's edges exceed the unseen side's over ALPHA, return when the frontier is smaller than V over BETA.
+ALPHA, BETA = 14, 24
+#: That ALPHA counts on a pull that stops at the first hit; a join reads all in-edges, so here a pull pays only where less
+#: is unseen than the frontier holds, and the state then has most pairs anyway.
+JOIN_ALPHA = 1
 
 
 def pick_sources(lineup: Lineup, k: int = 40, seed: str = "bfs") -> DataFrame:
@@ -77,10 +78,10 @@ def joint_statistics(state: DataFrame, degrees: DataFrame, total: int, n_sources
     return {"front_edges": row["f"] or 0, "front": row["n"] or 0, "unseen_edges": total * n_sources - (row["s"] or 0)}
 
 
-def decide(pushing: bool, front_edges: int, unseen_edges: int, front: int, vertices: int) -> bool:
+def decide(pushing: bool, front_edges: int, unseen_edges: int, front: int, vertices: int, alpha: int = ALPHA) -> bool:
     """Whether the next level pushes."""
     if pushing:
-        return front_edges <= unseen_edges / ALPHA
+        return front_edges <= unseen_edges / alpha
     return front < vertices / BETA
 
 
@@ -112,10 +113,10 @@ def levels(graph: LaneGraph, sources: DataFrame, hops: int | None = 4, direction
         if adaptive:
             if direction == "per_lane":
                 s = statistics(state, degrees, graph, totals, n_sources)
-                pushing = [decide(pushing[i], s["front_edges"][i], s["unseen_edges"][i], s["front"][i], sizes[i] * n_sources) for i in w]
+                pushing = [decide(pushing[i], s["front_edges"][i], s["unseen_edges"][i], s["front"][i], sizes[i] * n_sources, JOIN_ALPHA) for i in w]
             else:
                 s = joint_statistics(state, degrees, total, n_sources)
-                pushing = [decide(pushing[0], s["front_edges"], s["unseen_edges"], s["front"], size * n_sources)] * graph.width
+                pushing = [decide(pushing[0], s["front_edges"], s["unseen_edges"], s["front"], size * n_sources, JOIN_ALPHA)] * graph.width
         push_lanes = reduce(lambda m, i: m | lanes.bit(i), [i for i in range(graph.width) if pushing[i]], 0)
         pull_lanes = reduce(lambda m, i: m | lanes.bit(i), [i for i in range(graph.width) if not pushing[i]], 0)
         parts = ([_push(state, edges, push_lanes)] if push_lanes else []) + ([_pull(state, edges, vertices, sources, pull_lanes)] if pull_lanes else [])
