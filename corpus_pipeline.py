@@ -3,8 +3,8 @@
 Every stage takes (spark, docs, sf_dir), works on all rows its predecessor kept, and returns
 the columns of documents; the last one returns token ids and digests.
 
-Null and empty texts are scored like any text, are nobody's near copy, give the mix no words
-(so the mix leaves them out) and encode to no token. Rows of one id with different texts are
+Null and empty texts are scored like any text, are nobody's near copy, count no words in the
+mix (they go where their block goes) and encode to no token. Rows of one id with different texts are
 documents of their own until the mix, where rows of one id share its placements; repeated
 rows leave one as near copies. Rows without an id stay through all stages. Empty tables stay
 empty; extra columns are carried along.
