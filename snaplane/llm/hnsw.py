@@ -4,8 +4,8 @@ Equal vectors become one node that keeps the k + 1 smallest ids of its rows, eac
 rows have it (k + 1 times at most): no other of its rows can be among the nearest k. Vectors
 are lifted by one coordinate to equal length, so that nearness in a graph and inner product
 agree. Where nodes are too many for one shard, cells around centroids, fitted on a bounded
-sample, take the nodes near them, and a cell of more than SHARD_NODES nodes is dealt to
-several shards by hash. Every shard's graph is built in its own task and kept as flat arrays
+sample, take the nodes near them, and a cell of more nodes than a shard takes (SHARD_NODES, or fewer where
+vectors are long) is dealt to several shards by hash. Every shard's graph is built in its own task and kept as flat arrays
 in one row. Nodes are inserted in batches: a batch descends greedily level by level and keeps
 a beam of candidates on the levels it joins, to which its own earlier members are added; a
 node links to diverse near candidates, and they link back.
@@ -38,10 +38,13 @@ from snaplane.session import Scratch
 
 LINKS = 16
 BASE_LINKS = 32
-CANDIDATES = 96
-BEAM = 256
-SHARD_NODES = 4096
+CANDIDATES = 160
+BEAM = 448
+#: A shard holds at most so many nodes, and so many bytes of vectors.
+SHARD_NODES, SHARD_BYTES = 16384, 64 << 20
 INSERT_BATCH = 256
+#: Nodes of a beam whose links are followed in one turn.
+EXPAND = 4
 QUERIES_PER_TASK = 8192
 SEARCH_BATCH = 512
 #: Centroids: at most this many cells, fitted on about this many nodes each, for the vector lengths with most nodes.
@@ -94,24 +97,28 @@ def _sweep(x: np.ndarray, links: np.ndarray, start: np.ndarray, queries: np.ndar
     ids = np.full((q, beam), -1, np.int64)
     sims = np.full((q, beam), -np.inf, np.float32)
     done = np.ones((q, beam), bool)
-    seen = np.zeros((q, n), bool)
+    # Which turn's place first reached a node, so that one node in several lists counts once.
+    seen = np.zeros((q, n), np.int16)
     ids[:, 0], sims[:, 0], done[:, 0] = start, np.einsum("qd,qd->q", queries, x[start]), False
-    seen[np.arange(q), start] = True
-    active = np.arange(q)
+    seen[np.arange(q), start] = 1
+    active, wide = np.arange(q), min(EXPAND, beam)
     while True:
         open_sims = np.where(done[active], -np.inf, sims[active])
-        pick = open_sims.argmax(1)
-        live = open_sims[np.arange(len(active)), pick] > -np.inf
-        active, pick = active[live], pick[live]
+        pick = np.argpartition(-open_sims, wide - 1, axis=1)[:, :wide]
+        opened = np.take_along_axis(open_sims, pick, 1) > -np.inf
+        live = opened.any(1)
+        active, pick, opened = active[live], pick[live], opened[live]
         if not len(active):
             return ids, sims
-        done[active, pick] = True
-        near = links[ids[active, pick]].astype(np.int64)
-        fresh = (near >= 0) & ~seen[active[:, None], np.maximum(near, 0)]
-        row, col = np.nonzero(fresh)
-        seen[active[row], near[row, col]] = True
+        done[active[:, None], pick] = True
+        near = np.where(opened[:, :, None], links[ids[active[:, None], pick]], -1).reshape(len(active), -1)
+        row, col = np.nonzero((near >= 0) & (seen[active[:, None], np.maximum(near, 0)] == 0))
+        seen[active[row], near[row, col]] = col + 1
+        once = seen[active[row], near[row, col]] == col + 1
+        row, col = row[once], col[once]
         found = np.full(near.shape, -np.inf, np.float32)
         found[row, col] = np.einsum("fd,fd->f", queries[active[row]], x[near[row, col]])
+        fresh = found > -np.inf
         all_sims = np.concatenate([sims[active], found], axis=1)
         keep = np.argpartition(-all_sims, beam - 1, axis=1)[:, :beam]
         sims[active] = np.take_along_axis(all_sims, keep, 1)
@@ -282,13 +289,18 @@ def fit_centroids(vectors: np.ndarray, longest: float, cells: int, turns: int =
     return centroids
 
 
+def _room(shard_nodes: int) -> Column:
+    """Nodes of a shard, by the length of its vectors."""
+    return F.greatest(F.lit(1), F.least(F.lit(shard_nodes), F.floor(F.lit(SHARD_BYTES) / (8 * F.col("dim"))))).cast("int")
+
+
 def fit_cells(nodes: DataFrame, shard_nodes: int) -> dict[int, Cells]:
     """Cells of the vector lengths that need more than one shard; at most CELLED_LENGTHS of them, others have one cell."""
     length = F.sqrt(F.aggregate("v", F.lit(0.0), lambda a, x: a + x * x))
-    large = nodes.groupBy("dim").agg(F.count(F.lit(1)).alias("n"), F.max(length).alias("longest")).where(F.col("n") > shard_nodes)
+    large = nodes.groupBy("dim").agg(F.count(F.lit(1)).alias("n"), F.max(length).alias("longest")).withColumn("room", _room(shard_nodes)).where("n > room")
     out = {}
     for r in large.orderBy(F.col("n").desc(), "dim").limit(CELLED_LENGTHS).collect():
-        cells = min(MAX_CELLS, math.ceil(r["n"] / shard_nodes))
+        cells = min(MAX_CELLS, math.ceil(r["n"] / r["room"]))
         share = min(1.0, cells * SAMPLE_PER_CELL / r["n"])
         some = nodes.where((F.col("dim") == r["dim"]) & (F.pmod("h2", F.lit(1 << 30)) < int(share * (1 << 30)))).select("h2", "v")
         rows = some.limit(2 * cells * SAMPLE_PER_CELL).toArrow().sort_by("h2")
@@ -374,7 +386,7 @@ def build_index(rows: DataFrame, keep_ids: int, work: Scratch, shard_nodes: int
     cells = fit_cells(nodes, shard_nodes)
     placed = work.save(place_nodes(nodes, cells), "placed")
     work.free("nodes")
-    shards = work.save(placed.groupBy("dim", "cell").agg(F.ceil(F.count(F.lit(1)) / shard_nodes).cast("int").alias("parts")), "shards")
+    shards = work.save(placed.groupBy("dim", "cell").agg(F.ceil(F.count(F.lit(1)) / F.first(_room(shard_nodes))).cast("int").alias("parts")), "shards")
     dealt = placed.join(shards, ["dim", "cell"]).withColumn("part", F.pmod("h1", "parts").cast("int"))
     index = work.save(dealt.groupBy("dim", "cell", "part").applyInArrow(_build, INDEX), "index")
     return index, placed, shards, cells

@@ -60,10 +60,10 @@ def test_recall_of_one_full_shard():
 
 def test_recall_over_full_shards(llm):
     """Directions without any order: the hardest case, five shards of production size."""
-    x = np.random.default_rng(1).normal(size=(17_000, 64))
+    x = np.random.default_rng(1).normal(size=(66_000, 64))
     asked, hits = recall(x, found_by(hnsw.nearest(llm, table_of(llm, x), F.col("vec_id") % 50 == 0, 20)))
     print("recall over five shards", hits)
-    assert asked == 340 and hits >= 0.95
+    assert asked == 1320 and hits >= 0.95
 
 
 def test_clustered_queries_visit_few_cells(llm):
@@ -95,3 +95,22 @@ def test_a_hot_cell_is_split_and_ties_cross_shards(llm):
         sims = x @ x[q]
         want = sorted((i for i in range(len(x)) if i != q), key=lambda i: (-sims[i], i))[:20]
         assert sorted(-sims[found]) == sorted(-sims[want]) or len(set(found) & set(want)) >= 18
+
+
+def test_long_vectors_make_smaller_shards(llm, monkeypatch):
+    monkeypatch.setattr(hnsw, "SHARD_BYTES", 8 * 24 * 100)
+    x = np.random.default_rng(4).normal(size=(900, 24))
+    rows = table_of(llm, x).select("vec_id", F.col("embedding").alias("v"))
+    index = hnsw.build_index(rows, 21, Scratch(llm, "long"))[0]
+    sizes = [r["n"] for r in index.select(F.size("ids").alias("n")).collect()]
+    assert sum(sizes) == 900 and len(sizes) >= 9 and max(sizes) <= 200
+
+
+def test_a_node_in_several_lists_counts_once():
+    x = np.random.default_rng(6).normal(size=(400, 8)).astype(np.float32)
+    links = np.argsort(-(x @ x.T), axis=1)[:, :16].astype(np.int32)
+    ids, sims = hnsw._sweep(x, links, np.zeros(30, np.int64), x[:30], 50)
+    for q, (found, values) in enumerate(zip(ids, sims, strict=True)):
+        found = found[found >= 0]
+        assert len(set(found.tolist())) == len(found)
+        np.testing.assert_allclose(values[: len(found)], x[found] @ x[q], rtol=1e-4, atol=1e-4)
