@@ -116,7 +116,9 @@ def test_accuracy_on_held_out_rows(llm, oracle_dir):
     assert np.mean([r["predicted"] == labels[r["doc_id"]]["quality"] for r in quality_rows]) > 0.9
     toxic_rows = [r for r in Q["op6_toxicity"](llm, oracle_dir).collect() if r["held_out"] and r["doc_id"] in labels]
     clean = [r["predicted"] for r in toxic_rows if labels[r["doc_id"]]["toxic"] == 0]
-    assert np.mean(clean) < 0.05
+    caught = [r["predicted"] for r in toxic_rows if labels[r["doc_id"]]["toxic"] == 1]
+    print("toxic held out, caught", len(caught), sum(caught))
+    assert np.mean(clean) < 0.05 and np.mean(caught) >= 0.6
     langs = by_id(queries.table(llm, oracle_dir, "documents"))
     found = [r for r in Q["op7_language"](llm, oracle_dir).collect() if r["held_out"]]
     assert np.mean([r["lang_pred"] == langs[r["doc_id"]]["lang"] for r in found]) > 0.97
