@@ -6,9 +6,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from snaplane.operators.bfs import levels
+from snaplane.operators.distances import SET_EDGES, sums
 from snaplane.plans.lanegraph import LaneGraph, vertex_masks
 from snaplane.plans.snapshots import hash_order
 from snaplane.plans.temporal import TemporalGraph
+from snaplane.session import Scratch
 
 
 def graph_profile(graph: TemporalGraph, name: str, distances: int | None = 0) -> DataFrame:
@@ -29,5 +31,9 @@ def graph_profile(graph: TemporalGraph, name: str, distances: int | None = 0) ->
     sources = lane.vertices.select(F.col("v").alias("source"))
     if distances:
         sources = sources.orderBy(hash_order("profile", "source"), "source").limit(distances)
-    found = levels(lane, sources, None, "push", "profile").where("hop > 0")
-    return out.join(found.agg(F.max("hop").alias("diameter"), F.avg("hop").alias("mean_distance")), F.lit(True))
+    kept = Scratch(edges.sparkSession, "profile").save(lane.masked(born).select(F.lit(0).alias("snap"), "src", "dst", "mask"), "edges")
+    if kept.count() <= SET_EDGES:
+        found = sums(kept, sources, 1, sources.count()).where("reached > 0").agg(F.max("furthest").alias("diameter"), (F.sum("sum_dist") / F.sum("reached")).alias("mean_distance"))
+    else:
+        found = levels(lane, sources, None, "push", "profile").where("hop > 0").agg(F.max("hop").alias("diameter"), F.avg("hop").alias("mean_distance"))
+    return out.join(found, F.lit(True))
