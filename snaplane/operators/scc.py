@@ -1,11 +1,16 @@
 """Strongly connected components: all lanes of a cohort in lockstep, each lane by itself, or classes by reach.
 
-Lockstep takes one task a cohort, the kernel per lane one task a lane; both need the edges to
-fit that task and raise an error beyond KERNEL_EDGES. Classes by reach have no such bound.
+Lockstep takes one task a cohort, the kernel per lane one task a lane. Beyond KERNEL_EDGES edges the
+graph is first cut into its connected parts, directions ignored, and tasks take one part or several small
+ones; components never span two. A part that is larger still is divided by reach until what is left fits
+a task; the count of steps has no such way and raises an error. Classes by reach have no bound.
 """
 
 from __future__ import annotations
 
+from collections.abc import Callable
+from functools import reduce
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -14,7 +19,8 @@ from pyspark.sql import functions as F
 from snaplane.functions import lanes as lane_functions
 from snaplane.kernels.lockstep_scc import Lockstep
 from snaplane.kernels.tarjan import tarjan_table
-from snaplane.plans.lanegraph import LaneGraph, Lineup
+from snaplane.operators import components
+from snaplane.plans.lanegraph import LaneGraph, Lineup, vertex_masks
 from snaplane.plans.results import over_cohorts, to_long
 from snaplane.session import Scratch
 
@@ -37,37 +43,81 @@ def _lockstep(first: int, width: int, single: bool, cost: bool):
     return run
 
 
-def _guarded(graph: LaneGraph) -> DataFrame:
-    edges = graph.masked(graph.edges).select("src", "dst", "mask")
-    count = edges.count()
-    if count > KERNEL_EDGES:
-        raise ValueError(f"{count} edges do not fit a task; use the method 'reach'")
-    return edges
+def _parts(graph: LaneGraph) -> tuple[DataFrame, DataFrame | None]:
+    """(part, src, dst, mask) that fit tasks by part, and (src, dst, mask) of what does not."""
+    work = Scratch(graph.edges.sparkSession, "scc-parts")
+    edges = work.save(graph.masked(graph.edges).select("src", "dst", "mask"), "edges")
+    if edges.count() <= KERNEL_EDGES:
+        return edges.withColumn("part", F.lit(0).cast("long")), None
+    whole = edges.select("src", "dst", F.lit(0).alias("born"))
+    whole = LaneGraph(whole, vertex_masks(whole, "born"), 0, 1, "born")
+    roots = components.lanes(whole).select(F.col("v").alias("src"), F.col("component").alias("root"))
+    rooted = work.save(edges.join(roots, "src").select("root", "src", "dst", "mask"), "rooted")
+    work.free("edges")
+    sizes = rooted.groupBy("root").agg(F.count(F.lit(1)).alias("n"))
+    # Small parts share tasks: bins are filled to an eighth on average, and none of their parts is above a 64th.
+    small = F.col("n") <= KERNEL_EDGES // 64
+    total = sizes.where(small).agg(F.sum("n")).first()[0] or 0
+    bins = max(1, -(-8 * total // KERNEL_EDGES))
+    part = F.when(small, -1 - F.pmod(F.xxhash64("root"), F.lit(bins))).otherwise(F.col("root"))
+    dealt = work.save(rooted.join(sizes.select("root", part.alias("part"), (F.col("n") > KERNEL_EDGES).alias("large")), "root").drop("root"), "parts", "large")
+    work.free("rooted")
+    large = dealt.where("large").select("src", "dst", "mask")
+    return dealt.where("not large").select("part", "src", "dst", "mask"), large if large.take(1) else None
+
+
+def _by_kernel(graph: LaneGraph, kernel: Callable[[LaneGraph, DataFrame], DataFrame]) -> DataFrame:
+    """Components from a kernel that takes edges by part."""
+    fitting, large = _parts(graph)
+    found = kernel(graph, fitting)
+    if large is None:
+        return found
+    rest = LaneGraph(large, vertex_masks(large, "mask"), graph.first, graph.width, "mask", graph.directed)
+    return found.unionByName(by_reach(rest, finish=kernel))
+
+
+def _walk_lockstep(single: bool) -> Callable[[LaneGraph, DataFrame], DataFrame]:
+    return lambda g, edges: edges.groupBy("part").applyInArrow(_lockstep(g.first, g.width, single, False), "snap int, v long, component long")
+
+
+def _walk_tarjan(g: LaneGraph, edges: DataFrame) -> DataFrame:
+    rows = lane_functions.explode_lanes(edges.select("part", "src", "dst", "mask"), "mask", g.width, "snap", g.first)
+    return rows.groupBy("snap", "part").applyInArrow(tarjan_table, "snap int, v long, component long")
 
 
 def by_lockstep(graph: LaneGraph, single: bool = True) -> DataFrame:
     """All lanes in one numbering; lanes at the same vertex share its steps."""
-    return _guarded(graph).groupBy().applyInArrow(_lockstep(graph.first, graph.width, single, False), "snap int, v long, component long")
+    return _by_kernel(graph, _walk_lockstep(single))
 
 
 def steps(lineup: Lineup, width: int = 64, single: bool = False) -> DataFrame:
     """Divergence: steps of each cohort, and how many lanes shared one."""
-    return over_cohorts(lineup, lambda g: _guarded(g).groupBy().applyInArrow(_lockstep(g.first, g.width, single, True), STEPS), width)
+
+    def one(graph: LaneGraph) -> DataFrame:
+        fitting, large = _parts(graph)
+        if large is not None:
+            raise ValueError(f"a connected part of more than {KERNEL_EDGES} edges does not fit a task")
+        found = fitting.groupBy("part").applyInArrow(_lockstep(graph.first, graph.width, single, True), STEPS)
+        counts = ("entered", "entered_lanes", "read", "read_lanes", "alone")
+        sums = found.groupBy("first").agg(*[F.sum(c).alias(c) for c in counts])
+        mean = (F.col("entered_lanes") + F.col("read_lanes")) / F.greatest(F.col("entered") + F.col("read"), F.lit(1))
+        return sums.select("first", *counts, mean.alias("mean_lanes"))
+
+    return over_cohorts(lineup, one, width)
 
 
 def by_tarjan(graph: LaneGraph) -> DataFrame:
     """Side by side: each lane's edges in one task, nothing shared."""
-    _guarded(graph)
-    rows = lane_functions.explode_lanes(graph.masked(graph.edges).select("src", "dst", "mask"), "mask", graph.width, "snap", graph.first)
-    return rows.groupBy("snap").applyInArrow(tarjan_table, "snap int, v long, component long")
+    return _by_kernel(graph, _walk_tarjan)
 
 
-def by_reach(graph: LaneGraph, steps: int = 2) -> DataFrame:
+def by_reach(graph: LaneGraph, steps: int = 2, finish: Callable[[LaneGraph, DataFrame], DataFrame] | None = None) -> DataFrame:
     """Least ids are spread forwards and backwards inside classes; vertices where both agree are settled.
 
     Two vertices of one component reach, and are reached from, the same least ids, so edges
     between vertices whose pairs of ids differ can be cut; what is left is spread again. The
-    least vertex of every class settles with its component in each pass, so all end.
+    least vertex of every class settles with its component in each pass, so all end. ``finish`` is
+    a kernel that takes over as soon as the edges left fit a task.
     """
     work = Scratch(graph.edges.sparkSession, "scc")
     w, key = range(graph.width), graph.encoding
@@ -81,6 +131,10 @@ def by_reach(graph: LaneGraph, steps: int = 2) -> DataFrame:
         flags = [(graph.on(i) & F.col(f"p{i}") & F.col(f"q{i}") & (F.col(f"a{i}") == F.col(f"b{i}"))).alias(f"e{i}") for i in w]
         inside = edges.join(left, "src").join(right, "dst").select("src", "dst", *flags).where(" or ".join(f"e{i}" for i in w))
         inside = work.save(inside, f"inside-{turn}")
+        if finish is not None and inside.count() <= KERNEL_EDGES:
+            left = reduce(lane_functions.or_, [F.when(F.col(f"e{i}"), F.lit(lane_functions.bit(i)).cast("long")).otherwise(F.lit(0)) for i in w])
+            found = finish(graph, inside.select(F.lit(0).cast("long").alias("part"), "src", "dst", left.alias("mask"))).withColumnRenamed("component", "walked")
+            return to_long(state, graph, "r", "component").join(found, ["snap", "v"], "left").select("snap", "v", F.coalesce("component", "walked", "v").alias("component"))
         spread = work.save(state.select("v", *[F.when(graph.on(i) & F.col(f"r{i}").isNull(), F.col("v")).alias(f"f{i}") for i in w], *[F.when(graph.on(i) & F.col(f"r{i}").isNull(), F.col("v")).alias(f"b{i}") for i in w]), f"spread-{turn}-0")
         for r in range(1, 10_000):
             now = spread
