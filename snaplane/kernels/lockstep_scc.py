@@ -34,14 +34,13 @@ class Lockstep:
         self.ids, both = np.unique(np.concatenate([src, dst]), return_inverse=True)
         n, m = len(self.ids), len(src)
         order = np.lexsort((both[m:], both[:m]))
-        self.heads = both[m:][order].tolist()
-        self.owners = [x & ((1 << 64) - 1) for x in mask[order].tolist()]
+        mask = mask.view(np.uint64)
+        self.heads, self.owners = memoryview(both[m:][order].astype(np.int32)), memoryview(mask[order])
         self.first = np.searchsorted(both[:m][order], np.arange(n + 1)).tolist()
-        self.alive = [0] * n
-        for a, b, x in zip(both[:m].tolist(), both[m:].tolist(), (mask.tolist())):
-            x &= (1 << 64) - 1
-            self.alive[a] |= x
-            self.alive[b] |= x
+        alive = np.zeros(n, np.uint64)
+        for ends in (both[:m], both[m:]):
+            np.bitwise_or.at(alive, ends, mask)
+        self.alive = alive.tolist()
         self.width, self.single, self.steps = width, single, Steps()
         self.number = np.full((n, width), -1, np.int32)
         self.low = np.zeros((n, width), np.int32)
@@ -123,35 +122,45 @@ class Lockstep:
             self.held[u] &= ~(1 << lane)
             if u == v:
                 break
-        self.label[members, lane] = min(members)
+        self.label[members if len(members) > 1 else v, lane] = min(members)
 
     def _alone(self, root: int, lane: int, at: int) -> None:
         """The rest of what one lane has below ``root``, by the ordinary algorithm."""
-        bit, number, low = 1 << lane, self.number[:, lane], self.low[:, lane]
-        path = [(root, at)]
-        while path:
-            v, at = path.pop()
-            if at < self.first[v + 1]:
-                path.append((v, at + 1))
-                if not self.owners[at] & bit:
+        bit, number, low = 1 << lane, memoryview(self.number[:, lane]), memoryview(self.low[:, lane])
+        first, owners, heads, seen, held, stack = self.first, self.owners, self.heads, self.seen, self.held, self.stacks[lane]
+        began = clock = int(self.clock[lane])
+        path: list[tuple[int, int]] = []
+        v, end, read = root, first[root + 1], 0
+        while True:
+            if at < end:
+                edge, at = at, at + 1
+                if not owners[edge] & bit:
                     continue
-                u = self.heads[at]
-                self.steps.read += 1
-                self.steps.read_lanes += 1
-                if not self.seen[u] & bit:
-                    number[u] = low[u] = self.clock[lane]
-                    self.clock[lane] += 1
-                    self.seen[u] |= bit
-                    self.held[u] |= bit
-                    self.stacks[lane].append(u)
-                    self.steps.entered += 1
-                    self.steps.entered_lanes += 1
-                    self.steps.alone += 1
-                    path.append((u, self.first[u]))
-                elif self.held[u] & bit:
-                    low[v] = min(low[v], number[u])
+                u = heads[edge]
+                read += 1
+                if not seen[u] & bit:
+                    number[u] = low[u] = clock
+                    clock += 1
+                    seen[u] |= bit
+                    held[u] |= bit
+                    stack.append(u)
+                    path.append((v, at))
+                    v, at, end = u, first[u], first[u + 1]
+                elif held[u] & bit and number[u] < low[v]:
+                    low[v] = number[u]
                 continue
-            if path:  # the root itself is left by the caller
-                low[path[-1][0]] = min(low[path[-1][0]], low[v])
-                if low[v] == number[v]:
-                    self._settle(v, lane)
+            if not path:  # the root itself is left by the caller
+                break
+            least, settled = low[v], low[v] == number[v]
+            if settled:
+                self._settle(v, lane)
+            v, at = path.pop()
+            end = first[v + 1]
+            if least < low[v]:
+                low[v] = least
+        self.clock[lane] = clock
+        self.steps.read += read
+        self.steps.read_lanes += read
+        self.steps.entered += clock - began
+        self.steps.entered_lanes += clock - began
+        self.steps.alone += clock - began

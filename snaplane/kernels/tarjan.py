@@ -11,7 +11,7 @@ def components(src: np.ndarray, dst: np.ndarray) -> tuple[np.ndarray, np.ndarray
     ids, both = np.unique(np.concatenate([src, dst]), return_inverse=True)
     n, m = len(ids), len(src)
     order = np.argsort(both[:m], kind="stable")
-    heads = both[m:][order].tolist()
+    heads = memoryview(both[m:][order].astype(np.int32))
     first = np.searchsorted(both[:m][order], np.arange(n + 1)).tolist()
     number, low, label = [-1] * n, [0] * n, [-1] * n
     stack: list[int] = []

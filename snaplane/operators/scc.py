@@ -1,8 +1,8 @@
 """Strongly connected components: all lanes of a cohort in lockstep, each lane by itself, or classes by reach.
 
-Lockstep takes one task a cohort, the kernel per lane one task a lane. Beyond KERNEL_EDGES edges the
+Lockstep takes one task a cohort, the kernel per lane one task a lane. Beyond TASK_EDGES edges the
 graph is first cut into its connected parts, directions ignored, and tasks take one part or several small
-ones; components never span two. A part that is larger still is divided by reach until what is left fits
+ones; components never span two. A part of more than KERNEL_EDGES is divided by reach until what is left fits
 a task; the count of steps has no such way and raises an error. Classes by reach have no bound.
 """
 
@@ -17,6 +17,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from snaplane.functions import lanes as lane_functions
+from snaplane.kernels.forest import contract
 from snaplane.kernels.lockstep_scc import Lockstep
 from snaplane.kernels.tarjan import tarjan_table
 from snaplane.operators import components
@@ -24,18 +25,23 @@ from snaplane.plans.lanegraph import LaneGraph, Lineup, vertex_masks
 from snaplane.plans.results import over_cohorts, to_long
 from snaplane.session import Scratch
 
-KERNEL_EDGES = 5_000_000
+KERNEL_EDGES = 8_000_000
+#: Edges that are worth cutting into parts, and edges whose parts one task finds, with one row a vertex held.
+TASK_EDGES, FOREST_EDGES = 400_000, 64_000_000
 
 
 STEPS = "first int, entered long, entered_lanes long, read long, read_lanes long, alone long, mean_lanes double"
 
 
 def _lockstep(first: int, width: int, single: bool, cost: bool):
+    """A lane that is left alone takes the same steps in plain numbers, so costs are counted there whether or not ``single``."""
+
     def run(table: pa.Table) -> pa.Table:
-        work = Lockstep(*(table.column(c).to_numpy() for c in ("src", "dst", "mask")), width, single)
+        work = Lockstep(*(table.column(c).to_numpy() for c in ("src", "dst", "mask")), width, single or cost)
         label = work.run()
         if cost:
             s = work.steps
+            s.alone *= single
             return pa.table({"first": pa.array([first], pa.int32()), **{k: pa.array([getattr(s, k)], pa.int64()) for k in ("entered", "entered_lanes", "read", "read_lanes", "alone")}, "mean_lanes": [s.mean_lanes()]})
         v, lane = np.nonzero(label >= 0)
         return pa.table({"snap": pa.array(lane + first, pa.int32()), "v": work.ids[v], "component": work.ids[label[v, lane]]})
@@ -47,18 +53,24 @@ def _parts(graph: LaneGraph) -> tuple[DataFrame, DataFrame | None]:
     """(part, src, dst, mask) that fit tasks by part, and (src, dst, mask) of what does not."""
     work = Scratch(graph.edges.sparkSession, "scc-parts")
     edges = work.save(graph.masked(graph.edges).select("src", "dst", "mask"), "edges")
-    if edges.count() <= KERNEL_EDGES:
+    most, n = min(TASK_EDGES, KERNEL_EDGES), edges.count()
+    if n <= most:
         return edges.withColumn("part", F.lit(0).cast("long")), None
-    whole = edges.select("src", "dst", F.lit(0).alias("born"))
-    whole = LaneGraph(whole, vertex_masks(whole, "born"), 0, 1, "born")
-    roots = components.lanes(whole).select(F.col("v").alias("src"), F.col("component").alias("root"))
+    if n <= FOREST_EDGES:
+        pairs = "src long, dst long"
+        roots = edges.select("src", "dst").mapInArrow(contract, pairs).repartition(1).mapInArrow(contract, pairs).withColumnRenamed("dst", "root")
+    else:
+        whole = edges.select("src", "dst", F.lit(0).alias("born"))
+        whole = LaneGraph(whole, vertex_masks(whole, "born"), 0, 1, "born")
+        roots = components.lanes(whole).select(F.col("v").alias("src"), F.col("component").alias("root"))
+    roots = work.save(roots, "roots")
     rooted = work.save(edges.join(roots, "src").select("root", "src", "dst", "mask"), "rooted")
     work.free("edges")
     sizes = rooted.groupBy("root").agg(F.count(F.lit(1)).alias("n"))
     # Small parts share tasks: bins are filled to an eighth on average, and none of their parts is above a 64th.
-    small = F.col("n") <= KERNEL_EDGES // 64
+    small = F.col("n") <= most // 64
     total = sizes.where(small).agg(F.sum("n")).first()[0] or 0
-    bins = max(1, -(-8 * total // KERNEL_EDGES))
+    bins = max(1, -(-8 * total // most))
     part = F.when(small, -1 - F.pmod(F.xxhash64("root"), F.lit(bins))).otherwise(F.col("root"))
     dealt = work.save(rooted.join(sizes.select("root", part.alias("part"), (F.col("n") > KERNEL_EDGES).alias("large")), "root").drop("root"), "parts", "large")
     work.free("rooted")
