@@ -1,9 +1,10 @@
 """Strongly connected components: all lanes of a cohort in lockstep, each lane by itself, or classes by reach.
 
-Lockstep takes one task a cohort, the kernel per lane one task a lane. Beyond TASK_EDGES edges the
-graph is first cut into its connected parts, directions ignored, and tasks take one part or several small
-ones; components never span two. A part of more than KERNEL_EDGES is divided by reach until what is left fits
-a task; the count of steps has no such way and raises an error. Classes by reach have no bound.
+Lockstep takes one task a cohort, the kernel per lane one task a lane. Of more than TASK_EDGES edges, and up to
+FOREST_EDGES, one task first holds all of them packed and settles large components by what pivots reach, all lanes in
+one word. What is left open, or larger, is cut into its connected parts, directions ignored, and tasks take one part or
+several small ones; components never span two. A part of more than KERNEL_EDGES is divided by reach until what is left
+fits a task. The count of steps takes parts only, and raises an error for one that is larger. Classes by reach have no bound.
 """
 
 from __future__ import annotations
@@ -18,7 +19,9 @@ from pyspark.sql import functions as F
 
 from snaplane.functions import lanes as lane_functions
 from snaplane.kernels.forest import contract
+from snaplane.kernels.held_edges import pack
 from snaplane.kernels.lockstep_scc import Lockstep
+from snaplane.kernels.peel import peel
 from snaplane.kernels.tarjan import tarjan_table
 from snaplane.operators import components
 from snaplane.plans.lanegraph import LaneGraph, Lineup, vertex_masks
@@ -26,7 +29,7 @@ from snaplane.plans.results import over_cohorts, to_long
 from snaplane.session import Scratch
 
 KERNEL_EDGES = 8_000_000
-#: Edges that are worth cutting into parts, and edges whose parts one task finds, with one row a vertex held.
+#: Edges that are worth cutting into parts, and edges that one task holds packed or whose parts it finds, with one row a vertex held.
 TASK_EDGES, FOREST_EDGES = 400_000, 64_000_000
 
 
@@ -79,6 +82,21 @@ def _parts(graph: LaneGraph) -> tuple[DataFrame, DataFrame | None]:
 
 
 def _by_kernel(graph: LaneGraph, kernel: Callable[[LaneGraph, DataFrame], DataFrame]) -> DataFrame:
+    """Components from a kernel, after large ones of large graphs are settled in one task."""
+    edges = graph.masked(graph.edges).select("src", "dst", "mask")
+    if not TASK_EDGES < edges.count() <= FOREST_EDGES:
+        return _by_parts(graph, kernel)
+    packed = edges.mapInArrow(pack, "packed binary").repartition(1)
+    rows = Scratch(edges.sparkSession, "scc-peel").save(packed.mapInArrow(peel, "src long, dst long, mask long, open boolean"), "rows", "open")
+    settled = rows.where("not open").select(F.col("src").alias("v"), F.col("dst").alias("component"), "mask")
+    found = lane_functions.explode_lanes(settled, "mask", graph.width, "snap", graph.first).select("snap", "v", "component")
+    edges = rows.where("open").select("src", "dst", "mask")
+    if not edges.take(1):
+        return found
+    return found.unionByName(_by_parts(LaneGraph(edges, vertex_masks(edges, "mask"), graph.first, graph.width, "mask", graph.directed), kernel))
+
+
+def _by_parts(graph: LaneGraph, kernel: Callable[[LaneGraph, DataFrame], DataFrame]) -> DataFrame:
     """Components from a kernel that takes edges by part."""
     fitting, large = _parts(graph)
     found = kernel(graph, fitting)
