@@ -33,6 +33,18 @@ class Closing:
         return some[hit], at[hit]
 
 
+def _numbered(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Vertices, and the positions of both ends among them; by a table where ids are dense."""
+    low, high = min(int(a.min()), int(b.min())), max(int(a.max()), int(b.max()))
+    if high - low < 8 * len(a) + 1024:
+        seen = np.zeros(high - low + 1, bool)
+        seen[a - low] = seen[b - low] = True
+        at = np.cumsum(seen, dtype=np.int32) - np.int32(1)
+        return np.flatnonzero(seen) + low, at[a - low], at[b - low]
+    ids, both = np.unique(np.concatenate([a, b]), return_inverse=True)
+    return ids, both[: len(a)].astype(np.int32), both[len(a) :].astype(np.int32)
+
+
 def count(a: np.ndarray, b: np.ndarray, born: np.ndarray, mixed: int = 0, lists: bool = False) -> dict[int, int]:
     """Triangles by the latest born of their edges; with ``mixed`` colours those of one colour are left out.
 
@@ -42,15 +54,26 @@ def count(a: np.ndarray, b: np.ndarray, born: np.ndarray, mixed: int = 0, lists:
     out: dict[int, int] = {}
     if len(a) < 3:
         return out
-    ids, both = np.unique(np.concatenate([a, b]), return_inverse=True)
-    n, m = len(ids), len(a)
+    m = len(a)
+    ids, a, b = _numbered(a, b)
+    n = len(ids)
     rank = np.empty(n, np.int64)
-    rank[np.argsort(np.bincount(both, minlength=n), kind="stable")] = np.arange(n)
-    both = rank[both]
-    low, high = np.minimum(both[:m], both[m:]), np.maximum(both[:m], both[m:])
-    keys = low * n + high
-    order = np.argsort(keys)
-    keys, low, high, born = keys[order], low[order], high[order], born[order]
+    rank[np.argsort(np.bincount(a, minlength=n) + np.bincount(b, minlength=n), kind="stable")] = np.arange(n)
+    a, b = rank[a], rank[b]
+    keys = np.minimum(a, b) * n + np.maximum(a, b)
+    del a, b
+    bits = max(1, int(born.max()).bit_length())
+    if int(born.min()) >= 0 and n * n < 1 << 62 - bits:  # one number an edge is sorted in place
+        keys <<= bits
+        keys |= born
+        keys.sort()
+        born = (keys & ((1 << bits) - 1)).astype(np.int32)
+        keys >>= bits
+    else:
+        order = np.argsort(keys)
+        keys, born = keys[order], born[order]
+    low = keys // n
+    high = keys - low * n
     closing = Closing(keys)
     hues = np.empty(n, np.int64)
     if mixed:
