@@ -10,6 +10,7 @@ from __future__ import annotations
 from dataclasses import dataclass
 
 import numpy as np
+import pyarrow as pa
 
 from snaplane.kernels.dfs import lane_list
 
@@ -28,6 +29,12 @@ class Steps:
         """Lanes that shared a step, on average."""
         return (self.entered_lanes + self.read_lanes) / max(1, self.entered + self.read)
 
+    def batch(self, first: int) -> pa.RecordBatch:
+        """One row for a cohort from ``first``."""
+        counts = ("entered", "entered_lanes", "read", "read_lanes", "alone")
+        columns = [pa.array([first], pa.int32()), *(pa.array([getattr(self, c)], pa.int64()) for c in counts), pa.array([self.mean_lanes()])]
+        return pa.RecordBatch.from_arrays(columns, names=["first", *counts, "mean_lanes"])
+
 
 class Lockstep:
     def __init__(self, src: np.ndarray, dst: np.ndarray, mask: np.ndarray, width: int, single: bool = True):

@@ -4,7 +4,11 @@ Lockstep takes one task a cohort, the kernel per lane one task a lane. Of more t
 FOREST_EDGES, one task first holds all of them packed and settles large components by what pivots reach, all lanes in
 one word. What is left open, or larger, is cut into its connected parts, directions ignored, and tasks take one part or
 several small ones; components never span two. A part of more than KERNEL_EDGES is divided by reach until what is left
-fits a task. The count of steps takes parts only, and raises an error for one that is larger. Classes by reach have no bound.
+fits a task. Classes by reach have no bound.
+
+The count of steps walks graphs of up to FOREST_EDGES edges lane by lane in one task that holds all edges, and compares
+the paths of the lanes, which gives the counts of the lockstep. It cuts larger ones, and those of more than WALK_ENDS
+ends, into parts; it raises an error where the parts of more than KERNEL_EDGES have more than FOREST_EDGES together.
 """
 
 from __future__ import annotations
@@ -20,6 +24,7 @@ from pyspark.sql import functions as F
 from snaplane.functions import lanes as lane_functions
 from snaplane.kernels.forest import contract
 from snaplane.kernels.held_edges import pack
+from snaplane.kernels.lane_walks import counted
 from snaplane.kernels.lockstep_scc import Lockstep
 from snaplane.kernels.peel import peel
 from snaplane.kernels.tarjan import tarjan_table
@@ -31,6 +36,8 @@ from snaplane.session import Scratch
 KERNEL_EDGES = 8_000_000
 #: Edges that are worth cutting into parts, and edges that one task holds packed or whose parts it finds, with one row a vertex held.
 TASK_EDGES, FOREST_EDGES = 400_000, 64_000_000
+#: Ends of edges, sources and targets counted apart, of a graph that one task walks lane by lane.
+WALK_ENDS = 8_000_000
 
 
 STEPS = "first int, entered long, entered_lanes long, read long, read_lanes long, alone long, mean_lanes double"
@@ -43,9 +50,8 @@ def _lockstep(first: int, width: int, single: bool, cost: bool):
         work = Lockstep(*(table.column(c).to_numpy() for c in ("src", "dst", "mask")), width, single or cost)
         label = work.run()
         if cost:
-            s = work.steps
-            s.alone *= single
-            return pa.table({"first": pa.array([first], pa.int32()), **{k: pa.array([getattr(s, k)], pa.int64()) for k in ("entered", "entered_lanes", "read", "read_lanes", "alone")}, "mean_lanes": [s.mean_lanes()]})
+            work.steps.alone *= single
+            return pa.Table.from_batches([work.steps.batch(first)])
         v, lane = np.nonzero(label >= 0)
         return pa.table({"snap": pa.array(lane + first, pa.int32()), "v": work.ids[v], "component": work.ids[label[v, lane]]})
 
@@ -123,11 +129,20 @@ def by_lockstep(graph: LaneGraph, single: bool = True) -> DataFrame:
 def steps(lineup: Lineup, width: int = 64, single: bool = False) -> DataFrame:
     """Divergence: steps of each cohort, and how many lanes shared one."""
 
+    def walked(graph: LaneGraph, edges: DataFrame) -> DataFrame:
+        return edges.mapInArrow(pack, "packed binary").repartition(1).mapInArrow(counted(graph.first, graph.width, single), STEPS)
+
     def one(graph: LaneGraph) -> DataFrame:
-        fitting, large = _parts(graph)
-        if large is not None:
-            raise ValueError(f"a connected part of more than {KERNEL_EDGES} edges does not fit a task")
-        found = fitting.groupBy("part").applyInArrow(_lockstep(graph.first, graph.width, single, True), STEPS)
+        edges = graph.masked(graph.edges).select("src", "dst", "mask")
+        if min(TASK_EDGES, KERNEL_EDGES) < edges.count() <= FOREST_EDGES and sum(edges.agg(*[F.approx_count_distinct(c) for c in ("src", "dst")]).first()) <= WALK_ENDS:
+            found = walked(graph, edges)
+        else:
+            fitting, large = _parts(graph)
+            found = fitting.groupBy("part").applyInArrow(_lockstep(graph.first, graph.width, single, True), STEPS)
+            if large is not None:
+                if large.count() > FOREST_EDGES:
+                    raise ValueError(f"connected parts of more than {FOREST_EDGES} edges do not fit a task")
+                found = found.unionByName(walked(graph, large))
         counts = ("entered", "entered_lanes", "read", "read_lanes", "alone")
         sums = found.groupBy("first").agg(*[F.sum(c).alias(c) for c in counts])
         mean = (F.col("entered_lanes") + F.col("read_lanes")) / F.greatest(F.col("entered") + F.col("read"), F.lit(1))
