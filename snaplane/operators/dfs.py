@@ -31,7 +31,7 @@ COST = "source long, stack string, visits long, pops long, pop_lanes long, reads
 
 def _rows(source: int, graph_first: int, stack: str, found: Search, cost: bool) -> Iterator[pa.RecordBatch]:
     if cost:
-        yield pa.RecordBatch.from_pylist([{"source": source, "stack": stack, "visits": len(found.visits), "pops": found.pops, "pop_lanes": found.pop_lanes, "reads": found.reads, "bytes": found.bytes}], pa.schema([("source", pa.int64()), ("stack", pa.string()), ("visits", pa.int64()), ("pops", pa.int64()), ("pop_lanes", pa.int64()), ("reads", pa.int64()), ("bytes", pa.int64())]))
+        yield pa.RecordBatch.from_pylist([{"source": source, "stack": stack, "visits": found.visited, "pops": found.pops, "pop_lanes": found.pop_lanes, "reads": found.reads, "bytes": found.bytes}], pa.schema([("source", pa.int64()), ("stack", pa.string()), ("visits", pa.int64()), ("pops", pa.int64()), ("pop_lanes", pa.int64()), ("reads", pa.int64()), ("bytes", pa.int64())]))
         return
     for at in range(0, len(found.visits), BATCH):
         lanes, v, order, depth, parent = zip(*found.visits[at : at + BATCH], strict=True)
@@ -58,7 +58,7 @@ def _walk(graph_first: int, width: int, most_depth: int, stacks: tuple[str, ...]
         del held
         for source, alive in sources.items():
             for stack in stacks:
-                yield from _rows(source, graph_first, stack, search(near, source, alive & FULL, width, most_depth, stack, single), cost)
+                yield from _rows(source, graph_first, stack, search(near, source, alive & FULL, width, most_depth, stack, single, not cost), cost)
 
     return run
 

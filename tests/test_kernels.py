@@ -101,3 +101,14 @@ def test_private_stacks_take_like_tops_together():
     p.push(4, 0, -1, 0b101)
     p.push(6, 0, -1, 0b010)
     assert p.pop(0b111) == (4, 0, -1, 0b101) and p.size() == 1
+
+
+def test_the_cost_of_a_search_keeps_no_visits():
+    rng = random.Random(5)
+    near = {v: sorted({(rng.randrange(40), rng.randrange(1, 8)) for _ in range(9)}) for v in range(40)}
+    near[0] += near[0][-1:] + [(41, 1), (41, 6), (41, 6)]  # edges of other lanes to the same vertex
+    for kind in ("shared", "private"):
+        for single in (True, False):
+            kept, counted = search(near, 0, 0b111, 3, 6, kind, single), search(near, 0, 0b111, 3, 6, kind, single, keep=False)
+            assert not counted.visits and counted.visited == kept.visited == len(kept.visits)
+            assert (counted.pops, counted.pop_lanes, counted.reads, counted.bytes, counted.alone) == (kept.pops, kept.pop_lanes, kept.reads, kept.bytes, kept.alone)
